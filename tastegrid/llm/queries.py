@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import exact_dedup, line_quality
+from . import exact_dedup, line_quality, mixing, simhash
 from .shared import read_table
 
 
@@ -20,8 +20,17 @@ def op3_line_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     return judged.select("doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", "kept")
 
 
+def op4_pivotal_mix(spark: SparkSession, sf_dir: str) -> DataFrame:
+    drawn = mixing.mix(read_table(spark, sf_dir, "documents"))
+    return drawn.select("doc_id", "size", "source_size", "target", "taken", "copies")
+
+
+def op5_simhash_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return simhash.near_components(read_table(spark, sf_dir, "documents"))
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {"op2_exact_dedup": op2_exact_dedup, "op3_line_quality": op3_line_quality}
+    return {"op2_exact_dedup": op2_exact_dedup, "op3_line_quality": op3_line_quality, "op4_pivotal_mix": op4_pivotal_mix, "op5_simhash_near_dedup": op5_simhash_near_dedup}
 
 
 def oracle_sql() -> dict[str, str]:
