@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import byte_bpe, exact_dedup, line_quality, mixing, simhash, token_store
+from . import arc_warc, byte_bpe, exact_dedup, line_quality, mixing, simhash, token_store
 from .shared import read_table
 
 
@@ -37,9 +37,13 @@ def op10_token_store(spark: SparkSession, sf_dir: str) -> DataFrame:
     return token_store.stored_documents(read_table(spark, sf_dir, "documents"), *token_store.public_files())
 
 
+def op9_arc_to_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return arc_warc.archived(read_table(spark, sf_dir, "pages"))
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {"op2_exact_dedup": op2_exact_dedup, "op3_line_quality": op3_line_quality, "op4_pivotal_mix": op4_pivotal_mix, "op5_simhash_near_dedup": op5_simhash_near_dedup, "op7_byte_bpe": op7_byte_bpe, "op10_token_store": op10_token_store}
+    return {"op2_exact_dedup": op2_exact_dedup, "op3_line_quality": op3_line_quality, "op4_pivotal_mix": op4_pivotal_mix, "op5_simhash_near_dedup": op5_simhash_near_dedup, "op7_byte_bpe": op7_byte_bpe, "op9_arc_to_warc": op9_arc_to_warc, "op10_token_store": op10_token_store}
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op2_exact_dedup": exact_dedup.SQL, "op3_line_quality": line_quality.SQL}
+    return {"op2_exact_dedup": exact_dedup.SQL, "op3_line_quality": line_quality.SQL, "op9_arc_to_warc": arc_warc.SQL}
