@@ -6,10 +6,14 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import arc_warc, byte_bpe, exact_dedup, line_quality, mixing, simhash, token_store
+from . import arc_warc, byte_bpe, exact_dedup, html_main, line_quality, mixing, simhash, token_store
 from .shared import read_table
 
 
+def op1_html_main_text(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return html_main.extract(read_table(spark, sf_dir, "pages"))
+
+
 def op2_exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     found = exact_dedup.exact_dedup(read_table(spark, sf_dir, "documents"))
     return found.select("doc_id", "keep_id", "group_size", "kept", "text_sha256")
@@ -42,7 +46,7 @@ def op9_arc_to_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {"op2_exact_dedup": op2_exact_dedup, "op3_line_quality": op3_line_quality, "op4_pivotal_mix": op4_pivotal_mix, "op5_simhash_near_dedup": op5_simhash_near_dedup, "op7_byte_bpe": op7_byte_bpe, "op9_arc_to_warc": op9_arc_to_warc, "op10_token_store": op10_token_store}
+    return {"op1_html_main_text": op1_html_main_text, "op2_exact_dedup": op2_exact_dedup, "op3_line_quality": op3_line_quality, "op4_pivotal_mix": op4_pivotal_mix, "op5_simhash_near_dedup": op5_simhash_near_dedup, "op7_byte_bpe": op7_byte_bpe, "op9_arc_to_warc": op9_arc_to_warc, "op10_token_store": op10_token_store}
 
 
 def oracle_sql() -> dict[str, str]:
