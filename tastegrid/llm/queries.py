@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import arc_warc, byte_bpe, exact_dedup, html_main, line_quality, mixing, simhash, token_store
+from . import arc_warc, byte_bpe, compaction, exact_dedup, html_main, line_quality, mixing, simhash, token_store, toxicity
 from .shared import read_table
 
 
@@ -45,9 +45,20 @@ def op9_arc_to_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
     return arc_warc.archived(read_table(spark, sf_dir, "pages"))
 
 
+def op6_cnn_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = read_table(spark, sf_dir, "documents")
+    return toxicity.toxicity(docs, toxicity.learn(docs, read_table(spark, sf_dir, "labels")))
+
+
+def op8_size_tiered_shards(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return compaction.stored_rows(read_table(spark, sf_dir, "documents")).select("doc_id", "source", "n_chars", "text_sha256")
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {"op1_html_main_text": op1_html_main_text, "op2_exact_dedup": op2_exact_dedup, "op3_line_quality": op3_line_quality, "op4_pivotal_mix": op4_pivotal_mix, "op5_simhash_near_dedup": op5_simhash_near_dedup, "op7_byte_bpe": op7_byte_bpe, "op9_arc_to_warc": op9_arc_to_warc, "op10_token_store": op10_token_store}
+    found = (op1_html_main_text, op2_exact_dedup, op3_line_quality, op4_pivotal_mix, op5_simhash_near_dedup, op6_cnn_toxicity, op7_byte_bpe, op8_size_tiered_shards, op9_arc_to_warc, op10_token_store)
+    return {f.__name__: f for f in found}
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op2_exact_dedup": exact_dedup.SQL, "op3_line_quality": line_quality.SQL, "op9_arc_to_warc": arc_warc.SQL}
+    """What DuckDB can express. The others are held against brute force, libraries or held-out labels in tests/llm."""
+    return {"op2_exact_dedup": exact_dedup.SQL, "op3_line_quality": line_quality.SQL, "op8_size_tiered_shards": compaction.SQL, "op9_arc_to_warc": arc_warc.SQL}
