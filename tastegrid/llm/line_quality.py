@@ -100,20 +100,22 @@ def line_quality(docs: DataFrame, rules: LineRules = LineRules(), text: str = "t
     step = step.withColumn("_places", F.sort_array(F.transform(twice, lambda x: x["i"])))
     lines = F.filter(F.split(full, "\n"), lambda x: F.btrim(x, F.lit(WS_CHARS)) != "")
     step = step.withColumn("_lines", F.transform(lines, lambda x: F.struct(x.alias("x"), F.lower(x).alias("low"))))
-    step = step.withColumn("_good", F.filter("_lines", lambda x: ~failing(x["x"], x["low"], rules)))
+    # a row number that measures refer to: a filter on them is not pushed further down, where each column it needs would be
+    # written out in full inside it, again for each use
+    step = step.withColumns({"_good": F.filter("_lines", lambda x: ~failing(x["x"], x["low"], rules)), "_at": F.monotonically_increasing_id()})
     size = lambda some: F.aggregate(some, F.lit(0).cast("long"), lambda total, x: total + F.length(x["x"]))
     step = step.withColumns({
         "n_words": F.size(words).cast("long"),
         "word_chars": F.length(strip_ws(full)).cast("long"),
         "n_symbols": count_of(full, SYMBOLS).cast("long"),
         "n_dup_lines": (F.size("_lines") - F.size(F.array_distinct(F.transform("_lines", lambda x: x["x"])))).cast("long"),
-        "n_repeat_words": covered(F.col("_places")),
+        "n_repeat_words": F.when(F.col("_at") >= 0, covered(F.col("_places"))),
         "line_share": size("_good") / F.greatest(size("_lines"), F.lit(1)),
         "cleaned_text": F.array_join(F.transform("_good", lambda x: x["x"]), "\n"),
     })
     step = step.withColumn("base_failed", (F.col("n_words") < 50) | (100 * F.col("n_repeat_words") > 50 * F.col("n_words")))
     step = step.withColumn("kept", ~F.col("base_failed") & (F.col("line_share") >= rules.keep_share))
-    return step.drop("_full", "_words", "_packed", "_twins", "_near", "_pairs", "_places", "_lines", "_good")
+    return step.drop("_full", "_words", "_packed", "_twins", "_near", "_pairs", "_places", "_lines", "_good", "_at")
 
 
 #: The same in DuckDB.
