@@ -128,4 +128,4 @@ def blend(lists: Sequence[tuple[DataFrame, float]], n: int = 10) -> DataFrame:
 
 
 def rounded_lists(recs: DataFrame) -> DataFrame:
-    return recs.select("user", "item", rounded("score").alias("score"), F.col("rank").cast("int").alias("rank"))
+    return recs.select("user", "item", rounded("score", 8).alias("score"), F.col("rank").cast("int").alias("rank"))
