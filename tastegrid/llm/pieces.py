@@ -47,3 +47,18 @@ class Cache:
         if len(young) > self.size:
             self.old, self.young = young, {}
         return found
+
+
+#: Characters below this one have the same classes in every Unicode version that the libraries may carry.
+PLAIN = "ɐ"
+
+
+def plain_words(piece: str) -> tuple[str, ...] | None:
+    """The pattern's matches in a piece that is a run of plain letters, with or without a space before and one mark after it;
+    None for all others. Marks are those that begin no match of their own with letters."""
+    body = piece[1:] if piece[:1] == " " else piece
+    if body.isalpha():
+        return (piece,) if body.isascii() or max(body) < PLAIN else None
+    if body[-1:] in ".,;:!?" and body[:-1].isalpha() and (body.isascii() or max(body) < PLAIN):
+        return piece[:-1], piece[-1]
+    return None

@@ -23,6 +23,7 @@ from __future__ import annotations
 
 import hashlib
 import zlib
+from array import array
 from collections.abc import Iterator
 
 import numpy as np
@@ -31,16 +32,15 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .pieces import Cache, cuttable, pieces
+from .pieces import PLAIN, Cache, cuttable, pieces, plain_words
 from .shared import map_arrow, new_path, written
 
-#: Id that ends a document; ids of the rolling window; a boundary falls on one position in AVERAGE, at least LEAST ids and at most MOST apart.
+#: Id that ends a document; ids of the rolling window; a boundary falls on one position in AVERAGE (a power of two), at least LEAST
+#: ids and at most MOST apart.
 END = 2
 WINDOW, AVERAGE, LEAST, MOST = 6, 512, 128, 4096
-CACHED = 300_000
+CACHED, CACHED_WORDS = 600_000, 150_000
 SEEN = 200_000
-#: Pieces of characters below this one are matched outside the library.
-PLAIN = "\u0250"
 
 
 class Encoder:
@@ -55,7 +55,7 @@ class Encoder:
         self.tool.encode_special_tokens = True
         self.width = 2 if self.tool.get_vocab_size(with_added_tokens=True) <= 1 << 16 else 4
         self.kind = f"<u{self.width}"
-        self.known, self.words = Cache(CACHED), Cache(CACHED)
+        self.known, self.words = Cache(CACHED), Cache(CACHED_WORDS)
         self.model, self.match = self.tool.model, regex.compile(pattern).findall
         # the library shows each byte as a character of its own; asked of it once
         shown = {bytes(c.encode()): s for c in map(chr, range(128)) for s, _ in self.tool.pre_tokenizer.pre_tokenize_str(c)}
@@ -70,18 +70,35 @@ class Encoder:
 
     def _words(self, some: list[str]) -> list[bytes]:
         """Ids of each match of the pattern, by the library's model."""
-        tokenize, shown, kind = self.model.tokenize, self.shown, self.kind
-        return [np.array([t.id for t in tokenize(w.encode().decode("latin-1").translate(shown))], dtype=kind).tobytes() for w in some]
+        tokenize, shown, kind, space = self.model.tokenize, self.shown, "H" if self.width == 2 else "I", self.shown[32]
+        out = []
+        for w in some:
+            if w.isalpha() and w.isascii():
+                seen = w
+            elif w[1:].isalpha() and w.isascii() and w[0] == " ":
+                seen = space + w[1:]
+            else:
+                seen = w.encode().decode("latin-1").translate(shown)
+            out.append(array(kind, [t.id for t in tokenize(seen)]).tobytes())
+        return out
+
+    def _matches(self, piece: str) -> tuple[str, ...] | list[str] | bool | None:
+        """The piece's matches; False if texts must not be cut at it; None if it is left to the library as a whole, whose
+        character tables may be of another Unicode version."""
+        words = plain_words(piece)
+        if words is not None:
+            return words
+        if not cuttable(piece):
+            return False
+        return self.match(piece) if max(piece, default=" ") < PLAIN else None
 
     def _pieces(self, some: list[str]) -> list[bytes | bool]:
-        """Ids of each piece, or False if texts must not be cut at it. Pieces of plain Latin letters are matched here; others
-        are left to the library as a whole, whose character tables may be of another Unicode version."""
-        good = [cuttable(p) for p in some]
-        plain = [self.match(p) if g and max(p, default=" ") < PLAIN else None for p, g in zip(some, good)]
-        words = self.words.fill({w for ws in plain if ws for w in ws}, self._words)
-        rest = [p for p, g, ws in zip(some, good, plain) if g and ws is None]
+        """Ids of each piece, or False if texts must not be cut at it."""
+        split = [self._matches(p) for p in some]
+        words = self.words.fill({w for ws in split if ws for w in ws}, self._words)
+        rest = [p for p, ws in zip(some, split) if ws is None]
         found = {p: np.array(e.ids, dtype=self.kind).tobytes() for k in range(0, len(rest), 4096) for p, e in zip(rest[k : k + 4096], self.tool.encode_batch_fast(rest[k : k + 4096], add_special_tokens=False))}
-        return [(b"".join([words[w] for w in ws]) if ws is not None else found[p]) if g else False for p, g, ws in zip(some, good, plain)]
+        return [False if ws is False else found[p] if ws is None else words[ws[0]] if len(ws) == 1 else b"".join([words[w] for w in ws]) for p, ws in zip(some, split)]
 
     def encode(self, texts: list[str]) -> list[np.ndarray]:
         cut = [pieces(t) for t in texts]
@@ -126,7 +143,7 @@ def boundaries(ids: np.ndarray) -> list[int]:
     rolled = np.zeros(n - WINDOW + 1, dtype=np.uint32)
     for k in range(WINDOW):
         rolled = rolled * np.uint32(0x01000193) + gear[k : n - WINDOW + 1 + k]
-    cuts = np.nonzero((rolled >> np.uint32(7)) % np.uint32(AVERAGE) == 0)[0] + WINDOW
+    cuts = np.nonzero((rolled >> np.uint32(7)) & np.uint32(AVERAGE - 1) == 0)[0] + WINDOW
     ends, at = [], 0
     for c in [*cuts.tolist(), n]:
         while c - at > MOST:
@@ -149,7 +166,7 @@ _OBJECT = pa.schema([("row", pa.int64()), ("doc_id", pa.int64()), ("seq", pa.int
 _OBJECT_DDL = "row long, doc_id long, seq int, n int, name binary, payload binary, root binary"
 
 
-def _chunked(path: str, pattern: str, at_a_time: int = 256):
+def _chunked(path: str, pattern: str, at_a_time: int = 512):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         tool, seen, older = encoder(path, pattern), set(), set()
         for whole in batches:
