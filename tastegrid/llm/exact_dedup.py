@@ -68,7 +68,7 @@ def exact_dedup(docs: DataFrame, text: str = "text", doc_id: str = "doc_id") ->
     alone = tested.filter(~F.col("maybe")).withColumns({"keep_id": F.col("doc_id"), "group_size": F.lit(1).cast("long"), "kept": F.lit(True)})
     maybe = tested.filter("maybe")
     best = F.min(F.struct((-F.col("n_chars")).alias("short"), F.col("doc_id").isNull().alias("none"), F.col("doc_id").alias("id"), F.col("row").alias("row")))
-    groups = maybe.groupBy(F.col("sha").alias("_sha")).agg(best.alias("best"), F.count("*").alias("group_size"))
+    groups = written(maybe.groupBy(F.col("sha").alias("_sha")).agg(best.alias("best"), F.count("*").alias("group_size")), "exact-groups")
     joined = maybe.join(groups, F.col("sha") == F.col("_sha")).withColumns({"keep_id": F.col("best.id"), "kept": F.col("best.row") == F.col("row")})
     out = ["doc_id", "keep_id", "group_size", "kept", F.lower(F.hex("sha")).alias("text_sha256"), "n_chars"]
     return alone.select(*out).unionByName(joined.select(*out))
