@@ -239,6 +239,7 @@ def decisions(index: DataFrame, least: int = REVISIT_FROM) -> DataFrame:
     large = index.filter(F.col("payload_bytes") >= least)
     best = large.groupBy("digest", "payload_bytes").agg(F.max(F.struct(F.coalesce("page_id", F.lit(-(1 << 63))).alias("page"), "arc", "at")).alias("to"), F.count("*").alias("n")).filter("n > 1")
     best = best.select(F.col("digest").alias("_d"), F.col("payload_bytes").alias("_b"), F.col("to.arc").alias("_arc"), F.col("to.at").alias("_at"))
+    best = written(best, "archive-responses")  # so that Spark can split the rows of a hot payload
     both = index.join(best, (F.col("digest") == F.col("_d")) & (F.col("payload_bytes") == F.col("_b")), "left")
     own = (F.col("arc") == F.col("_arc")) & (F.col("at") == F.col("_at"))
     return both.select(*index.columns, F.when(~own, F.col("_arc")).alias("to_arc"), F.when(~own, F.col("_at")).alias("to_at"))
