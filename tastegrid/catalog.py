@@ -363,6 +363,20 @@ def errors_of_methods(spark, d):
     return out
 
 
+@query
+def baseline_local_knn(spark, d):
+    """The single-machine recommender, which gives the same predictions while its matrix fits."""
+    train, test = _split(spark, d)
+    found = spark.createDataFrame(baselines.local_item_knn(train, test, 50, THRESHOLD))
+    return found.select("user", "item", rounded("predicted").alias("predicted"))
+
+
+@query
+def baseline_factorisation(spark, d):
+    train, test = _split(spark, d)
+    return baselines.als_reference(train, test, 5)
+
+
 @query
 def prediction_quality(spark, d):
     found = evaluation.quality_report(_predicted(spark, d))
@@ -407,6 +421,17 @@ def pair_cost_views(spark, d):
     return _each_view(lambda v: cost.pair_cost(v, 30), spark, d)
 
 
+@query
+def growth_emissions(spark, d):
+    """Users and emissions as more of the users come in, in nine steps; linear in the users."""
+    inter = views.cust_part(spark, d)
+    steps = [cost.pair_cost(inter.filter(F.col("user") % 9 < n)).select(F.lit(n).alias("step"), "users", "emissions") for n in range(1, 10)]
+    out = steps[0]
+    for one in steps[1:]:
+        out = out.unionByName(one)
+    return out
+
+
 @query
 def density_views(spark, d):
     return _each_view(cost.density, spark, d).withColumn("density", rounded("density", 9))

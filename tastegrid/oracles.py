@@ -222,6 +222,7 @@ SELECT x."user", x.item, x.value AS actual, {BASE} AS baseline, {BASE} + coalesc
 
 _pred = predicted(train(_rt), test(_rt), 50)
 SQL["predict_neighborhood"] = f'SELECT "user", item, n_neighbors, {r("actual")} AS actual, {r("baseline")} AS baseline, {r("predicted")} AS predicted FROM ({_pred})'
+SQL["baseline_local_knn"] = f'SELECT "user", item, {r("predicted")} AS predicted FROM ({_pred})'
 SQL["predict_user_based"] = f'SELECT item AS "user", "user" AS item, n_neighbors, {r("predicted", 4)} AS predicted FROM ({predicted(swap(train(_rt)), swap(test(_rt)), 50, threshold=0.1)})'
 SQL["prediction_quality"] = f"SELECT count(*) AS n, count(*) FILTER (n_neighbors = 0) AS no_neighbor, {r('avg(n_neighbors)')} AS mean_neighbors, count(*) FILTER (predicted IS NULL) AS null_predictions FROM ({_pred})"
 ERRORS = f"{r('avg(abs(actual - predicted))')} AS mae, {r('sqrt(avg((actual - predicted) * (actual - predicted)))')} AS rmse, {r('avg(CASE WHEN n_neighbors > 0 THEN 1.0 ELSE 0.0 END)')} AS coverage"
@@ -257,6 +258,7 @@ _six = ("cust_part", "cust_supp", "order_part", "user_event", "user_k", "doc_tok
 SQL["pair_cost_views"] = " UNION ALL ".join(
     f"SELECT count(*) AS users, sum(h)::BIGINT AS interactions, sum(h * h)::DOUBLE AS cost_sq, sum(h * (h - 1) / 2)::DOUBLE AS emissions, max(h)::BIGINT AS max_history, count(*) * 900.0::DOUBLE AS bound, '{v}' AS view FROM (SELECT least(count(*), 30)::DOUBLE AS h FROM ({V[v]}) GROUP BY \"user\")" for v in _six
 )
+SQL["growth_emissions"] = f'WITH h AS (SELECT "user", count(*)::DOUBLE AS h FROM ({_cp}) GROUP BY 1) ' + " UNION ALL ".join(f'SELECT {n}::INTEGER AS step, count(*) AS users, sum(h * (h - 1) / 2) AS emissions FROM h WHERE "user" % 9 < {n}' for n in range(1, 10))
 SQL["density_views"] = " UNION ALL ".join(f"SELECT count(*) AS interactions, count(DISTINCT \"user\") AS users, count(DISTINCT item) AS items, {r('count(*)::DOUBLE / (count(DISTINCT chr(34)) * 0 + count(DISTINCT u) * count(DISTINCT item))', 9)} AS density, '{v}' AS view FROM (SELECT *, \"user\" AS u FROM ({V[v]}))" for v in _six).replace("count(DISTINCT chr(34)) * 0 + ", "")
 SQL |= {f"tail_curve_{v}": f'WITH h AS (SELECT count(*) AS h FROM ({V[v]}) GROUP BY "user") ' + " UNION ALL ".join(f"SELECT {n}::INTEGER AS n, {r(f'avg(CASE WHEN h > {n} THEN 1.0 ELSE 0.0 END)')} AS share FROM h" for n in TAIL_POINTS) for v in ("doc_token", "cust_part", "order_part", "user_k")}
 
