@@ -150,10 +150,11 @@ def mixed(docs: DataFrame, text: str = "text", doc_id: str = "doc_id", source: s
     """The mix itself: every document as often as it is drawn, with its own columns."""
     drawn = mix(docs, text=text, doc_id=doc_id, source=source, **options).select(F.col("doc_id").alias("_id"), F.col("copy_no").alias("_no"), F.col("copies").alias("_copies"))
     drawn = written(drawn, "mix-copies")
+    chosen = drawn.filter("_copies > 0").hint("merge")  # the choice grows with the documents: a shuffle at every size
     same_id = F.col(doc_id).eqNullSafe(F.col("_id"))
     if drawn.filter("_no > 1").isEmpty():  # a doc_id names one row, and rows need no number
-        both = docs.join(drawn.filter("_copies > 0"), same_id)
+        both = docs.join(chosen, same_id)
     else:
         numbered = docs.withColumn("_n", F.row_number().over(Window.partitionBy(doc_id).orderBy(word_count(F.col(text)), source)))
-        both = numbered.join(drawn.filter("_copies > 0"), same_id & (F.col("_no") == F.col("_n")))
+        both = numbered.join(chosen, same_id & (F.col("_no") == F.col("_n")))
     return both.withColumn("_k", F.explode(F.sequence(F.lit(1), F.col("_copies")))).select(*docs.columns)
