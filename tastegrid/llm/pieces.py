@@ -27,26 +27,20 @@ class Cache:
     def __init__(self, size: int) -> None:
         self.size, self.young, self.old = size, {}, {}
 
-    def fill(self, keys: Iterable[str], make: Callable[[list[str]], Iterable[object]]) -> dict[str, object]:
-        """A mapping of all these distinct keys; make gets those that are not known."""
-        found, missing = {}, []
+    def fill(self, keys: set[str], make: Callable[[list[str]], Iterable[object]]) -> dict[str, object]:
+        """A mapping that has all these keys, good until the next call; make gets those that are not known."""
+        if len(self.young) > self.size:
+            self.old, self.young = self.young, {}
         young, old = self.young, self.old
-        for k in keys:
-            x = young.get(k)
-            if x is None:
-                x = old.get(k)
-                if x is None:
-                    missing.append(k)
-                    continue
-                young[k] = x
-            found[k] = x
+        missing = keys.difference(young)
+        if old:
+            for k in [k for k in missing if k in old]:
+                young[k] = old[k]
+                missing.discard(k)
         if missing:
-            made = dict(zip(missing, make(missing), strict=True))
-            found.update(made)
-            young.update(made)
-        if len(young) > self.size:
-            self.old, self.young = young, {}
-        return found
+            new = list(missing)
+            young.update(zip(new, make(new), strict=True))
+        return young
 
 
 #: Characters below this one have the same classes in every Unicode version that the libraries may carry.

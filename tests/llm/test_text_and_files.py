@@ -103,7 +103,7 @@ def test_cache_keeps_what_is_used():
     cache, made = Cache(3), []
     make = lambda new: [made.append(k) or k.upper() for k in new]
     for k in "abcdaeafag":
-        assert cache.fill([k], make)[k] == k.upper()
+        assert cache.fill({k}, make)[k] == k.upper()
     assert made.count("a") == 1
 
 
