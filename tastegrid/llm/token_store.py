@@ -45,14 +45,16 @@ SEEN = 200_000
 
 class Encoder:
     """The tokenizers library over one file. Texts are cut at single spaces; each distinct piece is encoded once, and frequent
-    pieces are kept."""
+    pieces are kept. A literal of an added token in a text becomes that token's id, as the library has it by default."""
 
     def __init__(self, path: str, pattern: str) -> None:
         import regex
         from tokenizers import Tokenizer
 
         self.tool = Tokenizer.from_file(path)
-        self.tool.encode_special_tokens = True
+        # texts that hold one of these are encoded whole, as the library finds them before it cuts a text
+        self.added = [t.content for t in self.tool.get_added_tokens_decoder().values()]
+        self.spaced = [t for t in self.added if " " in t]
         self.width = 2 if self.tool.get_vocab_size(with_added_tokens=True) <= 1 << 16 else 4
         self.kind = f"<u{self.width}"
         self.known, self.words = Cache(CACHED), Cache(CACHED_WORDS)
@@ -85,6 +87,8 @@ class Encoder:
     def _matches(self, piece: str) -> tuple[str, ...] | list[str] | bool | None:
         """The piece's matches; False if texts must not be cut at it; None if it is left to the library as a whole, whose
         character tables may be of another Unicode version."""
+        if any(t in piece for t in self.added):
+            return False
         words = plain_words(piece)
         if words is not None:
             return words
@@ -106,7 +110,7 @@ class Encoder:
         out = []
         for text, parts in zip(texts, cut):
             found = [known[p] for p in parts]
-            raw = self._ids(text) if False in found else b"".join(found)
+            raw = self._ids(text) if False in found or self.spaced and any(t in text for t in self.spaced) else b"".join(found)
             out.append(np.append(np.frombuffer(raw, dtype=self.kind), np.array([END], dtype=self.kind)))
         return out
 

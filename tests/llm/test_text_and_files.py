@@ -141,6 +141,29 @@ def test_token_store(spark, odd, tmp_path):
         assert ids[r["doc_id"]] == np.array([*tool.tool.encode(r["text"] or "", add_special_tokens=False).ids, 2], dtype="<u4").tobytes()
 
 
+def test_token_store_equals_a_fresh_tokenizer(odd):
+    from tokenizers import Tokenizer
+
+    path, pattern = token_store.public_files()
+    fresh, own = Tokenizer.from_file(path), token_store.encoder(path, pattern)
+    texts = ["a <|endoftext|> hi", "<|endoftext|>", "x<|endoftext|>y z", "<|endoftext|><|endoftext|>", " <|endoftext|>  b", "<|endoftext| > a", *[r["text"] or "" for r in odd.collect()]]
+    for text, ids in zip(texts, own.encode(texts)):
+        assert ids.tolist() == [*fresh.encode(text, add_special_tokens=False).ids, token_store.END]
+    assert own.encode(texts[:1])[0].tolist() == [64, 220, 50256, 23105, token_store.END]
+
+
+def test_added_tokens_with_spaces(tmp_path):
+    from tokenizers import AddedToken, Tokenizer
+
+    path, pattern = token_store.public_files()
+    tool = Tokenizer.from_file(path)
+    tool.add_tokens([AddedToken("two words", normalized=False)])
+    tool.save(f"{tmp_path}/t.json")
+    texts = ["has two words in it", "twowords", "two  words"]
+    for text, ids in zip(texts, token_store.Encoder(f"{tmp_path}/t.json", pattern).encode(texts)):
+        assert ids.tolist() == [*tool.encode(text, add_special_tokens=False).ids, token_store.END]
+
+
 def test_chunks_are_stored_once_and_damage_is_found(spark, tmp_path):
     long = " ".join(f"word{i}" for i in range(4000))
     docs = spark.createDataFrame([(i, long if i % 2 else long + f" tail {i}", None, None, 0) for i in range(12)], DOCS).repartition(4)
