@@ -52,6 +52,18 @@ def test_broken_pages_do_not_crash(source):
     assert isinstance(html_main.main_text(source), str)
 
 
+@pytest.mark.parametrize("attributes", ['title="the hidden valley"', 'data-hidden="false"', "data-x='a hidden b'", "title=hidden", 'title="x style=display:none y"', 'data-role="navigation"', '=hidden', "aria-hidden=false"])
+def test_words_inside_other_attributes_hide_nothing(attributes):
+    text = "A paragraph that is long enough to be the text of this page, and it says so twice."
+    assert html_main.main_text(f"<article {attributes}><p>{text}</p></article>") == text
+
+
+@pytest.mark.parametrize("attributes", ["hidden", "HIDDEN=''", "title='a' hidden", 'aria-hidden = "true"', "style='color:red; display: none'", "a=b/hidden hidden/"])
+def test_hidden_elements_are_left_out(attributes):
+    text = "A paragraph that is long enough to be the text of this page, and it says so twice."
+    assert html_main.main_text(f"<article><p>{text}</p><div {attributes} ><p>{text}</p></div></article>") == text
+
+
 def test_cut_is_the_cheapest_labelling():
     rng = random.Random(4)
     for _ in range(60):
