@@ -165,6 +165,13 @@ def pruned_doc_token(spark, d):
     return sparsify.apply_threshold(found, 0.5).agg(F.count("*").alias("pairs"), rounded(F.sum("similarity"), 3).alias("total"))
 
 
+@query
+def pruned_doc_token_whole(spark, d):
+    """Pruning as the only thing that lessens the work: no document is cut first."""
+    found = similarity.similarity(views.doc_token(spark, d), "jaccard", "stripes", prune=0.5)
+    return sparsify.apply_threshold(found, 0.5).agg(F.count("*").alias("pairs"), rounded(F.sum("similarity"), 3).alias("total"))
+
+
 def _top(view: str, measure: str, spark: SparkSession, d: str, k: int = 10) -> DataFrame:
     found = similarity.item_similarity(views.VIEWS[view](spark, d), measure, top_k=k, strategy="stripes")
     return found.select("item", "neighbor", rounded("similarity").alias("similarity"), F.col("rank").cast("int").alias("rank"))
@@ -278,6 +285,15 @@ def recommend_filtered_docs(spark, d):
     return recommend.rounded_lists(found)
 
 
+@query
+def recommend_filtered_docs_whole(spark, d):
+    """The same from all words of all documents."""
+    inter = passes.swapped(views.doc_token(spark, d))
+    clean = load_table(spark, d, "labels").filter("toxic = 0").select(F.col("doc_id").alias("item"))
+    found = recommend.recommend_filtered(inter, similarity.item_similarity(inter, "jaccard", top_k=10, strategy="stripes"), clean, 5)
+    return recommend.rounded_lists(found)
+
+
 @query
 def recommend_new_users(spark, d):
     inter = views.cust_part(spark, d)

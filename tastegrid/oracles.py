@@ -124,6 +124,7 @@ SQL["sim_fused"] = "SELECT item_i, item_j, " + ", ".join(f"{r(f'{m}.s')} AS {m}"
 # thinning
 SQL["threshold_jaccard"] = SQL["pruned_jaccard"] = f"SELECT item_i, item_j, {r('s')} AS similarity FROM ({sims(V['cust_part'], 'jaccard')}) WHERE s >= 0.1"
 SQL["pruned_doc_token"] = f"SELECT count(*) AS pairs, {r('sum(s)', 3)} AS total FROM ({sims(cut(V['doc_token'], 50), 'jaccard')}) WHERE s >= 0.5"
+SQL["pruned_doc_token_whole"] = f"SELECT count(*) AS pairs, {r('sum(s)', 3)} AS total FROM ({sims(V['doc_token'], 'jaccard')}) WHERE s >= 0.5"
 SQL |= {f"topk_{m}": f"SELECT item, neighbor, {r('s')} AS similarity, rank::INTEGER AS rank FROM ({top(V['cust_supp'], m, 10)})" for m in ("cosine", "euclidean", "jaccard", "salton_idf")}
 
 # cut
@@ -164,6 +165,7 @@ SQL["recommend_diversified"] = ranked(f'SELECT "user", z.item, score FROM ({scor
 _docs = cut(swap(cut(V["doc_token"], 50)), 30)
 SQL["recommend_filtered_docs"] = ranked(f"SELECT * FROM ({scored('SELECT * FROM docs', top('SELECT * FROM docs', 'jaccard', 10))}) WHERE item IN (SELECT doc_id FROM labels WHERE toxic = 0)", 5)
 SQL["recommend_filtered_docs"] = f"WITH docs AS ({_docs}) " + SQL["recommend_filtered_docs"]
+SQL["recommend_filtered_docs_whole"] = f"WITH docs AS ({swap(V['doc_token'])}) " + ranked(f"SELECT * FROM ({scored('SELECT * FROM docs', top('SELECT * FROM docs', 'jaccard', 10))}) WHERE item IN (SELECT doc_id FROM labels WHERE toxic = 0)", 5)
 _old, _new = f'SELECT * FROM ({_cp}) WHERE "user" % 10 <> 0', f'SELECT * FROM ({_cp}) WHERE "user" % 10 = 0'
 SQL["recommend_new_users"] = ranked(scored(_new, top(_old, "jaccard", NEIGHBORS)), LIST)
 _cb = V["cust_brand"]
