@@ -2,11 +2,13 @@
 
 A source's rate is its target over its size. A document gets the whole part of the rate as copies, and the rest is a
 fractional copy. Fractional copies meet in pairs, and word mass moves at random from one to the other until one of them
-is 0 or 1; expectations stay, and so does the sum of words, so a source misses its target by less than one document.
+is 0 or 1; in the tree, expectations stay, and so does the sum of words, so a source misses its target by less than one document.
 The pairs form a reduction tree: a level folds chunks of some dozens of documents, and each chunk hands on at most one
 fractional document. A level is one narrow shuffle of what the level below left over. The last chunk of a source holds what
 the tree leaves and some dozens of documents kept back for it by hash. It is drawn from the longest to the shortest, each
 draw passing its error on to the next document, so that what remains in the end is about the size of a short document.
+That draw is not pivotal and does not keep expectations: the first, longest document is never taken at a fraction of 0.25 or
+less and always above 0.75. Sources of up to 2 * CHUNK documents are all last chunk, so no pivotal step runs in them.
 
 Only DataFrame functions. Chunks are cut by hash inside each source, so a hot source makes more chunks, not longer ones,
 and no group of unbounded size is collected. Random numbers are hashes of doc_id, copy number, seed and level: reruns agree.
