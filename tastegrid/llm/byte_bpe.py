@@ -2,11 +2,11 @@
 
 A batch's distinct words go into DuckDB as token-position rows. A recursive query joins the positions of each word with the
 merge table, contracts the leftmost pair of lowest rank, and runs until no pair is left; a word that is a token itself needs
-no step. A second query joins ids with the vocabulary and puts their bytes together by an ordered aggregation, which is how
-texts are decoded. Words are matches of the tokenizer's pattern; each is encoded once per batch, and frequent ones once
-per worker, from a cache of bounded size.
+no step. Words are matches of the tokenizer's pattern; texts are put together from the ids of their words. Decoding is a second
+query over the ids of whole texts: each is joined with the vocabulary, and an ordered aggregation puts their bytes together.
 
-Style: mapInArrow; there is no shuffle. A batch is a few hundred documents, cut further by size.
+Style: mapInArrow; there is no shuffle. Texts go through in parts of some megabytes, and nothing is kept from one part to the
+next but the merge table and the vocabulary, so a worker's memory is bounded by its longest text.
 
 Defined cases. Null or empty text: no ids, and the empty string's digests. Words longer than LONG_WORD bytes, on which a
 contraction a step would be quadratic, are contracted with a heap, by the same rule. Repeated rows are encoded alike. An
@@ -18,24 +18,22 @@ from __future__ import annotations
 import base64
 import hashlib
 import heapq
-from collections.abc import Iterable, Iterator
+from collections.abc import Iterator
 from functools import lru_cache
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .pieces import Cache, cuttable, pieces
+from .pieces import cut, lines_of, put_together, slices
 from .shared import map_arrow
 
-#: Bytes of a word from which the heap is used, words of one DuckDB query, and entries of a generation of the cache.
+#: Bytes of a word from which the heap is used, and words of one recursive query.
 LONG_WORD = 256
-WORDS = 20_000
-CACHED = 250_000
-#: Characters of texts handled at a time.
-BATCH_CHARS = 4_000_000
+WORDS = 60_000
 
 #: The recursion. Rows: a word's tokens. Each step finds the word's best pair (rank above, position below) and contracts it.
 CONTRACT = """
@@ -56,8 +54,10 @@ WITH RECURSIVE b AS (
 SELECT wid, toks FROM b WHERE done ORDER BY wid
 """
 JOIN_BYTES = """
-SELECT t.wid, string_agg(v.hex, '' ORDER BY t.pos) AS hex FROM tokens AS t JOIN vocabulary AS v ON v.id = t.tok GROUP BY t.wid ORDER BY t.wid
+SELECT t.wid, string_agg(v.shown, '' ORDER BY t.pos) AS shown FROM tokens AS t JOIN vocabulary AS v ON v.id = t.tok GROUP BY t.wid ORDER BY t.wid
 """
+#: A byte is shown to DuckDB as the character of its number, but for the zero byte, which strings do not hold well.
+ZERO = chr(256)
 
 
 @lru_cache(maxsize=2)
@@ -86,8 +86,9 @@ class Codec:
         self.db = duckdb.connect(config={"threads": 1, "memory_limit": "300MB"})
         self.db.execute("SET temp_directory = ''")
         self._table("merges", pa.table({"pair": pa.array(pair, pa.int64()), "made": pa.array(made, pa.int64())}))
-        self._table("vocabulary", pa.table({"id": pa.array(list(self.ranks.values()), pa.int64()), "hex": [t.hex() for t in self.ranks]}))
-        self.words, self.texts = Cache(CACHED), Cache(CACHED)
+        shown = [t.decode("latin-1").replace("\x00", ZERO) for t in self.ranks]
+        self._table("vocabulary", pa.table({"id": pa.array(list(self.ranks.values()), pa.int64()), "shown": shown}))
+        self.tokens, self.rank_of = pa.array(list(self.ranks), pa.binary()), np.array(list(self.ranks.values()), dtype=np.int64)
 
     def _table(self, name: str, rows: pa.Table) -> None:
         self.db.register("_rows", rows)
@@ -100,14 +101,11 @@ class Codec:
         self.db.unregister("tokens")
         return out
 
-    def contract(self, words: list[bytes]) -> list[np.ndarray]:
+    def contract(self, words: pa.BinaryArray) -> pa.ListArray:
         """Token ids of each word, by the recursive query."""
-        if not words:
-            return []
-        sizes = np.array([len(w) for w in words])
-        tok = self.of_byte[np.frombuffer(b"".join(words), dtype=np.uint8)]
-        found = self._query(CONTRACT, np.repeat(np.arange(len(words)), sizes), tok).column("toks").combine_chunks()
-        return np.split(found.values.to_numpy(), found.offsets.to_numpy()[1:-1])
+        sizes = pc.binary_length(words).to_numpy()
+        raw = np.frombuffer(pc.binary_join(pa.ListArray.from_arrays(pa.array([0, len(words)], pa.int32()), words), b"")[0].as_buffer(), dtype=np.uint8)
+        return self._query(CONTRACT, np.repeat(np.arange(len(words)), sizes), self.of_byte[raw]).column("toks").combine_chunks()
 
     def contract_long(self, word: bytes) -> np.ndarray:
         """The same for one long word, with a heap of pairs by rank and place."""
@@ -129,62 +127,50 @@ class Codec:
                     heapq.heappush(heap, (s, p, text[p], text[q]))
         return np.array([t for t, x in zip(tok, alive) if x], dtype=np.int64)
 
-    def encode_words(self, words: list[str]) -> list[bytes]:
-        """Ids of each word as little-endian unsigned 32-bit integers."""
-        raw = [w.encode("utf-8") for w in words]
-        out: list[bytes | None] = [None] * len(raw)
-        hard = []
-        for i, w in enumerate(raw):
-            rank = self.ranks.get(w)
-            if rank is not None:
-                out[i] = np.uint32(rank).tobytes()
-            elif len(w) > LONG_WORD:
-                out[i] = self.contract_long(w).astype("<u4").tobytes()
-            else:
-                hard.append(i)
+    def encode_words(self, words: pa.BinaryArray) -> pa.ListArray:
+        """Ids of each of some distinct words."""
+        place = pc.index_in(words, value_set=self.tokens)
+        known = place.is_valid().to_numpy(zero_copy_only=False)
+        long = ~known & (pc.binary_length(words).to_numpy() > LONG_WORD)
+        hard = np.nonzero(~known & ~long)[0]
+        parts = [pa.ListArray.from_arrays(pa.array(np.arange(known.sum() + 1, dtype=np.int32)), pa.array(self.rank_of[place.drop_null().to_numpy()]))]
         for k in range(0, len(hard), WORDS):
-            some = hard[k : k + WORDS]
-            for i, ids in zip(some, self.contract([raw[i] for i in some]), strict=True):
-                out[i] = ids.astype("<u4").tobytes()
-        return out
-
-    def decode_many(self, ids: list[bytes]) -> list[bytes]:
+            parts.append(self.contract(words.take(pa.array(hard[k : k + WORDS]))))
+        parts += [pa.array([self.contract_long(words[i].as_py())], pa.list_(pa.int64())) for i in np.nonzero(long)[0].tolist()]
+        order = np.concatenate((np.nonzero(known)[0], hard, np.nonzero(long)[0]))
+        back = np.empty(len(words), dtype=np.int64)
+        back[order] = np.arange(len(words))
+        return pa.concat_arrays([p.cast(pa.list_(pa.int64())) for p in parts]).take(pa.array(back))
+
+    def encode_texts(self, texts: pa.Array) -> list[np.ndarray]:
+        """The ids of each whole text."""
+        made = cut(texts)
+        found: list[str] = []
+        for line in lines_of(made.bodies) if len(made.bodies) else []:
+            found += self.match(line)
+        begins = np.nonzero(pc.starts_with(pa.array(found, pa.string()), " ").to_numpy(zero_copy_only=False))[0]
+        rest = [self.match(x) for x in [*made.heads.to_pylist(), *(texts[k].as_py() for k in made.whole.tolist())]]
+        ends = np.concatenate((begins[1:] if len(begins) else begins, [len(found)] if len(begins) else [], len(found) + np.cumsum([len(x) for x in rest]))).astype(np.int64)
+        for x in rest:
+            found += x
+        words = pa.array(found, pa.string()).dictionary_encode()
+        lists = self.encode_words(words.dictionary.cast(pa.binary())).take(words.indices)
+        at = lists.offsets.to_numpy()
+        at = (at - at[0])[np.concatenate(([0], ends))].astype(np.int32)
+        n = len(made.bodies) + len(made.heads)
+        ids = lists.flatten()
+        instead = {k: ids[int(a) : int(b)].to_numpy() for k, a, b in zip(made.whole.tolist(), at[n:-1], at[n + 1 :])}
+        return put_together(pa.ListArray.from_arrays(pa.array(at[: n + 1]), ids), made, instead)
+
+    def decode_texts(self, ids: list[np.ndarray]) -> list[bytes]:
         """The bytes of each sequence of ids, by ordered aggregation."""
         out = [b""] * len(ids)
-        for k in range(0, len(ids), WORDS):
-            some = ids[k : k + WORDS]
-            sizes = np.array([len(x) // 4 for x in some], dtype=np.int64)
-            if not sizes.sum():
-                continue
-            tok = np.frombuffer(b"".join(some), dtype="<u4").astype(np.int64)
-            found = self._query(JOIN_BYTES, np.repeat(np.arange(len(some)), sizes), tok)
-            for i, x in zip(found.column("wid").to_pylist(), found.column("hex").to_pylist(), strict=True):
-                out[k + i] = bytes.fromhex(x)
-        return out
-
-    def _pieces(self, some: list[str]) -> list[tuple[bytes, bytes] | bool]:
-        """For each piece its ids and their decoded bytes, or False if texts must not be cut at it."""
-        good = [cuttable(p) for p in some]
-        split = [self.match(p) if g else [] for p, g in zip(some, good)]
-        known = self.words.fill({w for ws in split for w in ws}, lambda new: self._both(new))
-        return [(b"".join([known[w][0] for w in ws]), b"".join([known[w][1] for w in ws])) if g else False for ws, g in zip(split, good)]
-
-    def _both(self, words: list[str]) -> list[tuple[bytes, bytes]]:
-        ids = self.encode_words(words)
-        return list(zip(ids, self.decode_many(ids), strict=True))
-
-    def encode_texts(self, texts: Iterable[str]) -> list[tuple[bytes, bytes]]:
-        """(ids, decoded bytes) of each whole text."""
-        cut = [pieces(t) for t in texts]
-        known = self.texts.fill(set().union(*cut), self._pieces)
-        out = []
-        for parts in cut:
-            found = [known[p] for p in parts]
-            if False in found:
-                whole = self.match("".join(parts))
-                words = self.words.fill(set(whole), self._both)
-                found = [words[w] for w in whole]
-            out.append((b"".join([x[0] for x in found]), b"".join([x[1] for x in found])))
+        sizes = np.array([len(x) for x in ids], dtype=np.int64)
+        if not sizes.sum():
+            return out
+        found = self._query(JOIN_BYTES, np.repeat(np.arange(len(ids)), sizes), np.concatenate(ids).astype(np.int64))
+        for k, x in zip(found.column("wid").to_pylist(), found.column("shown").to_pylist(), strict=True):
+            out[k] = x.replace(ZERO, "\x00").encode("latin-1")
         return out
 
 
@@ -197,23 +183,6 @@ def codec(path: str, pattern: str) -> Codec:
     return _codecs[path, pattern]
 
 
-def portions(texts: list[str], most: int = BATCH_CHARS) -> Iterator[list[str]]:
-    """texts in order, cut into lists of at most so many characters, or of one text."""
-    held, size = [], 0
-    for t in texts:
-        if held and size + len(t) > most:
-            yield held
-            held, size = [], 0
-        held.append(t)
-        size += len(t)
-    if held:
-        yield held
-
-
-def _texts(column: pa.Array) -> list[str]:
-    return [t or "" for t in column.to_pylist()]
-
-
 def public_files(name: str = "byte_bpe_50k.tiktoken") -> tuple[str, str]:
     """Path and pattern of a public tokenizer."""
     from tastegrid import _tokenizer_assets
@@ -230,14 +199,11 @@ def encode(docs: DataFrame, ranks_path: str, pattern: str, text: str = "text") -
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         tool = codec(ranks_path, pattern)
         for batch in batches:
-            done = 0
-            for some in portions(_texts(batch.column(at))):
-                found = tool.encode_texts(some)
-                ids = [np.frombuffer(x[0], dtype="<u4").astype(np.int32) for x in found]
+            for some in slices(batch, at):
+                ids = tool.encode_texts(some.column(at))
                 offsets = np.concatenate(([0], np.cumsum([len(x) for x in ids]))).astype(np.int32)
-                arrays = [pa.ListArray.from_arrays(pa.array(offsets), pa.array(np.concatenate(ids))), pa.array([x[1] for x in found], pa.binary())]
-                yield pa.RecordBatch.from_arrays([*batch.slice(done, len(some)).columns, *arrays], names=[*batch.schema.names, "ids", "decoded"])
-                done += len(some)
+                arrays = [pa.ListArray.from_arrays(pa.array(offsets), pa.array(np.concatenate(ids).astype(np.int32))), pa.array(tool.decode_texts(ids), pa.binary())]
+                yield pa.RecordBatch.from_arrays([*some.columns, *arrays], names=[*batch.schema.names, "ids", "decoded"])
 
     return map_arrow(rest, run, schema)
 
@@ -249,13 +215,10 @@ def digests(docs: DataFrame, ranks_path: str, pattern: str, text: str = "text",
         tool = codec(ranks_path, pattern)
         sha = lambda x: hashlib.sha256(x).hexdigest()
         for batch in batches:
-            n, a, b = [], [], []
-            for some in portions(_texts(batch.column(1))):
-                for ids, decoded in tool.encode_texts(some):
-                    n.append(len(ids) // 4)
-                    a.append(sha(ids))
-                    b.append(sha(decoded))
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(n, pa.int64()), pa.array(a, pa.string()), pa.array(b, pa.string())], names=["doc_id", "n_tokens", "ids_sha256", "decoded_sha256"])
+            for some in slices(batch, 1):
+                ids = tool.encode_texts(some.column(1))
+                arrays = [pa.array([len(x) for x in ids], pa.int64()), pa.array([sha(x.astype("<u4")) for x in ids], pa.string()), pa.array([sha(x) for x in tool.decode_texts(ids)], pa.string())]
+                yield pa.RecordBatch.from_arrays([some.column(0), *arrays], names=["doc_id", "n_tokens", "ids_sha256", "decoded_sha256"])
 
     narrow = docs.select(F.col(doc_id).cast("long").alias("doc_id"), F.col(text).cast("string").alias("text"))
     return map_arrow(narrow, run, "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string")
@@ -269,7 +232,7 @@ def decode(tokens: DataFrame, ranks_path: str, pattern: str, ids: str = "ids") -
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         tool = codec(ranks_path, pattern)
         for batch in batches:
-            raw = [np.array(x or [], dtype="<u4").tobytes() for x in batch.column(at).to_pylist()]
-            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(tool.decode_many(raw), pa.binary())], names=[*batch.schema.names, "decoded"])
+            raw = [np.array(x or [], dtype=np.int64) for x in batch.column(at).to_pylist()]
+            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(tool.decode_texts(raw), pa.binary())], names=[*batch.schema.names, "decoded"])
 
     return map_arrow(rest, run, T.StructType([*rest.schema.fields, T.StructField("decoded", T.BinaryType())]))

@@ -38,7 +38,7 @@ def op7_byte_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op10_token_store(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return token_store.stored_documents(read_table(spark, sf_dir, "documents"), *token_store.public_files())
+    return token_store.stored_documents(read_table(spark, sf_dir, "documents"), token_store.public_file())
 
 
 def op9_arc_to_warc(spark: SparkSession, sf_dir: str) -> DataFrame:

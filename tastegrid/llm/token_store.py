@@ -1,29 +1,33 @@
 """A content-addressed store of token ids.
 
 A rolling hash over the last few ids cuts each document's id stream into chunks, so equal passages give equal chunks wherever
-they stand. A chunk is named by its digest and stored once; a document is a recipe, the list of its chunks. The digest of a
-recipe is the document's Merkle root; roots of files and of the whole store lie in a manifest, which is written last and makes
-a version visible. Reading verifies each chunk against its name and each document against its root.
+they stand. A chunk is named by its digest and stored once; a document is a recipe, the list of its chunks, and the digest of a
+recipe is the document's root. Documents in ascending doc_id order are the leaves of a hash tree: a leaf binds a document's place,
+id, length, CRC and root, and a node is the digest of up to FAN hashes in order. The manifest holds all inner nodes, is written
+last and makes a version visible. Reading checks documents against the tree, chunks against their names and recipes against
+their roots.
 
 Layout of a store, all Parquet: `objects` (row, doc_id, seq, n, name, payload: ids as little-endian unsigned integers of 2 or 4
 bytes, null where the chunk is stored with another row; root on a document's first row), `documents` (ascending doc_id: part,
-doc_id, start, n_tokens, ids_crc32, root) and `manifest` (part, n_docs, n_tokens, root, and one row of part -1 for all).
+no, doc_id, start, n_tokens, ids_crc32, root) and `manifest` (level, node, n_docs, n_tokens, hash, width of an id).
 
 One shuffle carries payloads: a chunk's first occurrence in a task goes to the task of its name; repeats carry no payload and
 are dealt out at random, so a chunk that a third of the documents share sends at most one payload from each task. Reading back,
-a chunk is reduced to its length and CRC before names are joined, and CRCs of chunks are combined into those of documents.
+a chunk is reduced to its length and CRC before names are joined, and CRCs of chunks are combined into those of documents;
+`read_ids` puts the ids themselves together.
 
 Style: mapInArrow for encoding and checking, DataFrames for the rest.
 
 Defined cases. Null or empty text: the end id alone. A null doc_id sorts first; repeated rows are stored one by one, and share
-all chunks. An empty table gives an empty store. Extra columns are not stored. Very long texts are encoded piece by piece.
+all chunks. An empty table gives an empty store. Extra columns are not stored. Texts are encoded some megabytes at a time.
 """
 
 from __future__ import annotations
 
 import hashlib
+import json
+import math
 import zlib
-from array import array
 from collections.abc import Iterator
 
 import numpy as np
@@ -32,106 +36,83 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .pieces import PLAIN, Cache, cuttable, pieces, plain_words
+from .pieces import cut, lines_of, put_together, slices
 from .shared import map_arrow, new_path, written
 
 #: Id that ends a document; ids of the rolling window; a boundary falls on one position in AVERAGE (a power of two), at least LEAST
 #: ids and at most MOST apart.
 END = 2
 WINDOW, AVERAGE, LEAST, MOST = 6, 512, 128, 4096
-CACHED, CACHED_WORDS = 600_000, 150_000
+#: Names of chunks that a task remembers as sent, in each of two generations; hashes below a node of the tree.
 SEEN = 200_000
+FAN = 256
 
 
 class Encoder:
-    """The tokenizers library over one file. Texts are cut at single spaces; each distinct piece is encoded once, and frequent
-    pieces are kept. A literal of an added token in a text becomes that token's id, as the library has it by default."""
+    """The tokenizers library over one file. Where its pre-tokenizer is the byte-level one, texts are cut at single spaces, and
+    the distinct pieces of a batch are encoded side by side; a piece begins where a token begins with a space. A literal of
+    an added token in a text becomes that token's id, as the library has it by default."""
 
-    def __init__(self, path: str, pattern: str) -> None:
-        import regex
+    def __init__(self, path: str) -> None:
         from tokenizers import Tokenizer
 
         self.tool = Tokenizer.from_file(path)
         # texts that hold one of these are encoded whole, as the library finds them before it cuts a text
         self.added = [t.content for t in self.tool.get_added_tokens_decoder().values()]
-        self.spaced = [t for t in self.added if " " in t]
-        self.width = 2 if self.tool.get_vocab_size(with_added_tokens=True) <= 1 << 16 else 4
+        size = self.tool.get_vocab_size(with_added_tokens=True)
+        self.width = 2 if size <= 1 << 16 else 4
         self.kind = f"<u{self.width}"
-        self.known, self.words = Cache(CACHED), Cache(CACHED_WORDS)
-        self.model, self.match = self.tool.model, regex.compile(pattern).findall
-        # the library shows each byte as a character of its own; asked of it once
-        shown = {bytes(c.encode()): s for c in map(chr, range(128)) for s, _ in self.tool.pre_tokenizer.pre_tokenize_str(c)}
-        pairs = [chr(c) for c in range(128, 0x0800)]
-        for c in pairs:
-            s = "".join(x for x, _ in self.tool.pre_tokenizer.pre_tokenize_str(c))
-            shown |= {bytes([b]): x for b, x in zip(c.encode(), s)}
-        self.shown = {k[0]: v for k, v in shown.items()}
-
-    def _ids(self, text: str) -> bytes:
-        return np.array(self.tool.encode(text, add_special_tokens=False).ids, dtype=self.kind).tobytes()
-
-    def _words(self, some: list[str]) -> list[bytes]:
-        """Ids of each match of the pattern, by the library's model."""
-        tokenize, shown, kind, space = self.model.tokenize, self.shown, "H" if self.width == 2 else "I", self.shown[32]
-        out = []
-        for w in some:
-            if w.isalpha() and w.isascii():
-                seen = w
-            elif w[1:].isalpha() and w.isascii() and w[0] == " ":
-                seen = space + w[1:]
-            else:
-                seen = w.encode().decode("latin-1").translate(shown)
-            out.append(array(kind, [t.id for t in tokenize(seen)]).tobytes())
-        return out
-
-    def _matches(self, piece: str) -> tuple[str, ...] | list[str] | bool | None:
-        """The piece's matches; False if texts must not be cut at it; None if it is left to the library as a whole, whose
-        character tables may be of another Unicode version."""
-        if any(t in piece for t in self.added):
-            return False
-        words = plain_words(piece)
-        if words is not None:
-            return words
-        if not cuttable(piece):
-            return False
-        return self.match(piece) if max(piece, default=" ") < PLAIN else None
-
-    def _pieces(self, some: list[str]) -> list[bytes | bool]:
-        """Ids of each piece, or False if texts must not be cut at it."""
-        split = [self._matches(p) for p in some]
-        words = self.words.fill({w for ws in split if ws for w in ws}, self._words)
-        rest = [p for p, ws in zip(some, split) if ws is None]
-        found = {p: np.array(e.ids, dtype=self.kind).tobytes() for k in range(0, len(rest), 4096) for p, e in zip(rest[k : k + 4096], self.tool.encode_batch_fast(rest[k : k + 4096], add_special_tokens=False))}
-        return [False if ws is False else found[p] if ws is None else words[ws[0]] if len(ws) == 1 else b"".join([words[w] for w in ws]) for p, ws in zip(some, split)]
-
-    def encode(self, texts: list[str]) -> list[np.ndarray]:
-        cut = [pieces(t) for t in texts]
-        known = self.known.fill(set().union(*cut), self._pieces)
-        out = []
-        for text, parts in zip(texts, cut):
-            found = [known[p] for p in parts]
-            raw = self._ids(text) if False in found or self.spaced and any(t in text for t in self.spaced) else b"".join(found)
-            out.append(np.append(np.frombuffer(raw, dtype=self.kind), np.array([END], dtype=self.kind)))
-        return out
+        own = json.loads(self.tool.to_str())
+        before = own["pre_tokenizer"] or {}
+        self.cuts = own["normalizer"] is None and before.get("type") == "ByteLevel" and not before.get("add_prefix_space") and before.get("use_regex", True)
+        self.begins = np.zeros(size, dtype=bool)
+        if self.cuts:
+            space = self.tool.pre_tokenizer.pre_tokenize_str(" ")[0][0]  # how the library shows a space
+            self.begins[[i for token, i in self.tool.get_vocab(with_added_tokens=False).items() if token.startswith(space)]] = True
+
+    def _whole(self, texts: list[str]) -> list[np.ndarray]:
+        return [np.array(e.ids, dtype=self.kind) for e in self.tool.encode_batch_fast(texts, add_special_tokens=False)]
+
+    def _bodies(self, bodies: pa.StringArray) -> list[np.ndarray]:
+        """Ids of all bodies in turn, and where each begins."""
+        ids = np.concatenate([np.zeros(0, dtype=self.kind), *(self._whole(lines_of(bodies)) if len(bodies) else [])])
+        begins = np.nonzero(self.begins[ids])[0]
+        if len(begins) == len(bodies):
+            return [ids, begins]
+        each = self._whole([" " + b for b in bodies.to_pylist()])  # a vocabulary where a space can stand inside a piece
+        return [np.concatenate(each), np.cumsum([0, *map(len, each)])[:-1]]
+
+    def encode(self, texts: pa.Array) -> list[np.ndarray]:
+        """The ids of each text, the end id included."""
+        if not self.cuts:
+            return [np.append(x, np.array([END], dtype=self.kind)) for x in self._whole([t or "" for t in texts.to_pylist()])]
+        made = cut(texts, self.added)
+        ids, begins = self._bodies(made.bodies)
+        heads = self._whole(made.heads.to_pylist())
+        ends = np.concatenate((begins, len(ids) + np.cumsum([0, *map(len, heads)]))).astype(np.int32)
+        lists = pa.ListArray.from_arrays(pa.array(ends), pa.array(np.concatenate([ids, *heads])))
+        whole = made.whole.tolist()
+        instead = dict(zip(whole, self._whole([texts[k].as_py() for k in whole])))
+        return [np.append(x, np.array([END], dtype=self.kind)) for x in put_together(lists, made, instead)]
 
 
 _encoders: dict[str, Encoder] = {}
 
 
-def encoder(path: str, pattern: str) -> Encoder:
+def encoder(path: str) -> Encoder:
     if path not in _encoders:
         import os
 
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
-        _encoders[path] = Encoder(path, pattern)
+        _encoders[path] = Encoder(path)
     return _encoders[path]
 
 
-def public_files(name: str = "byte_bpe_50k.json") -> tuple[str, str]:
-    """Path and pattern of a public tokenizer."""
+def public_file(name: str = "byte_bpe_50k.json") -> str:
+    """Path of a public tokenizer."""
     from tastegrid import _tokenizer_assets
 
-    return _tokenizer_assets.path(name), _tokenizer_assets.PATTERN
+    return _tokenizer_assets.path(name)
 
 
 #: A fixed pseudo-random number for each id, from a rule.
@@ -170,14 +151,13 @@ _OBJECT = pa.schema([("row", pa.int64()), ("doc_id", pa.int64()), ("seq", pa.int
 _OBJECT_DDL = "row long, doc_id long, seq int, n int, name binary, payload binary, root binary"
 
 
-def _chunked(path: str, pattern: str, at_a_time: int = 512):
+def _chunked(path: str):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        tool, seen, older = encoder(path, pattern), set(), set()
+        tool, seen, older = encoder(path), set(), set()
         for whole in batches:
-            for k in range(0, whole.num_rows, at_a_time):
-                batch = whole.slice(k, at_a_time)
+            for batch in slices(whole, 2):
                 cols: list[list] = [[] for _ in _OBJECT]
-                for row, doc_id, ids in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), tool.encode([t or "" for t in batch.column(2).to_pylist()])):
+                for row, doc_id, ids in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), tool.encode(batch.column(2))):
                     at, names, own = 0, [], []
                     for end in boundaries(ids):
                         payload = ids[at:end].tobytes()
@@ -211,15 +191,15 @@ def _stored_once(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         yield pa.RecordBatch.from_arrays([*batch.columns[:5], payload, batch.column(6)], schema=_OBJECT)
 
 
-def write_store(docs: DataFrame, path: str, tokenizer: str, pattern: str, text: str = "text", doc_id: str = "doc_id") -> None:
+def write_store(docs: DataFrame, path: str, tokenizer: str, text: str = "text", doc_id: str = "doc_id") -> None:
     """Encodes docs and writes a store at path; the manifest comes last."""
     spark = docs.sparkSession
     rows = docs.select(F.monotonically_increasing_id().alias("row"), F.col(doc_id).cast("long").alias("doc_id"), F.col(text).cast("string").alias("text"))
-    made = map_arrow(rows, _chunked(tokenizer, pattern), _OBJECT_DDL)
+    made = map_arrow(rows, _chunked(tokenizer), _OBJECT_DDL)
     key = F.when(F.col("payload").isNotNull(), F.xxhash64("name")).otherwise(F.xxhash64("row", "seq"))
     dealt = made.repartition(key)
     map_arrow(dealt, _stored_once, _OBJECT_DDL).write.parquet(f"{path}/objects")
-    _index(spark, path)
+    _index(spark, path, encoder(tokenizer).width)
 
 
 #: CRC-32 of zlib, reflected: its polynomial.
@@ -281,52 +261,100 @@ def _checked_documents(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordB
     shifts = Shifts()
     for batch in batches:
         n, crcs = [], []
-        for parts, root in zip(batch.column(1).to_pylist(), batch.column(2).to_pylist()):
+        for parts, root in zip(batch.column(2).to_pylist(), batch.column(3).to_pylist()):
             if root_of([p["name"] for p in parts]) != root:
                 raise ValueError("a document's chunks do not match its root")
             n.append(sum(p["n"] for p in parts))
             crcs.append(crc_combined([(p["crc"], 4 * p["n"]) for p in parts], shifts))
-        yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(n, pa.int64()), pa.array(crcs, pa.int64()), batch.column(2)], names=["doc_id", "n_tokens", "ids_crc32", "root"])
+        yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(n, pa.int64()), pa.array(crcs, pa.int64()), batch.column(3)], names=["row", "doc_id", "n_tokens", "ids_crc32", "root"])
 
 
-def read_documents(spark: SparkSession, path: str, width: int = 2) -> DataFrame:
-    """(doc_id, n_tokens, ids_crc32, root) of each document, from the objects, which are verified."""
+def recipes(spark: SparkSession, path: str, width: int) -> DataFrame:
+    """(row, doc_id, n_tokens, ids_crc32, root) of each document, from the objects, which are verified."""
     objects = spark.read.parquet(f"{path}/objects")
     chunks = map_arrow(objects.filter(F.col("payload").isNotNull()).select("name", "payload"), _checked_chunks(width), "_name binary, crc long")
     parts = objects.select("row", "doc_id", "seq", "n", "name", "root").join(chunks, F.col("name") == F.col("_name"))
     lists = parts.groupBy("row").agg(F.first("doc_id").alias("doc_id"), F.sort_array(F.collect_list(F.struct("seq", "n", "name", "crc"))).alias("parts"), F.max("root").alias("root"))
-    return map_arrow(lists.select("doc_id", "parts", "root"), _checked_documents, "doc_id long, n_tokens long, ids_crc32 long, root binary")
+    return map_arrow(lists.select("row", "doc_id", "parts", "root"), _checked_documents, "row long, doc_id long, n_tokens long, ids_crc32 long, root binary")
+
+
+def _tree(documents: DataFrame) -> DataFrame:
+    """(level, node, n_docs, n_tokens, hash): the inner nodes of the hash tree over documents in the order of their numbers."""
+    text = [F.coalesce(F.col(c).cast("string"), F.lit("-")) for c in ("no", "doc_id", "start", "n_tokens", "ids_crc32")]
+    leaf = F.sha2(F.concat_ws("|", *text, F.hex("root")), 256)
+
+    def above(nodes: DataFrame, level: int) -> DataFrame:
+        ordered = F.sort_array(F.collect_list(F.struct("node", "hash")))
+        up = nodes.groupBy(F.floor(F.col("node") / FAN).alias("up")).agg(ordered.alias("below"), F.sum("n_docs").alias("n_docs"), F.sum("n_tokens").alias("n_tokens"))
+        digest = F.sha2(F.array_join(F.transform("below", lambda x: F.concat_ws(":", x["node"].cast("string"), x["hash"])), "|"), 256)
+        return up.select(F.lit(level).alias("level"), F.col("up").cast("long").alias("node"), "n_docs", "n_tokens", digest.alias("hash"))
+
+    first = written(above(documents.select(F.col("no").alias("node"), leaf.alias("hash"), F.lit(1).cast("long").alias("n_docs"), "n_tokens"), 1), "store-tree")
+    n, level, now, out = first.count(), 1, first, first
+    while n > 1:
+        n, level = math.ceil(n / FAN), level + 1
+        now = above(now, level)
+        out = out.unionByName(now)
+    return out
 
 
-def _index(spark: SparkSession, path: str) -> None:
+def _index(spark: SparkSession, path: str, width: int) -> None:
     """Writes the table of documents in ascending doc_id order, then the manifest."""
-    found = written(read_documents(spark, path), "store-documents")
-    ranged = written(found.repartitionByRange(F.col("doc_id").asc_nulls_first()).withColumn("part", F.spark_partition_id()), "store-ranges")
+    found = written(recipes(spark, path, width), "store-documents")
+    order = [F.col("doc_id").asc_nulls_first(), F.col("row").asc()]
+    ranged = written(found.repartitionByRange(*order).withColumn("part", F.spark_partition_id()), "store-ranges")
     sums = ranged.groupBy("part").agg(F.count("*").alias("n_docs"), F.sum("n_tokens").alias("n_tokens"))
     before = Window.orderBy("part").rowsBetween(Window.unboundedPreceding, -1)  # a row for each file
-    starts = sums.select(F.col("part").alias("_part"), F.coalesce(F.sum("n_tokens").over(before), F.lit(0)).alias("_begin"))
-    inside = Window.partitionBy("part").orderBy(F.col("doc_id").asc_nulls_first(), "root")
+    starts = sums.select(F.col("part").alias("_part"), *[F.coalesce(F.sum(c).over(before), F.lit(0)).alias(f"_{c}") for c in ("n_docs", "n_tokens")])
+    inside = Window.partitionBy("part").orderBy(*order)
     run = F.coalesce(F.sum("n_tokens").over(inside.rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
-    placed = ranged.withColumn("_run", run).join(F.broadcast(starts), F.col("part") == F.col("_part"))
-    placed = placed.select("part", "doc_id", (F.col("_begin") + F.col("_run")).alias("start"), "n_tokens", "ids_crc32", "root")
+    placed = ranged.withColumns({"_run": run, "_no": F.row_number().over(inside) - 1}).join(F.broadcast(starts), F.col("part") == F.col("_part"))
+    placed = placed.select("part", (F.col("_n_docs") + F.col("_no")).alias("no"), "doc_id", (F.col("_n_tokens") + F.col("_run")).alias("start"), "n_tokens", "ids_crc32", "root")
     placed.write.parquet(f"{path}/documents")
-    stored = spark.read.parquet(f"{path}/documents")
-    # a part's root sums its leaves, so that it needs no order; a leaf binds a document's root to its place
-    leaf = F.sha2(F.concat_ws("|", F.col("start").cast("string"), F.hex("root")), 256)
-    parts = stored.groupBy("part").agg(F.count("*").alias("n_docs"), F.sum("n_tokens").alias("n_tokens"), F.sum(F.conv(F.substring(leaf, 1, 15), 16, 10).cast("decimal(38,0)")).cast("string").alias("root"))
-    top = parts.groupBy().agg(F.lit(-1).alias("part"), F.sum("n_docs").alias("n_docs"), F.sum("n_tokens").alias("n_tokens"), F.sha2(F.concat_ws("|", F.sort_array(F.collect_list(F.concat_ws(":", F.lpad(F.col("part").cast("string"), 9, "0"), "root")))), 256).alias("root"))
-    parts.unionByName(top).coalesce(1).write.parquet(f"{path}/manifest")
+    nodes = _tree(spark.read.parquet(f"{path}/documents"))
+    empty = spark.range(1).select(F.lit(0).alias("level"), F.lit(0).cast("long").alias("node"), *[F.lit(0).cast("long").alias(c) for c in ("n_docs", "n_tokens")], F.sha2(F.lit(""), 256).alias("hash"))
+    (empty if nodes.isEmpty() else nodes).withColumn("width", F.lit(width)).coalesce(1).write.parquet(f"{path}/manifest")
+
+
+class Damaged(ValueError):
+    """A store whose files do not agree with its manifest."""
+
+
+def documents(spark: SparkSession, path: str) -> DataFrame:
+    """The table of documents, checked against the hash tree of the manifest."""
+    found = spark.read.parquet(f"{path}/documents")
+    told = spark.read.parquet(f"{path}/manifest").filter("level > 0").select(*[F.col(c).alias(f"_{c}") for c in ("level", "node", "n_docs", "n_tokens", "hash")])
+    made = _tree(found)
+    both = made.join(told, (F.col("level") == F.col("_level")) & (F.col("node") == F.col("_node")), "full_outer")
+    same = [F.col(c).eqNullSafe(F.col(f"_{c}")) for c in ("level", "n_docs", "n_tokens", "hash")]
+    if not both.filter(~(same[0] & same[1] & same[2] & same[3])).isEmpty():
+        raise Damaged(f"documents of {path} do not match its manifest")
+    return found
+
+
+def verify(spark: SparkSession, path: str) -> None:
+    """Checks a whole store: documents against the tree, chunks against names, recipes against documents. Raises Damaged, or
+    fails in the task that meets a damaged chunk."""
+    own = ["doc_id", "n_tokens", "ids_crc32", "root"]
+    a, b = documents(spark, path).select(*own), recipes(spark, path, _width(spark, path)).select(*own)
+    if not (a.exceptAll(b).isEmpty() and b.exceptAll(a).isEmpty()):
+        raise Damaged(f"objects of {path} do not match its documents")
+
+
+def _width(spark: SparkSession, path: str) -> int:
+    return spark.read.parquet(f"{path}/manifest").select("width").first()[0]
 
 
-def stored_documents(docs: DataFrame, tokenizer: str, pattern: str, path: str | None = None) -> DataFrame:
+def stored_documents(docs: DataFrame, tokenizer: str, path: str | None = None) -> DataFrame:
     """Writes docs to a store and returns what its files say: doc_id, start, n_tokens, ids_crc32."""
     path = path or new_path(docs.sparkSession, "token-store")
-    write_store(docs, path, tokenizer, pattern)
-    return docs.sparkSession.read.parquet(f"{path}/documents").select("doc_id", "start", "n_tokens", "ids_crc32")
+    write_store(docs, path, tokenizer)
+    return documents(docs.sparkSession, path).select("doc_id", "start", "n_tokens", "ids_crc32")
 
 
-def read_ids(spark: SparkSession, path: str, width: int = 2) -> DataFrame:
+def read_ids(spark: SparkSession, path: str) -> DataFrame:
     """(doc_id, ids binary: little-endian unsigned 32-bit) of each document, put together from its chunks."""
+    width = _width(spark, path)
     objects = spark.read.parquet(f"{path}/objects")
     chunks = objects.filter(F.col("payload").isNotNull()).select(F.col("name").alias("_name"), F.col("payload").alias("bytes"))
     parts = objects.select("row", "doc_id", "seq", "name").join(chunks, F.col("name") == F.col("_name"))

@@ -7,6 +7,7 @@ import random
 import zlib
 
 import numpy as np
+import pyarrow as pa
 import pytest
 import tiktoken
 from pyspark.sql import functions as F
@@ -122,7 +123,7 @@ def test_cache_keeps_what_is_used():
 def test_empty_tables(empty, spark):
     path, pattern = byte_bpe.public_files()
     assert byte_bpe.encode(empty, path, pattern).isEmpty() and byte_bpe.digests(empty, path, pattern).isEmpty()
-    assert token_store.stored_documents(empty, *token_store.public_files()).isEmpty()
+    assert token_store.stored_documents(empty, token_store.public_file()).isEmpty()
     pages = spark.createDataFrame([], "page_id bigint, url string, html string")
     assert arc_warc.archived(pages).isEmpty() and html_main.extract(pages).isEmpty()
     assert compaction.stored_rows(empty).isEmpty()
@@ -130,24 +131,29 @@ def test_empty_tables(empty, spark):
     assert toxicity.toxicity(empty, model).isEmpty()
 
 
-def check_store(got, rows, tool):
+def check_store(got, rows):
+    from tokenizers import Tokenizer
+
+    tool = Tokenizer.from_file(token_store.public_file())
     at = 0
     got = sorted(got, key=lambda r: r["start"])
     assert len(got) == len(rows)
     key = lambda r: (r[0] is not None, r[0] or 0)
     for r, (doc_id, text) in zip(got, sorted(rows, key=key)):
         assert r["doc_id"] == doc_id and r["start"] == at
-        ids = tool.tool.encode(text or "", add_special_tokens=False).ids + [token_store.END]
+        ids = tool.encode(text or "", add_special_tokens=False).ids + [token_store.END]
         assert (r["n_tokens"], r["ids_crc32"]) == (len(ids), zlib.crc32(np.array(ids, dtype="<u4").tobytes()))
         at += r["n_tokens"]
 
 
 def test_token_store(spark, odd, tmp_path):
-    tool = token_store.encoder(*token_store.public_files())
+    tool = token_store.encoder(token_store.public_file())
     unique = odd.dropDuplicates(["doc_id"])
-    check_store(token_store.stored_documents(unique, *token_store.public_files(), path=f"{tmp_path}/s").collect(), [(r["doc_id"], r["text"]) for r in unique.collect()], tool)
-    manifest = {r["part"]: r for r in spark.read.parquet(f"{tmp_path}/s/manifest").collect()}
-    assert manifest[-1]["n_docs"] == unique.count() == sum(r["n_docs"] for p, r in manifest.items() if p >= 0)
+    check_store(token_store.stored_documents(unique, token_store.public_file(), path=f"{tmp_path}/s").collect(), [(r["doc_id"], r["text"]) for r in unique.collect()])
+    manifest = spark.read.parquet(f"{tmp_path}/s/manifest").collect()
+    top = max(manifest, key=lambda r: r["level"])
+    assert top["n_docs"] == unique.count() == sum(r["n_docs"] for r in manifest if r["level"] == 1) and top["width"] == 2
+    token_store.verify(spark, f"{tmp_path}/s")
     ids = {r["doc_id"]: r["ids"] for r in token_store.read_ids(spark, f"{tmp_path}/s").collect()}
     for r in unique.collect():
         assert ids[r["doc_id"]] == np.array([*tool.tool.encode(r["text"] or "", add_special_tokens=False).ids, 2], dtype="<u4").tobytes()
@@ -156,37 +162,86 @@ def test_token_store(spark, odd, tmp_path):
 def test_token_store_equals_a_fresh_tokenizer(odd):
     from tokenizers import Tokenizer
 
-    path, pattern = token_store.public_files()
-    fresh, own = Tokenizer.from_file(path), token_store.encoder(path, pattern)
+    path = token_store.public_file()
+    fresh, own = Tokenizer.from_file(path), token_store.encoder(path)
     texts = ["a <|endoftext|> hi", "<|endoftext|>", "x<|endoftext|>y z", "<|endoftext|><|endoftext|>", " <|endoftext|>  b", "<|endoftext| > a", *[r["text"] or "" for r in odd.collect()]]
-    for text, ids in zip(texts, own.encode(texts)):
+    for text, ids in zip(texts, own.encode(pa.array(texts))):
         assert ids.tolist() == [*fresh.encode(text, add_special_tokens=False).ids, token_store.END]
-    assert own.encode(texts[:1])[0].tolist() == [64, 220, 50256, 23105, token_store.END]
+    assert own.encode(pa.array(texts[:1]))[0].tolist() == [64, 220, 50256, 23105, token_store.END]
 
 
 def test_added_tokens_with_spaces(tmp_path):
     from tokenizers import AddedToken, Tokenizer
 
-    path, pattern = token_store.public_files()
+    path = token_store.public_file()
     tool = Tokenizer.from_file(path)
     tool.add_tokens([AddedToken("two words", normalized=False)])
     tool.save(f"{tmp_path}/t.json")
     texts = ["has two words in it", "twowords", "two  words"]
-    for text, ids in zip(texts, token_store.Encoder(f"{tmp_path}/t.json", pattern).encode(texts)):
+    for text, ids in zip(texts, token_store.Encoder(f"{tmp_path}/t.json").encode(pa.array(texts))):
         assert ids.tolist() == [*tool.encode(text, add_special_tokens=False).ids, token_store.END]
 
 
 def test_chunks_are_stored_once_and_damage_is_found(spark, tmp_path):
     long = " ".join(f"word{i}" for i in range(4000))
     docs = spark.createDataFrame([(i, long if i % 2 else long + f" tail {i}", None, None, 0) for i in range(12)], DOCS).repartition(4)
-    token_store.write_store(docs, f"{tmp_path}/s", *token_store.public_files())
+    token_store.write_store(docs, f"{tmp_path}/s", token_store.public_file())
     objects = spark.read.parquet(f"{tmp_path}/s/objects")
     stored = objects.filter("payload IS NOT NULL")
     assert stored.count() == stored.select("name").distinct().count() < objects.count() / 4
     broken = objects.withColumn("payload", F.when(F.col("seq") == 1, F.unhex(F.lit("00"))).otherwise(F.col("payload")))
     broken.write.parquet(f"{tmp_path}/t/objects")
     with pytest.raises(Exception, match="does not match its name"):
-        token_store.read_documents(spark, f"{tmp_path}/t").collect()
+        token_store.recipes(spark, f"{tmp_path}/t", 2).collect()
+
+
+@pytest.mark.parametrize("column", ["doc_id", "start", "n_tokens", "ids_crc32", "root", "no"])
+def test_a_damaged_table_of_documents_is_found(spark, tmp_path, monkeypatch, column):
+    monkeypatch.setattr(token_store, "FAN", 4)
+    docs = spark.createDataFrame([(i, f"text of document {i}", None, None, 0) for i in range(40)], DOCS)
+    token_store.write_store(docs, f"{tmp_path}/s", token_store.public_file())
+    good = spark.read.parquet(f"{tmp_path}/s/documents")
+    assert spark.read.parquet(f"{tmp_path}/s/manifest").agg(F.max("level")).first()[0] == 3
+    token_store.verify(spark, f"{tmp_path}/s")
+    changed = F.reverse(column) if column == "root" else F.col(column) + 1
+    good.withColumn(column, F.when(F.col("doc_id") == 17, changed).otherwise(F.col(column))).write.parquet(f"{tmp_path}/t/documents")
+    spark.read.parquet(f"{tmp_path}/s/manifest").write.parquet(f"{tmp_path}/t/manifest")
+    with pytest.raises(token_store.Damaged):
+        token_store.documents(spark, f"{tmp_path}/t")
+
+
+def test_a_damaged_manifest_or_a_lost_document_is_found(spark, tmp_path):
+    docs = spark.createDataFrame([(i, f"text of document {i}", None, None, 0) for i in range(40)], DOCS)
+    token_store.write_store(docs, f"{tmp_path}/s", token_store.public_file())
+    good, manifest = (spark.read.parquet(f"{tmp_path}/s/{x}") for x in ("documents", "manifest"))
+    good.write.parquet(f"{tmp_path}/t/documents")
+    manifest.withColumn("hash", F.when(F.col("level") == 1, F.reverse("hash")).otherwise(F.col("hash"))).write.parquet(f"{tmp_path}/t/manifest")
+    good.filter("doc_id <> 39").write.parquet(f"{tmp_path}/u/documents")
+    manifest.write.parquet(f"{tmp_path}/u/manifest")
+    for folder in "tu":
+        with pytest.raises(token_store.Damaged):
+            token_store.documents(spark, f"{tmp_path}/{folder}")
+
+
+def test_a_tokenizer_of_another_kind_is_not_cut(spark, tmp_path):
+    from tokenizers import Tokenizer
+
+    path = token_store.public_file("word_bpe_49k.json")
+    fresh, own = Tokenizer.from_file(path), token_store.Encoder(path)
+    assert not own.cuts
+    for text, ids in zip(["Hello  big world", ""], own.encode(pa.array(["Hello  big world", ""]))):
+        assert ids.tolist() == [*fresh.encode(text, add_special_tokens=False).ids, token_store.END]
+
+
+def test_the_width_of_ids_is_read_from_the_manifest(spark, tmp_path):
+    payload = np.array([70_000, 3], dtype="<u4").tobytes()
+    name = token_store.name_of(payload)
+    objects = spark.createDataFrame([(0, 1, 0, 2, name, payload, token_store.root_of([name]))], token_store._OBJECT_DDL)
+    objects.write.parquet(f"{tmp_path}/s/objects")
+    token_store._index(spark, f"{tmp_path}/s", 4)
+    token_store.verify(spark, f"{tmp_path}/s")
+    assert token_store.documents(spark, f"{tmp_path}/s").first()["ids_crc32"] == zlib.crc32(payload)
+    assert bytes(token_store.read_ids(spark, f"{tmp_path}/s").first()["ids"]) == payload
 
 
 def test_crc_of_parts():
