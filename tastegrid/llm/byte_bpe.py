@@ -5,8 +5,8 @@ merge table, contracts the leftmost pair of lowest rank, and runs until no pair
 no step. Words are matches of the tokenizer's pattern; texts are put together from the ids of their words. Decoding is a second
 query over the ids of whole texts: each is joined with the vocabulary, and an ordered aggregation puts their bytes together.
 
-Style: mapInArrow; there is no shuffle. Texts go through in parts of some megabytes, and nothing is kept from one part to the
-next but the merge table and the vocabulary, so a worker's memory is bounded by its longest text.
+Style: mapInArrow; there is no shuffle. Texts go through in parts of some megabytes; what is kept from one part to the next are
+the merge table, the vocabulary and the ids of a bounded number of short words, so memory is bounded by the longest text.
 
 Defined cases. Null or empty text: no ids, and the empty string's digests. Words longer than LONG_WORD bytes, on which a
 contraction a step would be quadratic, are contracted with a heap, by the same rule. Repeated rows are encoded alike. An
@@ -28,7 +28,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .pieces import cut, lines_of, put_together, slices
+from .pieces import Known, cut, lines_of, put_together, slices
 from .shared import map_arrow
 
 #: Bytes of a word from which the heap is used, and words of one recursive query.
@@ -89,6 +89,7 @@ class Codec:
         shown = [t.decode("latin-1").replace("\x00", ZERO) for t in self.ranks]
         self._table("vocabulary", pa.table({"id": pa.array(list(self.ranks.values()), pa.int64()), "shown": shown}))
         self.tokens, self.rank_of = pa.array(list(self.ranks), pa.binary()), np.array(list(self.ranks.values()), dtype=np.int64)
+        self.known = Known()
 
     def _table(self, name: str, rows: pa.Table) -> None:
         self.db.register("_rows", rows)
@@ -154,7 +155,7 @@ class Codec:
         for x in rest:
             found += x
         words = pa.array(found, pa.string()).dictionary_encode()
-        lists = self.encode_words(words.dictionary.cast(pa.binary())).take(words.indices)
+        lists = self.known.ids_of(words.dictionary.cast(pa.binary()), self.encode_words).take(words.indices)
         at = lists.offsets.to_numpy()
         at = (at - at[0])[np.concatenate(([0], ends))].astype(np.int32)
         n = len(made.bodies) + len(made.heads)

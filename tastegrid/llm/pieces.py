@@ -2,8 +2,8 @@
 
 In a text whose single spaces stand between characters that are not white space, the pattern of the tokenizers always starts
 a new match at such a space, so the pieces between them (each with its leading space) can be encoded apart, in any order and
-side by side. Texts with any other space are not cut. What is held is a batch's own, bounded by its bytes; nothing is kept
-between batches."""
+side by side. Texts with any other space are not cut. What a batch holds is bounded by its bytes; between batches some pieces
+are kept with their ids, bounded in number and length."""
 
 from __future__ import annotations
 
@@ -88,6 +88,36 @@ def slices(batch: pa.RecordBatch, column: int, most: int = BATCH_BYTES) -> Itera
         at = end
 
 
+class Known:
+    """Ids of the keys met last, as Arrow arrays: at most so many keys, of at most `longest` bytes each."""
+
+    def __init__(self, most: int = 300_000, longest: int = 32) -> None:
+        self.most, self.longest = most, longest
+        self.keys: pa.Array | None = None
+        self.lists: pa.ListArray | None = None
+
+    def ids_of(self, keys: pa.Array, make: Callable[[pa.Array], pa.ListArray]) -> pa.ListArray:
+        """The lists of some distinct keys; make gets those that are not known."""
+        if self.keys is None:
+            out = make(keys)
+        else:
+            place = pc.index_in(keys, value_set=self.keys)
+            new = place.is_null().to_numpy(zero_copy_only=False)
+            at = place.fill_null(0).to_numpy().astype(np.int64)
+            at[new] = len(self.keys) + np.arange(new.sum())
+            made = make(keys.filter(pa.array(new)))
+            out = pa.concat_arrays([self.lists, made]).take(pa.array(at))
+        short = pc.less_equal(pc.binary_length(keys), self.longest)
+        now, lists = [keys.filter(short)], [out.filter(short)]
+        if self.keys is not None:
+            gone = pc.invert(pc.is_in(self.keys, value_set=now[0]))
+            now.append(self.keys.filter(gone))
+            lists.append(self.lists.filter(gone))
+        first = pa.array(np.arange(min(self.most, sum(map(len, now)))))
+        self.keys, self.lists = pa.concat_arrays(now).take(first), pa.concat_arrays(lists).take(first)
+        return out
+
+
 class Cache:
     """What keys map to, in two generations: when the young one is full the old one goes, so frequent keys stay. Keys over
     `longest` characters are forgotten at the next call, so the bytes held are bounded too."""

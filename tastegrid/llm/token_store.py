@@ -36,7 +36,7 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .pieces import cut, lines_of, put_together, slices
+from .pieces import Known, cut, lines_of, put_together, slices
 from .shared import map_arrow, new_path, written
 
 #: Id that ends a document; ids of the rolling window; a boundary falls on one position in AVERAGE (a power of two), at least LEAST
@@ -65,7 +65,7 @@ class Encoder:
         own = json.loads(self.tool.to_str())
         before = own["pre_tokenizer"] or {}
         self.cuts = own["normalizer"] is None and before.get("type") == "ByteLevel" and not before.get("add_prefix_space") and before.get("use_regex", True)
-        self.begins = np.zeros(size, dtype=bool)
+        self.begins, self.known = np.zeros(size, dtype=bool), Known()
         if self.cuts:
             space = self.tool.pre_tokenizer.pre_tokenize_str(" ")[0][0]  # how the library shows a space
             self.begins[[i for token, i in self.tool.get_vocab(with_added_tokens=False).items() if token.startswith(space)]] = True
@@ -73,24 +73,24 @@ class Encoder:
     def _whole(self, texts: list[str]) -> list[np.ndarray]:
         return [np.array(e.ids, dtype=self.kind) for e in self.tool.encode_batch_fast(texts, add_special_tokens=False)]
 
-    def _bodies(self, bodies: pa.StringArray) -> list[np.ndarray]:
-        """Ids of all bodies in turn, and where each begins."""
+    def _bodies(self, bodies: pa.StringArray) -> pa.ListArray:
+        """Ids of each body behind a space."""
         ids = np.concatenate([np.zeros(0, dtype=self.kind), *(self._whole(lines_of(bodies)) if len(bodies) else [])])
         begins = np.nonzero(self.begins[ids])[0]
         if len(begins) == len(bodies):
-            return [ids, begins]
-        each = self._whole([" " + b for b in bodies.to_pylist()])  # a vocabulary where a space can stand inside a piece
-        return [np.concatenate(each), np.cumsum([0, *map(len, each)])[:-1]]
+            return pa.ListArray.from_arrays(pa.array(np.append(begins, len(ids)).astype(np.int32)), pa.array(ids))
+        return self._lists([" " + b for b in bodies.to_pylist()])  # a vocabulary where a space can stand inside a piece
+
+    def _lists(self, texts: list[str]) -> pa.ListArray:
+        each = self._whole(texts)
+        return pa.ListArray.from_arrays(pa.array(np.cumsum([0, *map(len, each)]).astype(np.int32)), pa.array(np.concatenate([np.zeros(0, dtype=self.kind), *each])))
 
     def encode(self, texts: pa.Array) -> list[np.ndarray]:
         """The ids of each text, the end id included."""
         if not self.cuts:
             return [np.append(x, np.array([END], dtype=self.kind)) for x in self._whole([t or "" for t in texts.to_pylist()])]
         made = cut(texts, self.added)
-        ids, begins = self._bodies(made.bodies)
-        heads = self._whole(made.heads.to_pylist())
-        ends = np.concatenate((begins, len(ids) + np.cumsum([0, *map(len, heads)]))).astype(np.int32)
-        lists = pa.ListArray.from_arrays(pa.array(ends), pa.array(np.concatenate([ids, *heads])))
+        lists = pa.concat_arrays([self.known.ids_of(made.bodies, self._bodies), self._lists(made.heads.to_pylist())])
         whole = made.whole.tolist()
         instead = dict(zip(whole, self._whole([texts[k].as_py() for k in whole])))
         return [np.append(x, np.array([END], dtype=self.kind)) for x in put_together(lists, made, instead)]
@@ -206,42 +206,41 @@ def write_store(docs: DataFrame, path: str, tokenizer: str, text: str = "text",
 _POLY = 0xEDB88320
 
 
-def _times(a: int, b: int) -> int:
-    """Product of two reflected polynomials modulo the CRC's."""
-    out, bit = 0, 1 << 31
-    while bit:
-        if a & bit:
-            out ^= b
-        bit >>= 1
-        b = (b >> 1) ^ _POLY if b & 1 else b >> 1
+def _times(a: np.ndarray, b: np.ndarray) -> np.ndarray:
+    """Products of reflected polynomials modulo the CRC's, pair by pair."""
+    out, b = np.zeros_like(b), b.copy()
+    for bit in range(31, -1, -1):
+        out ^= np.where((a >> np.uint32(bit)) & np.uint32(1), b, np.uint32(0))
+        b = np.where(b & np.uint32(1), (b >> np.uint32(1)) ^ np.uint32(_POLY), b >> np.uint32(1))
     return out
 
 
-class Shifts:
-    """x^(8n) modulo the CRC's polynomial, for any n."""
+def _shift_tables() -> list[np.ndarray]:
+    """For each byte of a length n its factor of x^(8n), so that a length is a product of a few table entries."""
+    power, tables = np.array([1 << 23], dtype=np.uint32), []  # x^8, reflected
+    for _ in range(5):
+        table = np.full(256, 1 << 31, dtype=np.uint32)
+        for k in range(1, 256):
+            table[k] = _times(table[k - 1 : k], power)[0]
+        tables.append(table)
+        power = _times(table[255:], power)
+    return tables
 
-    def __init__(self) -> None:
-        self.power, self.known = [1 << 30], {}
-        for _ in range(40):
-            self.power.append(_times(self.power[-1], self.power[-1]))
 
-    def __call__(self, n: int) -> int:
-        if n not in self.known:
-            out, k, left = 1 << 31, 3, n
-            while left:
-                if left & 1:
-                    out = _times(out, self.power[k])
-                left, k = left >> 1, k + 1
-            self.known[n] = out
-        return self.known[n]
+_SHIFTS = _shift_tables()
 
 
-def crc_combined(parts: list[tuple[int, int]], shifts: Shifts) -> int:
-    """CRC-32 of a concatenation from (crc, bytes) of its parts."""
-    out = 0
-    for crc, size in parts:
-        out = _times(out, shifts(size)) ^ crc
-    return out
+def crc_combined(crcs: np.ndarray, sizes: np.ndarray, begins: np.ndarray) -> np.ndarray:
+    """CRC-32 of concatenations from CRCs and bytes of their parts, which stand in turn; begins: first part of each."""
+    crcs, sizes = crcs.astype(np.uint32), sizes.astype(np.int64)
+    total = np.cumsum(sizes)
+    ends = np.append(begins[1:], len(crcs)) - 1
+    after = np.repeat(total[ends], np.diff(np.append(begins, len(crcs)))) - total
+    for k, table in enumerate(_SHIFTS):
+        digit = (after >> (8 * k)) & 255
+        some = digit > 0
+        crcs[some] = _times(table[digit[some]], crcs[some])
+    return np.bitwise_xor.reduceat(crcs, begins)
 
 
 def _checked_chunks(width: int):
@@ -258,15 +257,19 @@ def _checked_chunks(width: int):
 
 
 def _checked_documents(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    shifts = Shifts()
     for batch in batches:
-        n, crcs = [], []
-        for parts, root in zip(batch.column(2).to_pylist(), batch.column(3).to_pylist()):
-            if root_of([p["name"] for p in parts]) != root:
+        if not batch.num_rows:
+            continue
+        parts = batch.column(2)
+        begins = parts.offsets.to_numpy().astype(np.int64)
+        begins, own = begins - begins[0], parts.flatten()
+        sizes, names = own.field("n").to_numpy().astype(np.int64), own.field("name").to_pylist()
+        for a, b, root in zip(begins[:-1].tolist(), begins[1:].tolist(), batch.column(3).to_pylist()):
+            if root_of(names[a:b]) != root:
                 raise ValueError("a document's chunks do not match its root")
-            n.append(sum(p["n"] for p in parts))
-            crcs.append(crc_combined([(p["crc"], 4 * p["n"]) for p in parts], shifts))
-        yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(n, pa.int64()), pa.array(crcs, pa.int64()), batch.column(3)], names=["row", "doc_id", "n_tokens", "ids_crc32", "root"])
+        crcs = crc_combined(own.field("crc").to_numpy(), 4 * sizes, begins[:-1])
+        arrays = [batch.column(0), batch.column(1), pa.array(np.add.reduceat(sizes, begins[:-1])), pa.array(crcs.astype(np.int64)), batch.column(3)]
+        yield pa.RecordBatch.from_arrays(arrays, names=["row", "doc_id", "n_tokens", "ids_crc32", "root"])
 
 
 def recipes(spark: SparkSession, path: str, width: int) -> DataFrame:

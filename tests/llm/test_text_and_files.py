@@ -13,7 +13,7 @@ import tiktoken
 from pyspark.sql import functions as F
 
 from tastegrid.llm import arc_warc, byte_bpe, compaction, html_main, queries, token_store, toxicity
-from tastegrid.llm.pieces import Cache
+from tastegrid.llm.pieces import Cache, Known
 
 DOCS = "doc_id bigint, text string, lang string, source string, n_chars bigint"
 ODD = [None, "", " ", "  a", "a  b", " a b ", "a\n b", "a \nb", "tab\tx  ", "\x00 a", "<|endoftext|> hi", "x" * 3000, "ab" * 200 + " yes", "日本語テキスト" * 80, "it's we'll  don't", "12 34  56\n\n\n 7", "🙂 🙂🙂  ", "a\x85 b", "\x1c a"]
@@ -120,6 +120,18 @@ def test_cache_keeps_what_is_used():
     assert made.count("a") == 1
 
 
+def test_known_keys_are_bounded_and_right():
+    known, asked = Known(most=3, longest=4), []
+
+    def make(keys):
+        asked.extend(keys.to_pylist())
+        return pa.array([[len(k)] for k in keys.to_pylist()], pa.list_(pa.int64()))
+
+    for keys in (["a", "bb", "too long"], ["bb", "ccc", "too long"], ["d", "e", "f"], [], ["bb"]):
+        assert known.ids_of(pa.array(keys, pa.string()), make).to_pylist() == [[len(k)] for k in keys]
+    assert asked == ["a", "bb", "too long", "ccc", "too long", "d", "e", "f", "bb"] and len(known.keys) == 3
+
+
 def test_empty_tables(empty, spark):
     path, pattern = byte_bpe.public_files()
     assert byte_bpe.encode(empty, path, pattern).isEmpty() and byte_bpe.digests(empty, path, pattern).isEmpty()
@@ -246,9 +258,10 @@ def test_the_width_of_ids_is_read_from_the_manifest(spark, tmp_path):
 
 def test_crc_of_parts():
     rng = np.random.default_rng(0)
-    for _ in range(30):
-        parts = [rng.integers(0, 256, rng.integers(0, 60), dtype=np.uint8).tobytes() for _ in range(rng.integers(1, 6))]
-        assert token_store.crc_combined([(zlib.crc32(p), len(p)) for p in parts], token_store.Shifts()) == zlib.crc32(b"".join(parts))
+    texts = [[rng.integers(0, 256, rng.integers(1, n), dtype=np.uint8).tobytes() for _ in range(rng.integers(1, 6))] for n in (2, 60, 70_000) for _ in range(10)]
+    flat, begins = [p for t in texts for p in t], np.cumsum([0, *map(len, texts)])[:-1]
+    got = token_store.crc_combined(np.array([zlib.crc32(p) for p in flat]), np.array([len(p) for p in flat]), begins)
+    assert got.tolist() == [zlib.crc32(b"".join(t)) for t in texts]
 
 
 def test_boundaries_follow_content():
