@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .shared import written
+from .shared import discard, written
 
 
 def _stars(edges: DataFrame, small: bool) -> DataFrame:
@@ -25,13 +25,15 @@ def _stars(edges: DataFrame, small: bool) -> DataFrame:
 
 def connected_components(edges: DataFrame, most_rounds: int = 60) -> DataFrame:
     """(node, root): for every node of an edge (a, b), the smallest node that can be reached. Each round is written to the
-    shared folder; the edges are a forest of stars, and the work is done, when a round changes nothing."""
+    shared folder, and the round before is removed; the edges are a forest of stars, and the work is done, when a round
+    changes nothing. Rounds grow with the logarithm of the longest path; most_rounds is far above any that fits a cluster."""
     now = written(edges.filter("a != b").select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct(), "links")
     mark = _mark(now)
     for _ in range(most_rounds):
         if mark[0] == 0:
             break
-        now = written(_stars(_stars(now, small=False), small=True), "stars")
+        last, now = now, written(_stars(_stars(now, small=False), small=True), "stars")
+        discard(last)
         before, mark = mark, _mark(now)
         if mark == before:
             break

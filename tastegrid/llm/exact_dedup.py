@@ -6,11 +6,13 @@ code points stays, then the smallest doc_id (null last), then, for rows that rep
 
 What is shuffled: 8-byte slots in the first pass (summed on the map side, so a hot group counts once a task), and in the
 second the narrow rows of possibly repeated hashes. Groups are reduced by an aggregate that is summed on the map side; rows
-get their group's result by a join, which Spark splits where a group is hot. The filter is broadcast only if a count
-finds it small; else it is joined by its word number.
+get their group's result by a join, which Spark splits where a group is hot. The filter is broadcast only if a count finds it
+small; else narrow rows (hash, length, id) are joined with it by its word number. Texts never take that way: `deduplicated` reads
+the documents again, and only rows that a second, bounded filter over the losers' keys does not clear are shuffled.
 
 Defined cases. Null text counts as empty, and all empty texts are equal. A null doc_id is carried and can be kept. Repeated
-rows: one stays. An empty table gives an empty table. Extra columns are ignored here and kept by `deduplicated`.
+rows: one stays. An empty table gives an empty table. Extra columns, whatever their names, are ignored here and kept as they are
+by `deduplicated`.
 """
 
 from __future__ import annotations
@@ -18,7 +20,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .shared import strip_ws, written
+from .shared import discard, filter_words, hit_words, strip_ws, without, written
 
 #: Bits of the filter for each row, and rows of the filter (of 64 bits each) up to which it is broadcast: 16 MB.
 BITS_PER_ROW = 16
@@ -38,57 +40,51 @@ def slots(sha: Column, bits: int) -> list[Column]:
 def repeat_filter(rows: DataFrame, bits: int) -> DataFrame:
     """(word, mask): the slots that two or more rows hit."""
     hit = rows.select(F.explode(F.array(*slots(F.col("sha"), bits))).alias("slot"))
-    often = hit.groupBy("slot").agg(F.count("*").alias("n")).filter("n > 1")
-    word, bit = F.shiftright("slot", 6), F.expr("shiftleft(1L, cast(slot & 63 as int))")
-    return often.groupBy(word.alias("word")).agg(F.bit_or(bit).alias("mask"))
+    return filter_words(hit.groupBy("slot").agg(F.count("*").alias("n")).filter("n > 1").select("slot"))
 
 
 def possibly_repeated(rows: DataFrame, masks: DataFrame, bits: int) -> DataFrame:
-    """rows with `maybe`: whether both slots are in the filter."""
-    out, few = rows, masks.limit(BROADCAST_WORDS + 1).count() <= BROADCAST_WORDS
-    for k, slot in enumerate(slots(F.col("sha"), bits)):
-        side = masks.select(F.col("word").alias(f"_w{k}"), F.col("mask").alias(f"_m{k}"))
-        out = out.withColumn(f"_s{k}", slot).withColumn(f"_k{k}", F.shiftright(f"_s{k}", 6))
-        out = out.join(F.broadcast(side) if few else side, F.col(f"_k{k}") == F.col(f"_w{k}"), "left")
-    has = [F.coalesce(F.expr(f"(shiftrightunsigned(_m{k}, cast(_s{k} & 63 as int)) & 1L) = 1L"), F.lit(False)) for k in (0, 1)]
-    return out.withColumn("maybe", has[0] & has[1]).select(*rows.columns, "maybe")
+    """rows with `hit`: whether both slots are in the filter."""
+    few = masks.limit(BROADCAST_WORDS + 1).count() <= BROADCAST_WORDS
+    return hit_words(rows, masks, slots(F.col("sha"), bits), few)
 
 
 def bits_for(n_rows: int) -> int:
     return max(1 << 16, 1 << (BITS_PER_ROW * n_rows - 1).bit_length()) if n_rows else 1 << 16
 
 
+def _keys(text: str, doc_id: str) -> dict[str, Column]:
+    return {"sha": signature(F.col(text)), "n_chars": F.coalesce(F.length(text), F.lit(0)).cast("long"), "id": F.col(doc_id)}
+
+
+def _tested(docs: DataFrame, text: str, doc_id: str) -> tuple[DataFrame, DataFrame]:
+    """(narrow rows sha, n_chars, id, row, hit; groups _sha, best, group_size of those that may be repeated)."""
+    rows = written(docs.select(*[c.alias(k) for k, c in _keys(text, doc_id).items()]).withColumn("row", F.monotonically_increasing_id()), "exact-signatures")
+    bits = bits_for(rows.count())
+    tested = possibly_repeated(rows, written(repeat_filter(rows, bits), "exact-filter"), bits)
+    best = F.min(F.struct((-F.col("n_chars")).alias("short"), F.col("id").isNull().alias("none"), F.col("id").alias("id"), F.col("row").alias("row")))
+    return tested, written(tested.filter("hit").groupBy(F.col("sha").alias("_sha")).agg(best.alias("best"), F.count("*").alias("group_size")), "exact-groups")
+
+
 def exact_dedup(docs: DataFrame, text: str = "text", doc_id: str = "doc_id") -> DataFrame:
     """One row for each document: doc_id, keep_id, group_size, kept, text_sha256, n_chars (code points)."""
-    narrow = docs.select(F.col(doc_id).alias("doc_id"), signature(F.col(text)).alias("sha"), F.coalesce(F.length(text), F.lit(0)).cast("long").alias("n_chars"))
-    rows = written(narrow.withColumn("row", F.monotonically_increasing_id()), "exact-signatures")
-    bits = bits_for(rows.count())
-    masks = written(repeat_filter(rows, bits), "exact-filter")
-    tested = possibly_repeated(rows, masks, bits)
-    alone = tested.filter(~F.col("maybe")).withColumns({"keep_id": F.col("doc_id"), "group_size": F.lit(1).cast("long"), "kept": F.lit(True)})
-    maybe = tested.filter("maybe")
-    best = F.min(F.struct((-F.col("n_chars")).alias("short"), F.col("doc_id").isNull().alias("none"), F.col("doc_id").alias("id"), F.col("row").alias("row")))
-    groups = written(maybe.groupBy(F.col("sha").alias("_sha")).agg(best.alias("best"), F.count("*").alias("group_size")), "exact-groups")
-    joined = maybe.join(groups, F.col("sha") == F.col("_sha")).withColumns({"keep_id": F.col("best.id"), "kept": F.col("best.row") == F.col("row")})
-    out = ["doc_id", "keep_id", "group_size", "kept", F.lower(F.hex("sha")).alias("text_sha256"), "n_chars"]
+    tested, groups = _tested(docs, text, doc_id)
+    alone = tested.filter("NOT hit").withColumns({"keep_id": F.col("id"), "group_size": F.lit(1).cast("long"), "kept": F.lit(True)})
+    joined = tested.filter("hit").join(groups, F.col("sha") == F.col("_sha")).withColumns({"keep_id": F.col("best.id"), "kept": F.col("best.row") == F.col("row")})
+    out = [F.col("id").alias("doc_id"), "keep_id", "group_size", "kept", F.lower(F.hex("sha")).alias("text_sha256"), "n_chars"]
     return alone.select(*out).unionByName(joined.select(*out))
 
 
 def deduplicated(docs: DataFrame, text: str = "text", doc_id: str = "doc_id") -> DataFrame:
-    """The documents that stay, with their own columns. Documents that the filter clears never leave their task; the others
-    are matched with the winner of their group by signature, length and doc_id, so that a large group spreads."""
-    names = docs.columns
-    bits = bits_for(docs.count())
-    keyed = docs.withColumn("sha", signature(F.col(text)))
-    masks = written(repeat_filter(keyed.select("sha"), bits), "exact-filter")
-    tested = possibly_repeated(keyed, masks, bits)
-    keys = {"_long": F.coalesce(F.length(text), F.lit(0)), "_id": F.col(doc_id)}
-    maybe = tested.filter("maybe").withColumns(keys)
-    best = F.min(F.struct((-F.col("_long")).alias("short"), F.col("_id").isNull().alias("none"), F.col("_id").alias("id")))
-    win = maybe.groupBy(F.col("sha").alias("_sha")).agg(best.alias("best")).select("_sha", (-F.col("best.short")).alias("_l"), F.col("best.id").alias("_i"))
-    on = (F.col("sha") == F.col("_sha")) & (F.col("_long") == F.col("_l")) & F.col("_id").eqNullSafe(F.col("_i"))
-    stay = maybe.join(win, on, "left_semi").dropDuplicates(["sha", "_long", "_id"])
-    return tested.filter(~F.col("maybe")).select(*names).unionByName(stay.select(*names))
+    """The documents that stay, with their own columns. Losers are found among narrow rows; documents that the filter over the
+    losers clears never leave their task."""
+    tested, groups = _tested(docs, text, doc_id)
+    joined = tested.filter("hit").join(groups.filter("group_size > 1"), F.col("sha") == F.col("_sha"))
+    wins = (-F.col("best.short") == F.col("n_chars")) & F.col("best.id").eqNullSafe(F.col("id"))
+    counted = joined.withColumn("drop", ~wins).groupBy("sha", "n_chars", "id", "drop").agg(F.count("*").alias("n"))
+    touched = written(counted.filter("drop OR n > 1").drop("n"), "exact-touched")
+    discard(groups)
+    return without(docs, _keys(text, doc_id), touched)
 
 
 #: The same in DuckDB.

@@ -6,7 +6,8 @@ neither a hot source nor a group of copies matters, and a very long text costs n
 
 Defined cases. Null or empty text: all counts 0, base_failed true, kept false. Nulls in other columns are carried along.
 Repeated rows are judged one by one and alike. An empty table gives an empty table. Columns of the input that have the
-name of a measure are replaced by the measure; all others pass through untouched.
+name of a measure are replaced by the measure; all others, whatever their names, pass through untouched, as they are packed
+into one column meanwhile. Blank lines break no rule and stay in the cleaned text.
 """
 
 from __future__ import annotations
@@ -78,9 +79,9 @@ def line_quality(docs: DataFrame, rules: LineRules = LineRules(), text: str = "t
     primitives; neighbours that agree are candidates, and only these are compared by the whole hash. In a text of more than
     a million words every window is a candidate."""
     names = ("n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", "kept", "line_share", "cleaned_text")
-    body = F.coalesce(F.col(text), F.lit(""))
-    full = F.col("_full")
-    begun = docs.drop(*(c for c in names if c in docs.columns)).withColumn("_full", body).withColumn("_words", words_of(F.col(text)))
+    full, own = F.col("_full"), [c for c in docs.columns if c.lower() not in names]
+    source = F.struct(*[F.col(f"`{c}`") for c in own]) if own else F.struct(F.lit(0).alias("none"))
+    begun = docs.select(source.alias("_doc"), F.coalesce(F.col(text), F.lit("")).alias("_full"), words_of(F.col(text)).alias("_words"))
     words = F.col("_words")
     low = (1 << 20) - 1
     window = lambda i: F.xxhash64(F.get(words, i), F.get(words, i + 1), F.get(words, i + 2))
@@ -98,11 +99,13 @@ def line_quality(docs: DataFrame, rules: LineRules = LineRules(), text: str = "t
     same = lambda x, j: F.coalesce(x["h"] == F.get(pairs, j)["h"], F.lit(False))
     twice = F.filter(pairs, lambda x, j: same(x, j - 1) | same(x, j + 1))
     step = step.withColumn("_places", F.sort_array(F.transform(twice, lambda x: x["i"])))
-    lines = F.filter(F.split(full, "\n"), lambda x: F.btrim(x, F.lit(WS_CHARS)) != "")
-    step = step.withColumn("_lines", F.transform(lines, lambda x: F.struct(x.alias("x"), F.lower(x).alias("low"))))
+    blank = lambda x: F.btrim(x, F.lit(WS_CHARS)) == ""
+    step = step.withColumn("_low", F.transform(F.split(full, "\n"), lambda x: F.struct(x.alias("x"), F.lower(x).alias("low"))))
+    step = step.withColumn("_all", F.transform("_low", lambda x: F.struct(x["x"].alias("x"), blank(x["x"]).alias("blank"), (blank(x["x"]) | ~failing(x["x"], x["low"], rules)).alias("ok"))))
+    step = step.withColumn("_lines", F.filter("_all", lambda x: ~x["blank"]))
     # a row number that measures refer to: a filter on them is not pushed further down, where each column it needs would be
     # written out in full inside it, again for each use
-    step = step.withColumns({"_good": F.filter("_lines", lambda x: ~failing(x["x"], x["low"], rules)), "_at": F.monotonically_increasing_id()})
+    step = step.withColumns({"_good": F.filter("_lines", lambda x: x["ok"]), "_at": F.monotonically_increasing_id()})
     size = lambda some: F.aggregate(some, F.lit(0).cast("long"), lambda total, x: total + F.length(x["x"]))
     step = step.withColumns({
         "n_words": F.size(words).cast("long"),
@@ -111,11 +114,20 @@ def line_quality(docs: DataFrame, rules: LineRules = LineRules(), text: str = "t
         "n_dup_lines": (F.size("_lines") - F.size(F.array_distinct(F.transform("_lines", lambda x: x["x"])))).cast("long"),
         "n_repeat_words": F.when(F.col("_at") >= 0, covered(F.col("_places"))),
         "line_share": size("_good") / F.greatest(size("_lines"), F.lit(1)),
-        "cleaned_text": F.array_join(F.transform("_good", lambda x: x["x"]), "\n"),
+        "cleaned_text": F.array_join(F.transform(F.filter("_all", lambda x: x["ok"]), lambda x: x["x"]), "\n"),
     })
     step = step.withColumn("base_failed", (F.col("n_words") < 50) | (100 * F.col("n_repeat_words") > 50 * F.col("n_words")))
     step = step.withColumn("kept", ~F.col("base_failed") & (F.col("line_share") >= rules.keep_share))
-    return step.drop("_full", "_words", "_packed", "_twins", "_near", "_pairs", "_places", "_lines", "_good", "_at")
+    return step.select(*(["_doc.*"] if own else []), *names)
+
+
+def cleaned(docs: DataFrame, rules: LineRules = LineRules(), text: str = "text", n_chars: str | None = "n_chars") -> DataFrame:
+    """The documents that are kept, without their failing lines; a column n_chars, where there is one, gets the new length.
+    Columns that have the name of a measure are kept as they are."""
+    packed = docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("doc"), F.col(text).alias("text"))
+    judged = line_quality(packed, rules).filter("kept")
+    new = {text: F.col("cleaned_text")} | ({n_chars: F.length("cleaned_text").cast(docs.schema[n_chars].dataType)} if n_chars in docs.columns else {})
+    return judged.select(*[new[c].alias(c) if c in new else F.col(f"doc.`{c}`") for c in docs.columns])
 
 
 #: The same in DuckDB.

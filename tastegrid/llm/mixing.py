@@ -2,25 +2,27 @@
 
 A source's rate is its target over its size. A document gets the whole part of the rate as copies, and the rest is a
 fractional copy. Fractional copies meet in pairs, and word mass moves at random from one to the other until one of them
-is 0 or 1; in the tree, expectations stay, and so does the sum of words, so a source misses its target by less than one document.
-The pairs form a reduction tree: a level folds chunks of some dozens of documents, and each chunk hands on at most one
-fractional document. A level is one narrow shuffle of what the level below left over. The last chunk of a source holds what
-the tree leaves and some dozens of documents kept back for it by hash. It is drawn from the longest to the shortest, each
-draw passing its error on to the next document, so that what remains in the end is about the size of a short document.
-That draw is not pivotal and does not keep expectations: the first, longest document is never taken at a fraction of 0.25 or
-less and always above 0.75. Sources of up to 2 * CHUNK documents are all last chunk, so no pivotal step runs in them.
-
-Only DataFrame functions. Chunks are cut by hash inside each source, so a hot source makes more chunks, not longer ones,
-and no group of unbounded size is collected. Random numbers are hashes of doc_id, copy number, seed and level: reruns agree.
+is 0 or 1; expectations stay, and so does the sum of words.
+The pairs form a reduction tree. Documents of a source stand in the order of their sizes, longest first, and are cut into
+chunks of some dozens; a task folds a chunk in that order and hands on at most one fractional document, and the next level does
+the same with those, until one is left of each source, which is drawn by its remaining fraction. So every document is taken as
+often as its rate on average, and a source misses its target by less than the size of its last document. That this one be
+short, the longest LONGEST of a source (half of it at most), which would find too few partners of their kind, are first paired one
+after the other with all that stand behind them as one: these give or take in proportion to size, and go on with a new fraction.
+
+Only DataFrame functions. A document's chunk follows from how many documents of its source are longer, which a table of the
+distinct sizes of each source tells, and from a hash among documents of one size: so a hot source makes more chunks, not longer
+ones, no group of unbounded size is collected, and a rerun makes the same chunks however the rows are laid out. Random numbers
+are hashes of doc_id, copy number, seed and level.
 
 Defined cases. A null source is a source of its own and ranks last. Null or empty text has size 0 and takes 0 words. A
-null doc_id is a value like others; repeated rows are numbered and drawn one by one. With no words at all every target is 0.
-An empty table gives an empty table. Extra columns are ignored by `mix` and kept by `mixed`.
+null doc_id is a value like others; rows that repeat doc_id, source and text are numbered and drawn one by one. With no words at
+all every target is 0. An empty table gives an empty table. Extra columns, whatever their names, are ignored by `mix` and kept
+as they are by `mixed`.
 """
 
 from __future__ import annotations
 
-import math
 from functools import reduce
 
 from pyspark.sql import Column, DataFrame, Window
@@ -31,8 +33,11 @@ from .shared import small_enough, word_count, written
 #: Fixed: weights of the sources in code point order, repeating, and the most copies of a document.
 WEIGHTS = (5, 2, 1)
 MOST_COPIES = 3
-#: Documents of a chunk, on average.
+#: Documents of a chunk, on average, and the longest of a source that are paired with the rest of it.
 CHUNK = 48
+LONGEST = 256
+#: A fractional document in a chunk.
+ITEM = "struct<key:double,u:double,doc_id:bigint,text_hash:bigint,copy_no:int,size:bigint,mass:double,source_size:bigint,target:double,base:int>"
 #: Rows of the table of sources up to which it is broadcast.
 BROADCAST_SOURCES = 100_000
 
@@ -62,13 +67,12 @@ def source_targets(sizes: DataFrame, weights: tuple[int, ...] = WEIGHTS, most: i
 
 def uniform(seed: int, level: int) -> Column:
     """A number in (0, 1) from what identifies a row."""
-    return (F.shiftrightunsigned(F.xxhash64("doc_id", "copy_no", F.lit(seed), F.lit(level)), 11).cast("double") + 0.5) / float(1 << 53)
+    return (F.shiftrightunsigned(F.xxhash64("doc_id", "text_hash", "copy_no", F.lit(seed), F.lit(level)), 11).cast("double") + 0.5) / float(1 << 53)
 
 
 def fold(items: Column) -> Column:
     """Folds a chunk in order: struct(carry, done), carry the one item still fractional (or null), done the settled ones."""
-    item = "struct<key:double,u:double,doc_id:bigint,copy_no:int,size:bigint,mass:double,source_size:bigint,target:double,base:int>"
-    start = F.struct(F.lit(None).cast(item).alias("carry"), F.array().cast(f"array<{item}>").alias("done"))
+    start = F.struct(F.lit(None).cast(ITEM).alias("carry"), F.array().cast(f"array<{ITEM}>").alias("done"))
 
     def moved(x: Column, mass: Column) -> Column:
         return x.withField("mass", mass)
@@ -96,67 +100,100 @@ def fold(items: Column) -> Column:
     return F.aggregate(items, start, step)
 
 
-def draw_last(items: Column) -> Column:
-    """Draws the items in order; what a draw takes too much or too little is made up by the next. Like fold, without a carry."""
-    item = "struct<key:double,u:double,doc_id:bigint,copy_no:int,size:bigint,mass:double,source_size:bigint,target:double,base:int>"
-    start = F.struct(F.lit(0.0).alias("error"), F.array().cast(f"array<{item}>").alias("done"))
+def pair_with_rest(items: Column, words: Column, fraction: Column) -> Column:
+    """Pairs documents, longest first, each with all that stand behind it as one, of so many words with it: struct(words, share,
+    done), share the fraction that those behind the last are left with, done the documents with their masses."""
+    start = F.struct(words.alias("words"), fraction.alias("share"), F.array().cast(f"array<{ITEM}>").alias("done"))
 
     def step(state: Column, new: Column) -> Column:
-        want = new["mass"] + state["error"]
-        got = F.when(want > (0.25 + 0.5 * new["u"]) * new["size"], new["size"].cast("double")).otherwise(F.lit(0.0))
-        return F.struct((want - got).alias("error"), F.concat(state["done"], F.array(new.withField("mass", got))).alias("done"))
+        full, words = new["size"].cast("double"), state["words"] - new["size"]
+        mass, pool = state["share"] * full, state["share"] * words
+        up, down = F.least(full - mass, pool), F.least(mass, words - pool)
+        rise = new["u"] * (up + down) < down
+        after = F.when(rise, F.when(full - mass <= pool, full).otherwise(mass + pool)).otherwise(F.when(mass <= words - pool, F.lit(0.0)).otherwise(mass - down))
+        rest = F.when(rise, F.when(pool <= full - mass, F.lit(0.0)).otherwise((pool - up) / words)).otherwise(F.when(words - pool <= mass, F.lit(1.0)).otherwise((pool + down) / words))
+        return F.struct(words.alias("words"), rest.alias("share"), F.concat(state["done"], F.array(new.withField("mass", after))).alias("done"))
+
+    return F.aggregate(items, start, step)
+
+
+def _chunks(rows: DataFrame) -> DataFrame:
+    """(_no, _size, begin, parts, long): for each source and size the first chunk of its documents, over how many they are spread,
+    and whether they are among the longest, at most LONGEST and half of a source. Windows run over the distinct sizes of a source."""
+    sizes = rows.groupBy(F.col("source_no").alias("_no"), F.col("size").alias("_size")).agg(F.count("*").alias("n"))
+    own = Window.partitionBy("_no")
+    before = F.coalesce(F.sum("n").over(own.orderBy(F.col("_size").desc()).rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
+    most = F.least(F.lit(LONGEST), F.floor(F.sum("n").over(own) / 2))
+    return sizes.select("_no", "_size", F.floor(before / CHUNK).alias("begin"), F.greatest(F.lit(1), F.ceil(F.col("n") / CHUNK)).alias("parts"), (before + F.col("n") <= most).alias("long"))
+
+
+def _keyed(docs: DataFrame, text: str, doc_id: str, source: str) -> list[Column]:
+    """What tells documents apart: doc_id, source, a hash of the text. Rows that agree in these are interchangeable."""
+    return [F.col(doc_id).cast("long").alias("doc_id"), F.col(source).alias("source"), F.xxhash64(F.col(text)).alias("text_hash")]
+
 
-    return F.aggregate(items, start, step, lambda state: F.struct(F.lit(None).cast(item).alias("carry"), state["done"].alias("done")))
+def _numbered(rows: DataFrame) -> Column:
+    return F.row_number().over(Window.partitionBy("doc_id", "source", "text_hash").orderBy(F.lit(0)))
 
 
 def mix(docs: DataFrame, weights: tuple[int, ...] = WEIGHTS, most: int = MOST_COPIES, seed: int = 17, text: str = "text", doc_id: str = "doc_id", source: str = "source") -> DataFrame:
-    """One row for each document: doc_id, copy_no (number among rows of one doc_id), size, source_size, target, copies, taken."""
-    sizes = docs.select(F.col(doc_id).cast("long").alias("doc_id"), F.col(source).alias("source"), word_count(F.col(text)).alias("size"))
-    numbered = sizes.withColumn("copy_no", F.row_number().over(Window.partitionBy("doc_id").orderBy("size", "source")))
-    rows = written(numbered, "mix-sizes")
+    """One row for each document: doc_id, copy_no (number among rows equal in doc_id, source and text), size, source_size, target,
+    copies, taken; and source and text_hash, which with doc_id and copy_no name a row."""
+    sizes = docs.select(*_keyed(docs, text, doc_id, source), word_count(F.col(text)).alias("size"))
+    rows = written(sizes.withColumn("copy_no", _numbered(sizes)), "mix-sizes")
     sources = written(source_targets(rows, weights, most), "mix-sources")
     rate = F.when(F.col("source_size") > 0, F.least(F.col("target") / F.col("source_size"), F.lit(float(most)))).otherwise(F.lit(0.0))
     known = rows.join(small_enough(sources.withColumnRenamed("source", "_source"), BROADCAST_SOURCES), F.col("source").eqNullSafe(F.col("_source"))).drop("_source")
     known = known.withColumn("rate", rate).withColumn("base", F.floor("rate").cast("int"))
     known = known.withColumn("mass", (F.col("rate") - F.col("base")) * F.col("size"))
-    kept = ["doc_id", "copy_no", "size", "source_size", "target", "base"]
+    kept = ["doc_id", "source", "text_hash", "copy_no", "size", "source_size", "target", "base"]
     settled = [known.filter(F.col("mass") <= 0.0).select(*kept, F.lit(0).alias("extra"))]
-    sources_no = F.xxhash64("source", F.col("source").isNull())
-    most_docs = sources.agg(F.max("n_docs")).first()[0] or 0
-    levels = lambda n: F.when(n <= 2 * CHUNK, 0).otherwise(F.greatest(F.lit(1), F.ceil(F.log(n.cast("double")) / math.log(CHUNK)) - 1)).cast("int")
-    reserved = F.pmod(F.xxhash64("doc_id", "copy_no", F.lit(seed), F.lit("reserve")), F.col("n_docs")) < CHUNK
-    start = known.filter(F.col("mass") > 0.0).withColumn("source_no", sources_no).withColumn("last", levels(F.col("n_docs")))
-    start = start.withColumn("enter", F.when(reserved, F.col("last")).otherwise(0)).select("source_no", "n_docs", "last", "enter", *kept, "mass")
-    top = 0 if most_docs <= 2 * CHUNK else max(1, math.ceil(math.log(most_docs) / math.log(CHUNK)))
-    left = None
-    for level in range(top + 1):
-        open_ = start.filter(F.col("enter") == level)
-        open_ = open_ if left is None else open_.unionByName(left.withColumn("enter", F.lit(level)))
-        ends = F.col("last") == level
-        chunks = F.when(ends, 1).otherwise(F.greatest(F.ceil(F.col("n_docs") / F.pow(F.lit(float(CHUNK)), F.lit(level + 1))), F.lit(1)))
-        chunk = F.pmod(F.xxhash64("doc_id", "copy_no", F.lit(seed), F.lit(level), F.lit("chunk")), chunks)
-        key = F.when(ends, -F.col("size").cast("double")).otherwise(uniform(seed, -level - 1))
-        item = F.struct(key.alias("key"), uniform(seed, level).alias("u"), "doc_id", "copy_no", "size", "mass", "source_size", "target", "base")
-        grouped = open_.withColumn("chunk", chunk).groupBy("source_no", "chunk").agg(F.sort_array(F.collect_list(item)).alias("items"), F.first("n_docs").alias("n_docs"), F.first("last").alias("last"))
-        state = F.when(ends, draw_last(F.col("items"))).otherwise(fold(F.col("items")))
-        folded = written(grouped.select("source_no", "n_docs", "last", state.alias("state")), f"mix-level-{level}")
-        one = folded.select(F.explode("state.done").alias("x"))
-        settled.append(one.select(*[F.col(f"x.{c}").alias(c) for c in kept], (F.col("x.mass") > 0.0).cast("int").alias("extra")))
-        left = folded.filter(F.col("state.carry").isNotNull()).select("source_no", "n_docs", "last", *[F.col(f"state.carry.{c}").alias(c) for c in [*kept, "mass"]])
+    open_ = known.filter(F.col("mass") > 0.0).withColumn("source_no", F.xxhash64("source", F.col("source").isNull()))
+    chunks = written(_chunks(open_), "mix-chunks")
+    spread = F.pmod(F.xxhash64("doc_id", "text_hash", "copy_no", F.lit(seed), F.lit("chunk")), F.col("parts"))
+    placed = open_.join(chunks, (F.col("source_no") == F.col("_no")) & (F.col("size") == F.col("_size")))
+    def items(level: int) -> Column:
+        item = F.struct((-F.col("size")).cast("double").alias("key"), uniform(seed, level).alias("u"), "doc_id", "text_hash", "copy_no", "size", "mass", "source_size", "target", "base")
+        return F.sort_array(F.collect_list(item)).alias("items")
+
+    own = lambda x: [F.col("source") if c == "source" else F.col(f"{x}.{c}").alias(c) for c in kept]
+    rest = placed.groupBy(F.col("source_no").alias("_rest")).agg(F.sum("size").cast("double").alias("words"))
+    listed = placed.filter("long").groupBy("source_no", "source").agg(items(-2), F.first(F.col("mass") / F.col("size")).alias("fraction"))
+    listed = listed.join(rest, F.col("source_no") == F.col("_rest"))
+    paired = written(listed.select("source_no", "source", pair_with_rest(F.col("items"), F.col("words"), F.col("fraction")).alias("state")), "mix-longest")
+    after = paired.select("source_no", "source", F.explode("state.done").alias("x")).select("source_no", *own("x"), F.col("x.mass").alias("mass"), F.lit(0).cast("long").alias("chunk"))
+    shares = paired.select(F.col("source_no").alias("_rest"), F.col("state.share").alias("share"))
+    others = placed.filter("NOT long").join(small_enough(shares, BROADCAST_SOURCES), F.col("source_no") == F.col("_rest"), "left")
+    others = others.withColumn("mass", F.when(F.col("share") >= 1.0, F.col("size").cast("double")).otherwise(F.coalesce(F.col("share") * F.col("size"), F.col("mass"))))
+    drawn = others.select("source_no", *kept, "mass", (F.col("begin") + spread).cast("long").alias("chunk")).unionByName(after)
+    whole = (F.col("mass") <= 0.0) | (F.col("mass") >= F.col("size"))
+    settled.append(drawn.filter(whole).select(*kept, (F.col("mass") > 0.0).cast("int").alias("extra")))
+    left = drawn.filter(~whole)
+    last, level = chunks.agg(F.max(F.col("begin") + F.col("parts") - 1)).first()[0], 0
+    while last is not None:
+        grouped = left.groupBy("source_no", "source", "chunk").agg(items(level))
+        folded = written(grouped.select("source_no", "source", "chunk", fold(F.col("items")).alias("state")), f"mix-level-{level}")
+        settled.append(folded.select("source", F.explode("state.done").alias("x")).select(*own("x"), (F.col("x.mass") > 0.0).cast("int").alias("extra")))
+        one = folded.filter(F.col("state.carry").isNotNull()).select("source_no", F.floor(F.col("chunk") / CHUNK).alias("chunk"), "source", *[F.col(f"state.carry.{c}").alias(c) for c in [*kept, "mass"] if c != "source"])
+        if last == 0:  # what is left of each source is drawn by its fraction
+            settled.append(one.select(*kept, (uniform(seed, -1) * F.col("size") < F.col("mass")).cast("int").alias("extra")))
+            break
+        left, last, level = one, last // CHUNK, level + 1
     every = reduce(DataFrame.unionByName, settled)
     copies = (F.col("base") + F.col("extra")).alias("copies")
-    return every.select("doc_id", "copy_no", "size", "source_size", "target", copies).withColumn("taken", F.col("copies") * F.col("size"))
+    out = ["doc_id", "source", "text_hash", "copy_no", "size", "source_size", "target"]
+    return every.select(*out, copies).withColumn("taken", F.col("copies") * F.col("size"))
 
 
 def mixed(docs: DataFrame, text: str = "text", doc_id: str = "doc_id", source: str = "source", **options) -> DataFrame:
     """The mix itself: every document as often as it is drawn, with its own columns."""
-    drawn = mix(docs, text=text, doc_id=doc_id, source=source, **options).select(F.col("doc_id").alias("_id"), F.col("copy_no").alias("_no"), F.col("copies").alias("_copies"))
+    keys = ["doc_id", "source", "text_hash", "copy_no"]
+    drawn = mix(docs, text=text, doc_id=doc_id, source=source, **options).select(*keys, "copies")
     drawn = written(drawn, "mix-copies")
-    chosen = drawn.filter("_copies > 0").hint("merge")  # the choice grows with the documents: a shuffle at every size
-    same_id = F.col(doc_id).eqNullSafe(F.col("_id"))
-    if drawn.filter("_no > 1").isEmpty():  # a doc_id names one row, and rows need no number
-        both = docs.join(chosen, same_id)
-    else:
-        numbered = docs.withColumn("_n", F.row_number().over(Window.partitionBy(doc_id).orderBy(word_count(F.col(text)), source)))
-        both = numbered.join(chosen, same_id & (F.col("_no") == F.col("_n")))
-    return both.withColumn("_k", F.explode(F.sequence(F.lit(1), F.col("_copies")))).select(*docs.columns)
+    repeated = not drawn.filter("copy_no > 1").isEmpty()
+    packed = docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("doc"), *_keyed(docs, text, doc_id, source))
+    packed = packed.withColumn("copy_no", _numbered(packed) if repeated else F.lit(1))
+    chosen = drawn.filter("copies > 0").select(*[F.col(k).alias(f"d_{k}") for k in keys], "copies").hint("merge")  # it grows with the documents: a shuffle at every size
+    same = reduce(lambda a, b: a & b, [F.col(k).eqNullSafe(F.col(f"d_{k}")) for k in keys])
+    both = packed.join(chosen, same)
+    return both.select("doc", F.explode(F.sequence(F.lit(1), F.col("copies")))).select("doc.*")

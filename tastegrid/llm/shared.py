@@ -55,11 +55,105 @@ def _remove_all() -> None:
 
 
 def written(df: DataFrame, name: str) -> DataFrame:
-    """df as a Parquet table in the shared folder: cuts lineage, survives lost executors and gives later joins a known size."""
+    """df as a Parquet table in the shared folder: cuts lineage, survives lost executors and gives later joins a known size.
+    `discard` removes it again."""
     spark = df.sparkSession
     path = new_path(spark, name)
     df.write.parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
+    out = spark.read.schema(df.schema).parquet(path)
+    out._tastegrid_path = path
+    return out
+
+
+def discard(*tables: DataFrame) -> None:
+    """Removes tables that `written` made and that nothing reads any more."""
+    for t in tables:
+        _remove_now(t.sparkSession, t._tastegrid_path)
+
+
+def _remove_now(spark: SparkSession, path: str) -> None:
+    remove(spark, path)
+    _written[:] = [x for x in _written if x[1] != path]
+
+
+def discard_since(mark: int, *keep: DataFrame) -> None:
+    """Removes all tables and folders made since there were `mark` of them (see `made_so_far`), but for those to keep."""
+    kept = {k._tastegrid_path for k in keep}
+    for spark, path in _written[mark:]:
+        if path not in kept:
+            _remove_now(spark, path)
+
+
+def made_so_far() -> int:
+    return len(_written)
+
+
+#: Words of 64 bits of the filter that `without` broadcasts: 64 megabits, whatever the input.
+FILTER_WORDS = 1_000_000
+
+
+def filter_words(slots: DataFrame) -> DataFrame:
+    """(word, mask) of a filter's slots, given as a column slot."""
+    word, bit = F.shiftright("slot", 6), F.expr("shiftleft(1L, cast(slot & 63 as int))")
+    return slots.groupBy(word.alias("word")).agg(F.bit_or(bit).alias("mask"))
+
+
+def hit_words(rows: DataFrame, masks: DataFrame, slots: list[Column], broadcast: bool) -> DataFrame:
+    """rows with a column `hit`: whether all their slots are set. Columns _w.., _m.., _s.., _k.. must not be in rows."""
+    out = rows
+    for k, slot in enumerate(slots):
+        side = masks.select(F.col("word").alias(f"_w{k}"), F.col("mask").alias(f"_m{k}"))
+        out = out.withColumn(f"_s{k}", slot).withColumn(f"_k{k}", F.shiftright(f"_s{k}", 6))
+        out = out.join(F.broadcast(side) if broadcast else side, F.col(f"_k{k}") == F.col(f"_w{k}"), "left")
+    each = [F.coalesce(F.expr(f"(shiftrightunsigned(_m{k}, cast(_s{k} & 63 as int)) & 1L) = 1L"), F.lit(False)) for k in range(len(slots))]
+    every = each[0]
+    for x in each[1:]:
+        every = every & x
+    return out.withColumn("hit", every).select(*rows.columns, "hit")
+
+
+def without(docs: DataFrame, keys: dict[str, Column], touched: DataFrame) -> DataFrame:
+    """docs less the rows whose keys stand in touched with drop true; of the rows of each key with drop false one stays.
+
+    touched: (the keys by their names, drop), distinct keys, a written table. A filter of bounded size over its keys is
+    broadcast; rows that it clears stay in their task, and only the others are shuffled, by all keys, so that a large group
+    spreads. Where touched outgrows the filter more rows are shuffled, and the result is the same. The columns of docs are
+    packed into one meanwhile, so no name of theirs can clash."""
+    n = touched.count()
+    if n == 0:
+        return docs
+    bits = min(FILTER_WORDS * 64, max(1 << 16, 1 << (16 * n - 1).bit_length()))
+    slots = lambda: [F.pmod(F.xxhash64(*[F.col(k) for k in keys], F.lit(salt)), F.lit(bits)) for salt in (1, 2)]
+    masks = written(filter_words(touched.select(F.explode(F.array(*slots())).alias("slot"))), "filter")
+    packed = docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("doc"), *[c.alias(k) for k, c in keys.items()])
+    tested = hit_words(packed, masks, slots(), True)
+    named = touched.select(*[F.col(k).alias(f"t_{k}") for k in keys], "drop")
+    same = None
+    for k in keys:
+        one = F.col(k).eqNullSafe(F.col(f"t_{k}"))
+        same = one if same is None else same & one
+    met = tested.filter("hit").join(named, same, "left")
+    single = met.filter("drop IS NULL").select("doc")
+    if not touched.filter("NOT drop").isEmpty():
+        single = single.unionByName(met.filter("NOT drop").dropDuplicates(list(keys)).select("doc"))
+    return tested.filter("NOT hit").select("doc").unionByName(single).select("doc.*")
+
+
+def losers(rows: DataFrame, group: str) -> DataFrame:
+    """What `without` removes so that one row of each group stays: that with the smallest id (null last), then the smallest
+    text_hash, then any one. rows: (id, text_hash, group), a row for each document."""
+    best = F.min(F.struct(F.col("id").isNull().alias("none"), F.col("id").alias("id"), F.col("text_hash").alias("text_hash")))
+    groups = written(rows.groupBy(F.col(group).alias("_group")).agg(best.alias("best"), F.count("*").alias("n")).filter("n > 1").drop("n"), "groups")
+    wins = F.col("best.id").eqNullSafe(F.col("id")) & (F.col("best.text_hash") == F.col("text_hash"))
+    counted = rows.join(groups, F.col(group) == F.col("_group")).withColumn("drop", ~wins).groupBy("id", "text_hash", "drop").agg(F.count("*").alias("n"))
+    out = written(counted.filter("drop OR n > 1").drop("n"), "losers")
+    discard(groups)
+    return out
+
+
+def row_keys(text: str, doc_id: str) -> dict[str, Column]:
+    """What `losers` and `without` know a document by."""
+    return {"id": F.col(doc_id).cast("long"), "text_hash": F.xxhash64(F.coalesce(F.col(text).cast("string"), F.lit("")))}
 
 
 def strip_ws(text: Column) -> Column:

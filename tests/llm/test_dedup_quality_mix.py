@@ -149,9 +149,31 @@ def test_mix_targets_and_totals(spark):
     assert made.columns == docs.columns and made.count() == got.agg(F.sum("copies")).first()[0]
 
 
-def test_mix_expectation_over_seeds(spark):
+@pytest.mark.parametrize("n", [5, 50, 500])
+def test_mix_takes_each_document_at_its_rate(spark, n):
+    """900 sources that are alike but for ids stand for 300 draws at each of the three rates. Draws of one source hang together, so
+    the bound on the mean square deviation is a loose one."""
+    sizes = [1 + int(400 * ((7 * j) % n / n) ** 3) for j in range(n)]
+    sizes[0] = 3000  # one that is far longer than all others
+    own = spark.createDataFrame([(j, " ".join(["w"] * s)) for j, s in enumerate(sizes)], "j bigint, text string")
+    names = spark.range(900).select(F.format_string("s%03d", "id").alias("source"), F.col("id").alias("s"))
+    docs = names.crossJoin(F.broadcast(own)).select((F.col("s") * n + F.col("j")).alias("doc_id"), "text", "source")
+    got = mixing.mix(docs).select((F.col("doc_id") % n).alias("j"), "source", "copies", "taken", (F.col("target") / F.col("source_size")).alias("rate"), "target").toPandas()
+    got["rate"] = got["rate"].round(9)
+    means = got.groupby(["rate", "j"])["copies"].agg(["mean", "count"]).reset_index()
+    assert set(means["count"]) == {300} and len(set(means["rate"])) == 3
+    for rate, own in means.groupby("rate"):
+        part = rate % 1
+        sigma = (part * (1 - part) / 300) ** 0.5 + 1e-9
+        off = (own["mean"] - rate) / sigma
+        assert off.abs().max() <= 5 and (n == 5 or (off * off).mean() <= 1.6)
+    missed = (got.groupby("source")["taken"].sum() - got.groupby("source")["target"].first()).abs()
+    assert missed.max() <= max(sizes) and (n < 50 or missed.median() <= 400)
+
+
+def test_mix_differs_by_seed(spark):
     docs = spark.createDataFrame([(i, "w " * 10, None, "a" if i < 200 else "b", 0) for i in range(260)], DOCS)
-    runs = [{r["doc_id"]: r["copies"] for r in mixing.mix(docs, seed=s).collect()} for s in range(3)]
+    runs = [{r["doc_id"]: r["copies"] for r in mixing.mix(docs, seed=s).collect()} for s in range(2)]
     assert runs[0] != runs[1] and all(sum(r.values()) == pytest.approx(260, abs=3) for r in runs)
 
 
@@ -226,7 +248,7 @@ def test_long_lists_by_flips_equal_pairwise(monkeypatch):
     rng = np.random.default_rng(9)
     base = np.uint64(rng.integers(1 << 62))
     members = np.unique(np.array([base ^ np.uint64(sum(1 << int(b) for b in rng.choice(24, rng.integers(0, 9), replace=False))) for _ in range(400)], dtype=np.uint64))
-    links = simhash._links_by_flips(members, simhash.CHOICES.index((3, 4, 5, 6, 7)))
+    links = simhash._links_by_flips(members, (3, 4, 5, 6, 7))
     assert all((int(a) ^ int(b)).bit_count() <= 3 for a, b in links)
     want = components({i: int(x) for i, x in enumerate(members)})
     at = {int(x): i for i, x in enumerate(members)}
@@ -243,6 +265,94 @@ def test_long_lists_by_flips_equal_pairwise(monkeypatch):
     assert [find(i) for i in range(len(members))] == [want[i] for i in range(len(members))]
 
 
+def test_lists_over_the_limits_find_the_same_links(spark):
+    import numpy as np
+
+    rng = np.random.default_rng(8)
+    base = int(rng.integers(1 << 62))
+    fps = {i: base ^ sum(1 << int(b) for b in rng.choice(64, rng.integers(0, 5), replace=False)) for i in range(400)}
+    signed = spark.createDataFrame([(x - (1 << 64) if x >= 1 << 63 else x,) for x in set(fps.values())], "fp long").repartition(3)
+    want = components(fps)
+    for longest in (20, 1 << 20):
+        found = {r["node"]: r["root"] for r in connected_components(simhash.near_links(signed, longest)).collect()}
+        groups = defaultdict(set)
+        for i, x in fps.items():
+            x = x - (1 << 64) if x >= 1 << 63 else x
+            groups[want[i]].add(found.get(x, x))
+        assert all(len(g) == 1 for g in groups.values()) and len({min(g) for g in groups.values()}) == len(groups)
+
+
+def test_a_long_list_is_refined(monkeypatch):
+    import numpy as np
+
+    rng = np.random.default_rng(3)
+    base = np.uint64(rng.integers(1 << 62))
+    free = [b for p in (0, 2, 5, 7) for b in range(8 * p, 8 * p + 8)]
+    members = np.unique(np.array([base ^ np.uint64(sum(1 << int(b) for b in rng.choice(free, rng.integers(0, 6), replace=False))) for _ in range(700)], dtype=np.uint64))
+    want = components({i: int(x) for i, x in enumerate(members)})
+    at = {int(x): i for i, x in enumerate(members)}
+    for most in (10, 100):
+        monkeypatch.setattr(simhash, "PAIRWISE", most)
+        links = simhash.links_of_list(members, simhash.CHOICES.index((1, 3, 4, 6)))
+        assert all((int(a) ^ int(b)).bit_count() <= 3 for a, b in links)
+        root = list(range(len(members)))
+
+        def find(x):
+            while root[x] != x:
+                x = root[x]
+            return x
+
+        for a, b in links:
+            p, q = find(at[int(a)]), find(at[int(b)])
+            root[max(p, q)] = min(p, q)
+        # pairs of a long list share the list's bytes, so its links span all components within it
+        assert [find(i) for i in range(len(members))] == [want[i] for i in range(len(members))]
+
+
+def test_the_count_drops_pairs_that_meet(spark):
+    import numpy as np
+
+    base = np.uint64(0x0123456789ABCDEF)
+    apart = base ^ np.uint64(0x0101010100000000)  # four bytes are shared, four differ in a bit each
+    assert simhash.tally(np.array([base ^ apart])).tolist() == [4]
+    assert len(simhash.links_of_list(np.sort(np.array([base, apart], dtype=np.uint64)), simhash.CHOICES.index((0, 1, 2, 3)))) == 0
+    near = base ^ np.uint64(0x0001010100000000)
+    assert len(simhash.links_of_list(np.sort(np.array([base, near], dtype=np.uint64)), simhash.CHOICES.index((0, 1, 2, 3)))) == 1
+
+
+def test_long_texts_are_read_in_blocks(monkeypatch):
+    monkeypatch.setattr(simhash, "BLOCK", 50)
+    for text in (LONG[:9000], "a b", "a", "", " x\t", "word " * 40, "é" * 300 + " b c d e", None):
+        assert simhash.fingerprint(text) == fingerprint(text)
+
+
+NAMES = ["sha", "maybe", "hit", "doc", "id", "_id", "_w0", "_k0", "_s0", "_drop", "_words", "_full", "_lines", "_at", "_copies", "copies", "text_hash", "root", "fp", "drop", "_doc", "N_WORDS"]
+
+
+def test_no_name_of_a_column_clashes(spark):
+    from tastegrid.llm import shingle_dedup
+
+    prose = " ".join(f"Some{i} clean{i} prose" for i in range(30)) + "."
+    rows = [(1, prose, "a"), (1, prose, "a"), (2, prose + " ", "a"), (3, prose.replace("Some7", "Other"), "b"), (None, "short", None), (None, "short", None)]
+    docs = spark.createDataFrame(rows, "doc_id bigint, text string, source string").select("*", *[F.lit(f"own {n}").alias(n) for n in NAMES])
+    for made in (exact_dedup.deduplicated(docs), simhash.near_deduplicated(docs), shingle_dedup.near_deduplicated(docs), mixing.mixed(docs), line_quality.cleaned(docs)):
+        assert made.columns == docs.columns
+        assert all(r[n] == f"own {n}" for r in made.collect() for n in NAMES)
+    judged = line_quality.line_quality(docs)
+    assert all(r[n] == f"own {n}" for r in judged.collect() for n in NAMES if n != "N_WORDS")
+    assert exact_dedup.deduplicated(docs).count() == 3
+
+
+def test_one_row_of_each_component_stays_whatever_ids_repeat(spark):
+    from tastegrid.llm import shingle_dedup
+
+    a, b = (" ".join(f"{w}{i}" for i in range(60)) for w in "ab")
+    docs = spark.createDataFrame([(5, a), (3, b), (5, b), (7, a), (9, "c"), (9, "c"), (9, "c"), (None, b), (None, "d"), (None, "d")], "doc_id bigint, text string")
+    for way in (simhash, shingle_dedup):
+        got = sorted((str(r["doc_id"]), r["text"]) for r in way.near_deduplicated(docs).collect())
+        assert got == sorted([("5", a), ("3", b), ("9", "c"), ("None", "d")])
+
+
 def test_components_of_a_path_and_a_star(spark):
     edges = [(i, i + 1) for i in range(40)] + [(100, i) for i in range(101, 140)] + [(7, 7)]
     got = {r["node"]: r["root"] for r in connected_components(spark.createDataFrame(edges, "a long, b long")).collect()}

@@ -372,24 +372,61 @@ def test_blocks_do_not_change_scores(monkeypatch):
 
 
 def test_pipeline(spark, sf):
+    """Against plain Python: DuckDB's verdicts and a plain cut of lines, texts without white space, whole sets of five-word
+    shingles, the draw's own copies, tiktoken."""
     import hashlib
+    import re
 
     import corpus_pipeline
+    from helpers import duck
+    from test_shingle_dedup import brute_force
 
-    from tastegrid.llm import exact_dedup, line_quality, mixing, simhash
+    from tastegrid.llm import line_quality, mixing
 
     docs = spark.read.parquet(f"{sf}/documents.parquet")
-    kept = line_quality.line_quality(docs).filter("kept").select(*docs.columns).persist()
-    ids = exact_dedup.exact_dedup(kept).filter("kept").select("doc_id")
-    left = kept.join(ids, "doc_id").select(*docs.columns).persist()
-    near = simhash.near_components(left).filter("doc_id = component_id").select("doc_id")
-    left = left.join(near, "doc_id").select(*docs.columns).persist()
-    copies = {r["doc_id"]: r["copies"] for r in mixing.mix(left).collect() if r["copies"]}
+    verdicts = duck(line_quality.SQL, sf).set_index("doc_id")["kept"]
+    rows = {r["doc_id"]: r for r in docs.collect() if verdicts[r["doc_id"]]}
+    clean = {i: "\n".join(x for x in (r["text"] or "").split("\n") if not x.strip(" \t\n\v\f\r") or plain_line_passes(x)) for i, r in rows.items()}
+    groups = {}
+    for i, t in clean.items():
+        groups.setdefault(re.sub(r"[\x20\x09-\x0D]", "", t), []).append(i)
+    left = sorted(min(own, key=lambda i: (-len(clean[i]), i)) for own in groups.values())
+    root = brute_force([(i, clean[i]) for i in left])
+    left = [i for i in left if root[i] == i]
+    kept = spark.createDataFrame([(i, clean[i], rows[i]["lang"], rows[i]["source"], len(clean[i])) for i in left], docs.schema)
+    copies = {r["doc_id"]: r["copies"] for r in mixing.mix(kept).collect()}
     path, pattern = byte_bpe.public_files()
     enc = tiktoken.Encoding("own", pat_str=pattern, mergeable_ranks=byte_bpe.read_ranks(path), special_tokens={})
     want = []
-    for r in left.collect():
-        n = enc.encode_ordinary(r["text"])
-        want += [(r["doc_id"], len(n), hashlib.sha256(np.array(n, dtype="<u4").tobytes()).hexdigest(), hashlib.sha256(r["text"].encode()).hexdigest())] * copies.get(r["doc_id"], 0)
+    for i in left:
+        n = enc.encode_ordinary(clean[i])
+        want += [(i, len(n), hashlib.sha256(np.array(n, dtype="<u4").tobytes()).hexdigest(), hashlib.sha256(clean[i].encode()).hexdigest())] * copies[i]
     got = [tuple(r) for r in corpus_pipeline.run(spark, sf).select("doc_id", "n_tokens", "ids_sha256", "decoded_sha256").collect()]
-    assert sorted(got) == sorted(want) and [n for n, _ in corpus_pipeline.STAGES] == ["quality_rules", "exact_dedup", "near_dedup", "mixing", "byte_bpe"]
+    assert len(want) > 50 and sorted(got) == sorted(want)
+    assert [n for n, _ in corpus_pipeline.STAGES] == ["quality_rules", "exact_dedup", "near_dedup", "mixing", "byte_bpe"]
+
+
+def plain_line_passes(line):
+    """The line rules in plain Python."""
+    import re
+
+    from tastegrid.llm import line_quality as q
+
+    words, tight = line.split(), re.sub(r"[\x20\x09-\x0D]", "", line)
+    symbols = sum(c in q.SYMBOLS for c in line)
+    if len(words) < 5 and not re.search(q.TERMINAL, line.rstrip(" ")):
+        return False
+    if symbols > 0.1 * len(tight) or sum(c in q.SEPARATORS for c in line) >= 3:
+        return False
+    low = line.lower()
+    return not (len(words) <= 6 and re.search(q.NAVIGATION, low.lstrip(" "))) and not any(x in low for x in q.BOILERPLATE)
+
+
+def test_the_pipeline_leaves_no_table_but_its_result(spark, sf, monkeypatch):
+    import corpus_pipeline
+
+    from tastegrid.llm import shared
+
+    before = shared.made_so_far()
+    assert corpus_pipeline.run(spark, sf).count() > 0
+    assert shared.made_so_far() == before + 1
