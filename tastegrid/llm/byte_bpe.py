@@ -16,10 +16,10 @@ empty table gives an empty table. Extra columns pass through `encode`; columns n
 from __future__ import annotations
 
 import base64
+import contextlib
 import hashlib
 import heapq
 from collections.abc import Iterator
-from functools import lru_cache
 
 import numpy as np
 import pyarrow as pa
@@ -33,7 +33,9 @@ from .shared import map_arrow
 
 #: Bytes of a word from which the heap is used, and words of one recursive query.
 LONG_WORD = 256
-WORDS = 60_000
+WORDS = 30_000
+#: Bytes of texts encoded at a time.
+BATCH_BYTES = 1_200_000
 
 #: The recursion. Rows: a word's tokens. Each step finds the word's best pair (rank above, position below) and contracts it.
 CONTRACT = """
@@ -60,7 +62,6 @@ SELECT t.wid, string_agg(v.shown, '' ORDER BY t.pos) AS shown FROM tokens AS t J
 ZERO = chr(256)
 
 
-@lru_cache(maxsize=2)
 def read_ranks(path: str) -> dict[bytes, int]:
     with open(path, "rb") as f:
         return {base64.b64decode(a): int(b) for a, b in map(bytes.split, f)}
@@ -85,6 +86,7 @@ class Codec:
                     made.append(rank)
         self.db = duckdb.connect(config={"threads": 1, "memory_limit": "300MB"})
         self.db.execute("SET temp_directory = ''")
+        self.db.execute("SET allocator_flush_threshold = '1MB'")
         self._table("merges", pa.table({"pair": pa.array(pair, pa.int64()), "made": pa.array(made, pa.int64())}))
         shown = [t.decode("latin-1").replace("\x00", ZERO) for t in self.ranks]
         self._table("vocabulary", pa.table({"id": pa.array(list(self.ranks.values()), pa.int64()), "shown": shown}))
@@ -175,13 +177,14 @@ class Codec:
         return out
 
 
-_codecs: dict[tuple[str, str], Codec] = {}
-
-
-def codec(path: str, pattern: str) -> Codec:
-    if (path, pattern) not in _codecs:
-        _codecs[path, pattern] = Codec(path, pattern)
-    return _codecs[path, pattern]
+@contextlib.contextmanager
+def codec(path: str, pattern: str) -> Iterator[Codec]:
+    """A codec for the length of a task; its database goes with it, as a worker that waits for the next task should hold little."""
+    tool = Codec(path, pattern)
+    try:
+        yield tool
+    finally:
+        tool.db.close()
 
 
 def public_files(name: str = "byte_bpe_50k.tiktoken") -> tuple[str, str]:
@@ -198,13 +201,12 @@ def encode(docs: DataFrame, ranks_path: str, pattern: str, text: str = "text") -
     schema = T.StructType([*rest.schema.fields, T.StructField("ids", T.ArrayType(T.IntegerType())), T.StructField("decoded", T.BinaryType())])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        tool = codec(ranks_path, pattern)
-        for batch in batches:
-            for some in slices(batch, at):
+        with codec(ranks_path, pattern) as tool:
+            for some in (part for batch in batches for part in slices(batch, at, BATCH_BYTES)):
                 ids = tool.encode_texts(some.column(at))
                 offsets = np.concatenate(([0], np.cumsum([len(x) for x in ids]))).astype(np.int32)
                 arrays = [pa.ListArray.from_arrays(pa.array(offsets), pa.array(np.concatenate(ids).astype(np.int32))), pa.array(tool.decode_texts(ids), pa.binary())]
-                yield pa.RecordBatch.from_arrays([*some.columns, *arrays], names=[*batch.schema.names, "ids", "decoded"])
+                yield pa.RecordBatch.from_arrays([*some.columns, *arrays], names=[*some.schema.names, "ids", "decoded"])
 
     return map_arrow(rest, run, schema)
 
@@ -213,10 +215,9 @@ def digests(docs: DataFrame, ranks_path: str, pattern: str, text: str = "text",
     """(doc_id, n_tokens, ids_sha256, decoded_sha256) of each document's encoding and decoding."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        tool = codec(ranks_path, pattern)
         sha = lambda x: hashlib.sha256(x).hexdigest()
-        for batch in batches:
-            for some in slices(batch, 1):
+        with codec(ranks_path, pattern) as tool:
+            for some in (part for batch in batches for part in slices(batch, 1, BATCH_BYTES)):
                 ids = tool.encode_texts(some.column(1))
                 arrays = [pa.array([len(x) for x in ids], pa.int64()), pa.array([sha(x.astype("<u4")) for x in ids], pa.string()), pa.array([sha(x) for x in tool.decode_texts(ids)], pa.string())]
                 yield pa.RecordBatch.from_arrays([some.column(0), *arrays], names=["doc_id", "n_tokens", "ids_sha256", "decoded_sha256"])
@@ -231,9 +232,9 @@ def decode(tokens: DataFrame, ranks_path: str, pattern: str, ids: str = "ids") -
     at = rest.columns.index(ids)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        tool = codec(ranks_path, pattern)
-        for batch in batches:
-            raw = [np.array(x or [], dtype=np.int64) for x in batch.column(at).to_pylist()]
-            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(tool.decode_texts(raw), pa.binary())], names=[*batch.schema.names, "decoded"])
+        with codec(ranks_path, pattern) as tool:
+            for batch in batches:
+                raw = [np.array(x or [], dtype=np.int64) for x in batch.column(at).to_pylist()]
+                yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(tool.decode_texts(raw), pa.binary())], names=[*batch.schema.names, "decoded"])
 
     return map_arrow(rest, run, T.StructType([*rest.schema.fields, T.StructField("decoded", T.BinaryType())]))

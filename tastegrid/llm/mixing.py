@@ -193,7 +193,7 @@ def mixed(docs: DataFrame, text: str = "text", doc_id: str = "doc_id", source: s
     repeated = not drawn.filter("copy_no > 1").isEmpty()
     packed = docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("doc"), *_keyed(docs, text, doc_id, source))
     packed = packed.withColumn("copy_no", _numbered(packed) if repeated else F.lit(1))
-    chosen = drawn.filter("copies > 0").select(*[F.col(k).alias(f"d_{k}") for k in keys], "copies").hint("merge")  # it grows with the documents: a shuffle at every size
+    chosen = drawn.filter("copies > 0").select(*[F.col(k).alias(f"d_{k}") for k in keys], "copies").hint("shuffle_hash")  # it grows with the documents: a shuffle at every size, with the narrow side as the table
     same = reduce(lambda a, b: a & b, [F.col(k).eqNullSafe(F.col(f"d_{k}")) for k in keys])
     both = packed.join(chosen, same)
     return both.select("doc", F.explode(F.sequence(F.lit(1), F.col("copies")))).select("doc.*")

@@ -91,7 +91,7 @@ def slices(batch: pa.RecordBatch, column: int, most: int = BATCH_BYTES) -> Itera
 class Known:
     """Ids of the keys met last, as Arrow arrays: at most so many keys, of at most `longest` bytes each."""
 
-    def __init__(self, most: int = 300_000, longest: int = 32) -> None:
+    def __init__(self, most: int = 150_000, longest: int = 32) -> None:
         self.most, self.longest = most, longest
         self.keys: pa.Array | None = None
         self.lists: pa.ListArray | None = None
