@@ -53,6 +53,8 @@ QUERIES["sim_jaccard_brand"] = partial(_sim, "cust_brand", "jaccard", strategy="
 QUERIES["sim_llr_user_event"] = partial(_sim, "user_event", "log_likelihood", strategy="selfjoin")
 QUERIES["sim_jaccard_shuffled_norms"] = partial(_sim, "cust_supp", "jaccard", norms="shuffle")
 QUERIES["sim_jaccard_broadcast_norms"] = partial(_sim, "cust_supp", "jaccard", norms="broadcast")
+QUERIES["sim_jaccard_carried_norms"] = partial(_sim, "cust_supp", "jaccard", norms="carry")
+QUERIES["sim_euclidean_carried_norms"] = partial(_sim, "cust_supp", "euclidean", norms="carry")
 
 
 @query
@@ -72,8 +74,8 @@ def transpose_cust_supp(spark, d):
     return passes.swapped(passes.transpose_layout(views.cust_supp(spark, d), "item")).groupBy("user").agg(F.count("*").alias("n"), F.sum("value").alias("total"))
 
 
-def _cooc(view: str, strategy: str, spark: SparkSession, d: str, order: str = "id") -> DataFrame:
-    return pairs.cooccurrence(views.VIEWS[view](spark, d), strategy, order)
+def _cooc(view: str, strategy: str, spark: SparkSession, d: str, order: str = "id", **options) -> DataFrame:
+    return pairs.cooccurrence(views.VIEWS[view](spark, d), strategy, order, **options)
 
 
 QUERIES |= {
@@ -81,6 +83,7 @@ QUERIES |= {
     "cooccurrence_selfjoin": partial(_cooc, "cust_supp", "selfjoin"), "cooccurrence_stripes": partial(_cooc, "cust_supp", "stripes"),
     "cooccurrence_blocked": partial(_cooc, "cust_supp", "blocked"), "cooccurrence_full": partial(_cooc, "cust_supp", "expand_full"),
     "cooccurrence_auto": partial(_cooc, "cust_supp", "auto"), "cooccurrence_rarity": partial(_cooc, "cust_supp", "stripes", order="rarity"),
+    "cooccurrence_raw": partial(_cooc, "cust_supp", "expand_raw"), "cooccurrence_spread": partial(_cooc, "cust_supp", "stripes", hot_users=100),
     "cooccurrence_brand": partial(_cooc, "cust_brand", "expand"), "cooccurrence_cust_part": partial(_cooc, "cust_part", "stripes"),
 }
 
@@ -160,13 +163,6 @@ def pruned_jaccard(spark, d):
 
 @query
 def pruned_doc_token(spark, d):
-    cut = interaction_cut(views.doc_token(spark, d), 50, SEED)
-    found = similarity.similarity(cut, "jaccard", "stripes", prune=0.5)
-    return sparsify.apply_threshold(found, 0.5).agg(F.count("*").alias("pairs"), rounded(F.sum("similarity"), 3).alias("total"))
-
-
-@query
-def pruned_doc_token_whole(spark, d):
     """Pruning as the only thing that lessens the work: no document is cut first."""
     found = similarity.similarity(views.doc_token(spark, d), "jaccard", "stripes", prune=0.5)
     return sparsify.apply_threshold(found, 0.5).agg(F.count("*").alias("pairs"), rounded(F.sum("similarity"), 3).alias("total"))
@@ -178,6 +174,20 @@ def _top(view: str, measure: str, spark: SparkSession, d: str, k: int = 10) -> D
 
 
 QUERIES |= {f"topk_{m}": partial(_top, "cust_supp", m) for m in ("cosine", "euclidean", "jaccard", "salton_idf")}
+QUERIES["topk_jaccard_brand"] = partial(_top, "cust_brand", "jaccard", k=5)
+
+
+@query
+def topk_pearson_cut(spark, d):
+    """From ratings to neighbours in one call, with the cut, the threshold and the number of neighbours of the experiments."""
+    found = similarity.item_similarity(views.rating(spark, d), "pearson", THRESHOLD, 50, cut=20, strategy="stripes")
+    return found.select("item", "neighbor", rounded("similarity").alias("similarity"), F.col("rank").cast("int").alias("rank"))
+
+
+@query
+def top_pairs(spark, d):
+    found = similarity.similarity(views.cust_part(spark, d), "jaccard", "stripes")
+    return sparsify.top_pairs(found, 100, "jaccard").select("item_i", "item_j", rounded("similarity").alias("similarity"))
 
 
 # cut
@@ -208,6 +218,15 @@ def cut_strongest(spark, d):
     return interaction_cut(views.cust_part(spark, d), 30, SEED, "strongest")
 
 
+@query
+def cut_latest(spark, d):
+    """The parts a customer bought last, by the last day of shipping."""
+    lines = load_table(spark, d, "lineitem").select("l_orderkey", "l_partkey", "l_quantity", F.unix_micros(F.col("l_shipdate").cast("timestamp")).alias("us"))
+    orders = load_table(spark, d, "orders").select("o_orderkey", "o_custkey")
+    rows = lines.join(orders, F.col("l_orderkey") == F.col("o_orderkey")).groupBy(F.col("o_custkey").alias("user"), F.col("l_partkey").alias("item")).agg(F.sum("l_quantity").alias("value"), F.max("us").alias("at"))
+    return interaction_cut(rows, 10, method="latest", by="at").select("user", "item", "value")
+
+
 @query
 def cut_items_p100(spark, d):
     return item_cut(views.cust_supp(spark, d), 100, SEED)
@@ -277,21 +296,28 @@ def recommend_diversified(spark, d):
 
 @query
 def recommend_filtered_docs(spark, d):
-    """Words are users and documents items: documents to read next, without toxic ones."""
-    inter = passes.swapped(interaction_cut(views.doc_token(spark, d), 50, SEED))
-    inter = interaction_cut(inter, 30, SEED)
+    """Words are users and documents items: documents to read next, without toxic ones, from all words of all documents."""
+    inter = passes.swapped(views.doc_token(spark, d))
     clean = load_table(spark, d, "labels").filter("toxic = 0").select(F.col("doc_id").alias("item"))
     found = recommend.recommend_filtered(inter, similarity.item_similarity(inter, "jaccard", top_k=10, strategy="stripes"), clean, 5)
     return recommend.rounded_lists(found)
 
 
 @query
-def recommend_filtered_docs_whole(spark, d):
-    """The same from all words of all documents."""
-    inter = passes.swapped(views.doc_token(spark, d))
-    clean = load_table(spark, d, "labels").filter("toxic = 0").select(F.col("doc_id").alias("item"))
-    found = recommend.recommend_filtered(inter, similarity.item_similarity(inter, "jaccard", top_k=10, strategy="stripes"), clean, 5)
-    return recommend.rounded_lists(found)
+def recommend_own_code(spark, d):
+    """A user's own ranking in Arrow: the strongest single reason of an item that the user does not have."""
+    inter = views.cust_supp(spark, d)
+    found = recommend.recommend_by(inter, _neighbors(inter), _strongest_reason)
+    return found.select("user", "item", rounded("score", 8).alias("score"))
+
+
+def _strongest_reason(rows):
+    import pyarrow as pa
+    import pyarrow.compute as pc
+
+    rows = rows.filter(pc.invert(rows["seen"]))
+    best = rows.append_column("score", pc.multiply(rows["similarity"], rows["value"])).group_by(["user", "item"]).aggregate([("score", "max")])
+    return pa.table({"user": best["user"], "item": best["item"], "score": best["score_max"]})
 
 
 @query
@@ -348,6 +374,13 @@ def predict_baseline(spark, d):
     return predict.predict_baseline(test, predict.estimate_biases(train)).select("user", "item", rounded("baseline").alias("baseline"))
 
 
+@query
+def errors_by_user(spark, d):
+    """An accuracy measure of one's own, user by user: here the largest error."""
+    found = evaluation.error_by_user(_predicted(spark, d), lambda actual, predicted: (actual - predicted).abs().max())
+    return found.select("user", "n", rounded("error", 4).alias("error"))
+
+
 def _predicted(spark: SparkSession, d: str, denominator: str = "signed") -> DataFrame:
     train, test = _split(spark, d)
     neighbors = similarity.item_similarity(train, "pearson", THRESHOLD, 50, strategy="stripes")
@@ -399,8 +432,8 @@ def prediction_quality(spark, d):
     return found.select("n", "no_neighbor", rounded("mean_neighbors").alias("mean_neighbors"), "null_predictions")
 
 
-def _curve(k: int, spark: SparkSession, d: str) -> DataFrame:
-    train, test = _split(spark, d)
+def _curve(k: int, spark: SparkSession, d: str, mode: str = "within_user") -> DataFrame:
+    train, test = _split(spark, d, mode)
     found = evaluation.cut_curve(train, test, [*CUTS_RATING, None], "pearson", k, THRESHOLD, SEED, "stripes")
     return found.select("p", "interactions", *[rounded(c).alias(c) for c in ("mae", "rmse", "coverage")])
 
@@ -411,6 +444,7 @@ def mae_by_cut(spark, d):
 
 
 QUERIES["mae_rmse_by_cut"] = partial(_curve, 50)
+QUERIES["mae_by_cut_of_users"] = partial(_curve, 80, mode="by_user")
 
 
 @query
@@ -536,6 +570,11 @@ def sketch_users(spark, d):
     return relational.mergeable_users(views.cust_brand(spark, d), "item").select("item", "users")
 
 
+@query
+def approx_frequent(spark, d):
+    return relational.frequent_items(views.cust_brand(spark, d), 10)
+
+
 @query
 def streaming_cooccurrence(spark, d):
     """Events as a stream, batch by batch; the pairs of event types that users share, kept up to date."""

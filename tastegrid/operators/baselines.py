@@ -66,13 +66,17 @@ def bruteforce_similarity(inter: DataFrame, measure: str | Measure, max_items: i
 
 def local_item_knn(train: DataFrame, test: DataFrame, k: int = 50, threshold: float | None = None, co_raters: bool = False, max_cells: int = 50_000_000):
     """A single-machine item-based recommender over a dense matrix: (user, item, actual, predicted) as a pandas frame. co_raters:
-    correlation over shared users only. Raises TooLarge where users times items, or items squared, exceed max_cells."""
+    correlation over shared users only. Raises TooLarge where users times items, items squared, or rows to predict exceed
+    max_cells; sizes are counted on the cluster before anything comes to the driver."""
     import pandas as pd
 
+    n_users, n_items = train.agg(F.countDistinct("user"), F.countDistinct("item")).first()
+    if max(n_users, n_items) * n_items > max_cells:
+        raise TooLarge(f"{n_users} users and {n_items} items; {max_cells} cells allowed")
+    if test.limit(max_cells + 1).count() > max_cells:
+        raise TooLarge(f"over {max_cells} rows to predict")
     rows = train.select("user", "item", "value").toPandas()
     users, items = pd.Index(sorted(rows["user"].unique())), pd.Index(sorted(rows["item"].unique()))
-    if max(len(users), len(items)) * len(items) > max_cells:
-        raise TooLarge(f"{len(users)} users and {len(items)} items; {max_cells} cells allowed")
     a = np.zeros((len(users), len(items)))
     known = np.zeros_like(a, dtype=bool)
     u, i = users.get_indexer(rows["user"]), items.get_indexer(rows["item"])

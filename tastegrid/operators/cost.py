@@ -5,9 +5,10 @@ from __future__ import annotations
 from collections.abc import Sequence
 from functools import reduce
 
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from ..plans.staging import global_rank
 from .cut import interaction_cut
 
 
@@ -54,8 +55,7 @@ def interaction_probability(inter: DataFrame, denominator: str = "users") -> Dat
 def cut_sensitivity(inter: DataFrame, ps: Sequence[int | None], seed: int = 42, denominator: str = "users", items: int | None = None) -> DataFrame:
     """(p, rank, item, probability): items in the order of the uncut data, and their probability after each cut (p 0: uncut)."""
     whole = interaction_probability(inter, denominator)
-    order = Window.orderBy(F.col("n_users").desc(), "item")  # a row for each item
-    ranked = whole.withColumn("rank", F.row_number().over(order)).select(F.col("item").alias("_item"), "rank")
+    ranked = global_rank(whole, [F.col("n_users").desc(), F.col("item").asc()], "rank").select(F.col("item").alias("_item"), "rank")
     ranked = ranked if items is None else ranked.filter(F.col("rank") <= items)
     one = lambda p: interaction_probability(interaction_cut(inter, p, seed), denominator).select(F.lit(p or 0).alias("p"), "item", "probability")
     every = reduce(DataFrame.unionByName, [ranked.join(one(p), F.col("_item") == F.col("item"), "left").select(F.lit(p or 0).alias("p"), "rank", F.col("_item").alias("item"), F.coalesce("probability", F.lit(0.0)).alias("probability")) for p in ps])

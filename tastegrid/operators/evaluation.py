@@ -2,12 +2,14 @@
 
 from __future__ import annotations
 
-from collections.abc import Sequence
+from collections.abc import Callable, Sequence
 from functools import reduce
 
+import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from ..plans.staging import staged
 from .cut import draw, interaction_cut
 from .pairs import emissions
 from .predict import estimate_biases, predict
@@ -57,6 +59,18 @@ def quality_report(predictions: DataFrame) -> DataFrame:
     return predictions.agg(F.count("*").alias("n"), F.count_if(F.col("n_neighbors") == 0).alias("no_neighbor"), F.avg("n_neighbors").alias("mean_neighbors"), F.count_if(F.col("predicted").isNull()).alias("null_predictions"), F.count_if(F.col("predicted") == F.col("baseline")).alias("at_baseline"))
 
 
+def error_by_user(predictions: DataFrame, measure: Callable[[pd.Series, pd.Series], float]) -> DataFrame:
+    """(user, n, error) by an accuracy measure of one's own, from (actual, predicted) of one user at a time. Average over users
+    for a figure of the whole; a group is one user's test rows, so no task gets an unbounded one."""
+
+    @F.pandas_udf("double")
+    def own(actual: pd.Series, predicted: pd.Series) -> float:
+        return float(measure(actual, predicted))
+
+    counts = predictions.groupBy(F.col("user").alias("_u")).agg(F.count("*").alias("n"))
+    return predictions.groupBy("user").agg(own("actual", "predicted").alias("error")).join(counts, F.col("user") == F.col("_u")).select("user", "n", "error")
+
+
 def similarity_report(sim: DataFrame) -> DataFrame:
     """(pairs, undefined, least, mean, most)."""
     return sim.agg(F.count("*").alias("pairs"), F.count_if(F.col("similarity").isNull()).alias("undefined"), F.min("similarity").alias("least"), F.avg("similarity").alias("mean"), F.max("similarity").alias("most"))
@@ -64,10 +78,10 @@ def similarity_report(sim: DataFrame) -> DataFrame:
 
 def cut_curve(train: DataFrame, test: DataFrame, ps: Sequence[int | None], measure: str = "pearson", k: int = 50, threshold: float | None = 0.01, seed: int = 42, strategy: str = "auto", history: str = "cut") -> DataFrame:
     """(p, interactions, mae, rmse, coverage) for each cut of train (p 0: none). history "full" predicts from uncut ratings.
-    One lazy plan for all cuts; Spark runs its branches side by side."""
+    Each cut matrix is staged, as statistics, values, biases and predictions all read it."""
 
     def one(p: int | None) -> DataFrame:
-        own = interaction_cut(train, p, seed)
+        own = staged(interaction_cut(train, p, seed), "cut")
         neighbors = item_similarity(own, measure, threshold, k, strategy=strategy)
         known = own if history == "cut" else train
         found = errors(predict(test, known, neighbors, estimate_biases(known), k))

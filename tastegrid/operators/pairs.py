@@ -3,20 +3,30 @@
 Every strategy gives the same frame (item_i, item_j, cooc, dot) with item_i < item_j. Work is the number of emissions, a half
 of the squared history lengths; what differs is the shuffle. `expand` sums on the map side, which pays where many emissions
 fall on one pair; `stripes` ships a row's tail once and needs one exchange; `selfjoin` keeps no history in a row, so it takes
-any history length and lets Spark split skewed users; `blocked` bounds the memory of a huge item space."""
+any history length and lets Spark split skewed users; `blocked` bounds the memory of a huge item space. `expand_full` and
+`expand_raw` are there to be compared with: all ordered pairs, and pairs that are shipped one by one without a sum before.
+
+`stripes` sends an item's tails to one task. Items with over HOT_USERS users are spread over several, by user, and their sums are
+put together in a second step; the others, and data without such items, keep the one exchange."""
 
 from __future__ import annotations
 
+import math
+
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..functions.measures import Measure, Reach
+from ..plans.staging import staged
 from .passes import Prepared
 
-STRATEGIES = ("expand", "selfjoin", "stripes", "blocked", "expand_full")
-#: Emissions for each pair of a sample from which summing on the map side beats shipping stripes, and the sample's users.
+STRATEGIES = ("expand", "selfjoin", "stripes", "blocked", "expand_full", "expand_raw")
+#: Emissions for each pair from which summing on the map side beats shipping stripes.
 DENSE_RATIO = 2.0
-SAMPLE_USERS = 2000
+#: History length up to which rows hold histories, as a row's tails are quadratic in it.
+LONGEST_HISTORY = 5_000
+#: Users of an item above which stripes spreads its tails, and users of a share of them.
+HOT_USERS = 100_000
 
 
 class TooCostly(RuntimeError):
@@ -30,20 +40,26 @@ def reaches(bound: Column, threshold: float, measure: Measure) -> Column:
     return F.coalesce(ok, F.lit(True))
 
 
-def _bound_filter(prepared: Prepared, prune: float | None) -> tuple[DataFrame, Column | None]:
-    """Rows with what a bound needs riding along, and the filter over columns prefixed a_ and b_."""
-    rows = prepared.inter
-    if prune is None or prepared.measure.bound is None:
+def _bound_filter(prepared: Prepared, prune: float | None, carry: bool) -> tuple[DataFrame, Column | None]:
+    """Rows with what a bound needs (and with the norm, if it is to be carried) riding along, and the filter over columns
+    prefixed a_ and b_."""
+    rows, bound = prepared.inter, prepared.measure.bound if prune is not None else None
+    if bound is None and not carry:
         return rows, None
-    stats = prepared.item_stats.select(F.col("item").alias("_item"), F.col("n_users").cast("double").alias("f"), F.col("max_value").alias("mx"), F.col("norm").alias("nn"))
-    rows = rows.join(stats, F.col("item") == F.col("_item")).drop("_item").crossJoin(F.broadcast(prepared.n_users))
+    wanted = ([F.col("n_users").cast("double").alias("f"), F.col("max_value").alias("mx")] if bound is not None else []) + [F.col("norm").alias("nn")]
+    stats = prepared.item_stats.select(F.col("item").alias("_item"), *wanted)
+    rows = rows.join(stats, F.col("item") == F.col("_item")).drop("_item")
+    if bound is None:
+        return rows, None
+    rows = rows.crossJoin(F.broadcast(prepared.n_users))
     reach = Reach(*(F.col(f"{s}_{c}") for c in ("f", "mx", "nn") for s in "ab"), F.col("a_m"))
-    return rows, reaches(prepared.measure.bound(reach), prune, prepared.measure)
+    return rows, reaches(bound(reach), prune, prepared.measure)
 
 
 def _summed(pairs: DataFrame, *keys: str) -> DataFrame:
-    out = pairs.groupBy(*keys, "item_i", "item_j").agg(F.count("*").alias("cooc"), F.sum("product").alias("dot"))
-    return out.select("item_i", "item_j", "cooc", "dot")
+    carried = [c for c in ("n_i", "n_j") if c in pairs.columns]
+    out = pairs.groupBy(*keys, "item_i", "item_j").agg(F.count("*").alias("cooc"), F.sum("product").alias("dot"), *[F.max(c).alias(c) for c in carried])
+    return out.select(*(k for k in keys if k == "salt"), "item_i", "item_j", "cooc", "dot", *carried)
 
 
 def _carried(rows: DataFrame) -> list[str]:
@@ -51,7 +67,8 @@ def _carried(rows: DataFrame) -> list[str]:
 
 
 def _tails(rows: DataFrame, order: str) -> DataFrame:
-    """(a_item, a_value, .., tail): each entry of each history and the entries after it, in order of items or from rare to common."""
+    """(user, a_item, a_value, .., tail): each entry of each history and the entries after it, in order of items or from rare to
+    common."""
     entry = ["item", "value", *_carried(rows)]
     if order == "rarity":
         counts = rows.groupBy("item").agg(F.count("*").alias("_rare")).withColumnRenamed("item", "_it")
@@ -61,39 +78,67 @@ def _tails(rows: DataFrame, order: str) -> DataFrame:
         raise ValueError(f"no order {order}")
     history = F.sort_array(F.collect_list(F.struct(*entry)))
     lists = rows.groupBy("user").agg(history.alias("h")).filter(F.size("h") > 1)
-    entries = lists.select("h", F.posexplode("h").alias("at", "a"))
+    entries = lists.select("user", "h", F.posexplode("h").alias("at", "a"))
     own = [F.col(f"a.{c}").alias(f"a_{c}") for c in ("item", "value", *_carried(rows)) if c != "_rare"]
-    return entries.select(*own, F.slice("h", F.col("at") + 2, F.size("h")).alias("tail")).filter(F.size("tail") > 0)
+    return entries.select("user", *own, F.slice("h", F.col("at") + 2, F.size("h")).alias("tail")).filter(F.size("tail") > 0)
+
 
+def _side(column: str, own: Column, other: Column, order: str) -> list[Column]:
+    """A carried column of the pair's first and second item."""
+    if order == "id":
+        return [own.alias(f"{column}_i"), other.alias(f"{column}_j")]
+    first = F.col("a_item") < F.col("b_item")
+    return [F.when(first, own).otherwise(other).alias(f"{column}_i"), F.when(first, other).otherwise(own).alias(f"{column}_j")]
 
-def _paired(tails: DataFrame, extra: list[str], check: Column | None, order: str) -> DataFrame:
-    own = [c for c in tails.columns if c != "tail"]
+
+def _paired(tails: DataFrame, extra: list[str], check: Column | None, order: str, carry: bool = False) -> DataFrame:
+    own = [c for c in tails.columns if c not in ("tail", "user")]
     rows = tails.select(*own, F.explode("tail").alias("b")).select(*own, *[F.col(f"b.{c}").alias(f"b_{c}") for c in ("item", "value", *extra)])
     rows = rows if check is None else rows.filter(check)
     i, j = F.col("a_item"), F.col("b_item")
     i, j = (i, j) if order == "id" else (F.least(i, j), F.greatest(i, j))
-    return rows.select(i.alias("item_i"), j.alias("item_j"), (F.col("a_value") * F.col("b_value")).alias("product"))
+    norms = _side("n", F.col("a_nn"), F.col("b_nn"), order) if carry else []
+    return rows.select(*(c for c in own if c == "salt"), i.alias("item_i"), j.alias("item_j"), (F.col("a_value") * F.col("b_value")).alias("product"), *norms)
 
 
 def _sides(rows: DataFrame) -> tuple[DataFrame, DataFrame]:
     return tuple(rows.select(*[F.col(c).alias(f"{s}_{c}") for c in rows.columns]) for s in "ab")
 
 
-def pair_dots(prepared: Prepared, strategy: str = "auto", prune: float | None = None, order: str = "id", blocks: int = 8) -> DataFrame:
-    """(item_i, item_j, cooc, dot) of all pairs that share a user; with prune, of those that may reach that threshold."""
+def _striped(rows: DataFrame, check: Column | None, order: str, carry: bool, hot_users: int) -> DataFrame:
+    tails = _tails(rows, order)
+    paired = lambda dealt: _paired(dealt, _carried(rows), check, order, carry)
+    hot = staged(rows.groupBy("item").agg(F.count("*").alias("n")).filter(F.col("n") > hot_users).select(F.col("item").alias("_hot"), F.ceil(F.col("n") / hot_users).alias("_parts")), "hot-items")
+    if hot.isEmpty():
+        return _summed(paired(tails.repartition("a_item")))
+    known = tails.join(hot, F.col("a_item") == F.col("_hot"), "left")
+    cold = known.filter("_hot IS NULL").drop("_hot", "_parts")
+    spread = known.filter("_hot IS NOT NULL").withColumn("salt", F.pmod(F.xxhash64("user"), F.col("_parts"))).drop("_hot", "_parts")
+    parts = _summed(paired(spread.repartition("a_item", "salt")), "salt")
+    carried = [F.max(c).alias(c) for c in ("n_i", "n_j") if carry]
+    # in the order of ids a pair belongs to its first item, hot or not; by rarity both branches can hold it
+    both = _summed(paired(cold.repartition("a_item"))).unionByName(parts.drop("salt"))
+    return both.groupBy("item_i", "item_j").agg(F.sum("cooc").alias("cooc"), F.sum("dot").alias("dot"), *carried)
+
+
+def pair_dots(prepared: Prepared, strategy: str = "auto", prune: float | None = None, order: str = "id", blocks: int = 8, carry: bool = False, hot_users: int = HOT_USERS) -> DataFrame:
+    """(item_i, item_j, cooc, dot) of all pairs that share a user; with prune, of those that may reach that threshold; with
+    carry, also the items' norms n_i and n_j, which ride along with the values (expand, stripes, selfjoin)."""
     if strategy == "auto":
         strategy = choose_strategy(prepared.inter)
-    rows, check = _bound_filter(prepared, prune)
+    rows, check = _bound_filter(prepared, prune, carry)
     if strategy == "expand":
-        return _summed(_paired(_tails(rows, order), _carried(rows), check, order))
+        return _summed(_paired(_tails(rows, order), _carried(rows), check, order, carry))
     if strategy == "stripes":
-        dealt = _tails(rows, order)
-        return _summed(_paired(dealt.repartition("a_item"), _carried(rows), check, order))
+        return _striped(rows, check, order, carry, hot_users)
     if strategy == "selfjoin":
         a, b = _sides(rows)
         both = a.join(b, (F.col("a_user") == F.col("b_user")) & (F.col("a_item") < F.col("b_item")))
         both = both if check is None else both.filter(check)
-        return _summed(both.select(F.col("a_item").alias("item_i"), F.col("b_item").alias("item_j"), (F.col("a_value") * F.col("b_value")).alias("product")))
+        norms = [F.col("a_nn").alias("n_i"), F.col("b_nn").alias("n_j")] if carry else []
+        return _summed(both.select(F.col("a_item").alias("item_i"), F.col("b_item").alias("item_j"), (F.col("a_value") * F.col("b_value")).alias("product"), *norms))
+    if carry:
+        raise ValueError(f"strategy {strategy} does not carry norms")
     if strategy == "blocked":
         lists = rows.withColumn("block", F.pmod(F.xxhash64("item"), F.lit(blocks))).groupBy("user", "block").agg(F.collect_list(F.struct(*[c for c in rows.columns if c != "user"])).alias("h"))
         a, b = _sides(lists)
@@ -109,14 +154,16 @@ def pair_dots(prepared: Prepared, strategy: str = "auto", prune: float | None =
         both = lists.select(F.explode("h").alias("a"), "h").select("a", F.explode("h").alias("b"))
         every = _summed(both.select(F.col("a.item").alias("item_i"), F.col("b.item").alias("item_j"), (F.col("a.value") * F.col("b.value")).alias("product")))
         return every.filter("item_i < item_j")
+    if strategy == "expand_raw":  # what the sum before the shuffle saves: every emission is shipped
+        return _summed(_paired(_tails(rows, order), _carried(rows), check, order).repartition("item_i", "item_j"))
     raise ValueError(f"no strategy {strategy}; known: {STRATEGIES}")
 
 
-def cooccurrence(inter: DataFrame, strategy: str = "auto", order: str = "id") -> DataFrame:
+def cooccurrence(inter: DataFrame, strategy: str = "auto", order: str = "id", **options) -> DataFrame:
     """(item_i, item_j, cooc): users that two items share."""
     from .passes import prepare
 
-    return pair_dots(prepare(inter, "common_neighbors"), strategy, order=order).select("item_i", "item_j", "cooc")
+    return pair_dots(prepare(inter, "common_neighbors"), strategy, order=order, **options).select("item_i", "item_j", "cooc")
 
 
 def emissions(inter: DataFrame) -> int:
@@ -125,6 +172,22 @@ def emissions(inter: DataFrame) -> int:
     return int(lengths.agg(F.coalesce(F.sum(F.expr("h * (h - 1) / 2")), F.lit(0))).first()[0])
 
 
+def estimated_pairs(inter: DataFrame) -> float:
+    """About how many distinct pairs the emissions fall on, if items met at random: from the number of emissions and from how many
+    items have how many users, in classes of a factor of two. Two aggregates; the driver gets a row for each class."""
+    n = emissions(inter)
+    counts = inter.groupBy("item").agg(F.count("*").alias("f"))
+    classes = counts.groupBy(F.floor(F.log2("f")).alias("class")).agg(F.count("*").alias("items"), F.sum("f").alias("entries")).collect()
+    total = sum(r["entries"] for r in classes)
+    found = 0.0
+    for k, a in enumerate(classes):
+        for b in classes[k:]:
+            cells = a["items"] * b["items"] if a is not b else a["items"] * (a["items"] - 1) / 2
+            share = (a["entries"] / a["items"] / total) * (b["entries"] / b["items"] / total)
+            found += cells * -math.expm1(-2 * n * share)
+    return found
+
+
 def guard(inter: DataFrame, max_emissions: int) -> DataFrame:
     """inter, or TooCostly: keeps a job from an uncut power user."""
     found = emissions(inter)
@@ -133,16 +196,10 @@ def guard(inter: DataFrame, max_emissions: int) -> DataFrame:
     return inter
 
 
-def choose_strategy(inter: DataFrame, sample_users: int = SAMPLE_USERS) -> str:
-    """expand where a task's emissions meet on few pairs, else stripes; from the histories of some users, as many as a task
-    may hold. Histories too long for an array row go to selfjoin."""
+def choose_strategy(inter: DataFrame) -> str:
+    """expand where many emissions meet on one pair, else stripes; from counts over all histories. Histories too long for a row
+    go to selfjoin."""
     lengths = inter.groupBy("user").agg(F.count("*").alias("h"))
-    top = lengths.agg(F.max("h")).first()[0] or 0
-    if top > 200_000:
+    if (lengths.agg(F.max("h")).first()[0] or 0) > LONGEST_HISTORY:
         return "selfjoin"
-    users = lengths.filter("h <= 1000").orderBy(F.xxhash64("user")).limit(sample_users).select(F.col("user").alias("_u"))
-    some = inter.join(F.broadcast(users), F.col("user") == F.col("_u")).drop("_u")
-    a, b = _sides(some.select("user", "item"))
-    both = a.join(b, (F.col("a_user") == F.col("b_user")) & (F.col("a_item") < F.col("b_item")))
-    n, distinct = both.agg(F.count("*"), F.approx_count_distinct(F.struct("a_item", "b_item"))).first()
-    return "expand" if n > DENSE_RATIO * max(distinct, 1) else "stripes"
+    return "expand" if emissions(inter) > DENSE_RATIO * max(estimated_pairs(inter), 1.0) else "stripes"

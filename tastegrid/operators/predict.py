@@ -7,6 +7,9 @@ from dataclasses import dataclass
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from ..plans.staging import broadcast_frame
+from .recommend import BROADCAST_NEIGHBORS
+
 
 @dataclass(frozen=True)
 class Biases:
@@ -54,7 +57,11 @@ def predict(test: DataFrame, train: DataFrame, neighbors: DataFrame, biases: Bia
     side = side.filter(F.col("_rank") <= k) if k is not None and scope == "global" else side
     rest = predict_baseline(train, biases).select(F.col("user").alias("_u"), F.col("item").alias("_k"), (F.col("value") - F.col("baseline")).alias("v"))
     asked = test.select("user", "item", F.col("value").alias("actual"))
-    found = asked.join(side, F.col("item") == F.col("_i")).join(rest, (F.col("user") == F.col("_u")) & (F.col("_j") == F.col("_k")))
+    few = broadcast_frame(side, BROADCAST_NEIGHBORS, "neighbors")
+    if few is not None:  # by user first, so that rows are laid out once, and neighbours come to them
+        found = asked.join(rest, F.col("user") == F.col("_u")).join(few, (F.col("item") == F.col("_i")) & (F.col("_j") == F.col("_k")))
+    else:
+        found = asked.join(side, F.col("item") == F.col("_i")).join(rest, (F.col("user") == F.col("_u")) & (F.col("_j") == F.col("_k")))
     if scope == "rated" and k is not None:
         found = found.withColumn("_n", F.row_number().over(Window.partitionBy("user", "item").orderBy("_rank", "_j"))).filter(F.col("_n") <= k)
     weight = F.sum(F.abs("s")) if denominator == "abs" else F.sum("s")

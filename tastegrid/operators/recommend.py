@@ -6,11 +6,13 @@ count checks."""
 
 from __future__ import annotations
 
-from collections.abc import Sequence
+from collections.abc import Callable, Sequence
 
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from ..plans.staging import settled
 from ..schema import rounded
 
 #: Neighbour rows up to which they are broadcast: some 24 bytes each, so about 100 MB.
@@ -19,9 +21,21 @@ STRATEGIES = ("sum", "weighted_sum", "baseline_weighted_sum")
 
 
 def choose_join(neighbors: DataFrame, most: int = BROADCAST_NEIGHBORS) -> str:
+    """By a count of rows; neighbours that are still a plan should be settled first, as a count computes them."""
     return "broadcast" if neighbors.limit(most + 1).count() <= most else "repartition"
 
 
+def _joinable(neighbors: DataFrame, join: str) -> tuple[DataFrame, str]:
+    """Neighbours that are computed once, and the way to join them. A broadcast that is asked for is refused above the limit."""
+    if join not in ("auto", "broadcast"):
+        return neighbors, join
+    neighbors = settled(neighbors, "neighbors")
+    fits = choose_join(neighbors)
+    if join == "broadcast" and fits != "broadcast":
+        raise ValueError(f"over {BROADCAST_NEIGHBORS} neighbours; use join='repartition' or 'auto'")
+    return neighbors, fits
+
+
 def _estimate(strategy: str) -> Column:
     """Aggregate over columns s (similarity) and v (value, or value less baseline)."""
     if strategy == "sum":
@@ -35,9 +49,9 @@ def scores(inter: DataFrame, neighbors: DataFrame, strategy: str = "weighted_sum
     neighbors: (item, neighbor, similarity): the list of an item says from which neighbours it is estimated."""
     if strategy not in STRATEGIES:
         raise ValueError(f"no strategy {strategy}; known: {STRATEGIES}")
+    neighbors, join = _joinable(neighbors, join)
     side = neighbors.select(F.col("item").alias("_candidate"), F.col("neighbor").alias("_known"), F.col("similarity").alias("s"))
-    join = choose_join(neighbors) if join == "auto" else join
-    side = F.broadcast(side) if join == "broadcast" else side.hint("shuffle_merge")
+    side =F.broadcast(side) if join == "broadcast" else side.hint("shuffle_merge")
     rows = inter.select("user", "item", F.col("value").alias("v"))
     if strategy == "baseline_weighted_sum":
         from .predict import predict_baseline
@@ -127,5 +141,20 @@ def blend(lists: Sequence[tuple[DataFrame, float]], n: int = 10) -> DataFrame:
     return top_n(every.groupBy("user", "item").agg(F.sum("score").alias("score")), n)
 
 
+def recommend_by(inter: DataFrame, neighbors: DataFrame, rank: Callable[[pa.Table], pa.Table], schema: str = "user long, item long, score double", join: str = "auto") -> DataFrame:
+    """Lists by a user's own code, called once for each user with a table of all that speaks for a candidate: user, item (the
+    candidate), known (the item the user has), similarity, value, seen (whether the user has the candidate). It returns rows of
+    `schema`, any number, in any order. A call holds one user's rows: the interactions of the user times the neighbours of an
+    item, which the interaction-cut and k bound."""
+    neighbors, join = _joinable(neighbors, join)
+    side = neighbors.select(F.col("item").alias("_candidate"), F.col("neighbor").alias("_known"), "similarity")
+    side = F.broadcast(side) if join == "broadcast" else side.hint("shuffle_merge")
+    found = inter.select("user", F.col("item").alias("known"), "value").join(side, F.col("known") == F.col("_known"))
+    own = inter.select(F.col("user").alias("_u"), F.col("item").alias("_i"))
+    rows = found.join(own, (F.col("user") == F.col("_u")) & (F.col("_candidate") == F.col("_i")), "left")
+    rows = rows.select("user", F.col("_candidate").alias("item"), "known", "similarity", "value", F.col("_u").isNotNull().alias("seen"))
+    return rows.groupBy("user").applyInArrow(rank, schema)
+
+
 def rounded_lists(recs: DataFrame) -> DataFrame:
     return recs.select("user", "item", rounded("score", 8).alias("score"), F.col("rank").cast("int").alias("rank"))

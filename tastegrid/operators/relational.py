@@ -58,6 +58,12 @@ def mergeable_users(inter: DataFrame, by: str) -> DataFrame:
     return sketched.withColumn("users", F.hll_sketch_estimate("sketch"))
 
 
+def frequent_items(inter: DataFrame, k: int) -> DataFrame:
+    """(item, count): about the k items with the most rows, from a sketch of bounded size."""
+    found = inter.agg(F.approx_top_k("item", F.lit(k)).alias("top"))
+    return found.select(F.explode("top").alias("x")).select("x.item", "x.count")
+
+
 def compare_lists(a: DataFrame, b: DataFrame, columns: list[str]) -> dict[str, DataFrame]:
     """union, both, only_a, only_b of two lists with their multiplicities."""
     x, y = a.select(*columns), b.select(*columns)

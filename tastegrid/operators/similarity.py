@@ -6,18 +6,26 @@ from collections.abc import Sequence
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from ..functions.measures import Measure, Pair, measure_named
+from ..plans.staging import staged
 from .cut import interaction_cut
-from .pairs import pair_dots
-from .passes import Prepared, prepare, swapped
+from .pairs import guard, pair_dots
+from .passes import Prepared, decode_ids, ordered_codes, prepare, swapped, with_codes
 from .sparsify import apply_threshold, top_k_neighbors
 
 #: Items up to which norms="broadcast" may broadcast them.
 BROADCAST_ITEMS = 2_000_000
+#: Ways of bringing norms to pairs.
+NORMS = ("auto", "broadcast", "shuffle", "carry")
 
 
 def _norms_joined(pairs: DataFrame, stats: DataFrame, norms: str) -> DataFrame:
+    if norms not in NORMS:
+        raise ValueError(f"no way {norms} for norms; known: {NORMS}")
+    if norms == "carry":  # they came with the pairs
+        return pairs
     side = stats.select("item", "norm")
     if norms == "broadcast":
         if side.limit(BROADCAST_ITEMS + 1).count() > BROADCAST_ITEMS:
@@ -25,8 +33,6 @@ def _norms_joined(pairs: DataFrame, stats: DataFrame, norms: str) -> DataFrame:
         side = F.broadcast(side)
     elif norms == "shuffle":
         side = side.hint("merge")
-    elif norms != "auto":
-        raise ValueError(f"no way {norms} for norms")
     for own in "ij":
         named = side.select(F.col("item").alias(f"_{own}"), F.col("norm").alias(f"n_{own}"))
         pairs = pairs.join(named.hint("merge") if norms == "shuffle" else F.broadcast(named) if norms == "broadcast" else named, F.col(f"item_{own}") == F.col(f"_{own}")).drop(f"_{own}")
@@ -47,10 +53,10 @@ def finish(pairs: DataFrame, prepared: Prepared, norms: str = "auto", measures:
     return forth.unionByName(back)
 
 
-def similarity(inter: DataFrame, measure: str | Measure, strategy: str = "auto", norms: str = "auto", prune: float | None = None, order: str = "id") -> DataFrame:
-    """All pairs that share a user, with their similarity."""
-    prepared = prepare(inter, measure)
-    return finish(pair_dots(prepared, strategy, prune, order), prepared, norms)
+def similarity(inter: DataFrame, measure: str | Measure, strategy: str = "auto", norms: str = "auto", prune: float | None = None, order: str = "id", stage: bool = False) -> DataFrame:
+    """All pairs that share a user, with their similarity; stage as in `prepare`."""
+    prepared = prepare(inter, measure, stage)
+    return finish(pair_dots(prepared, strategy, prune, order, carry=norms == "carry"), prepared, norms)
 
 
 def similarities(inter: DataFrame, measures: Sequence[str | Measure], strategy: str = "auto", norms: str = "auto") -> DataFrame:
@@ -59,16 +65,33 @@ def similarities(inter: DataFrame, measures: Sequence[str | Measure], strategy:
     if not all(m.binary for m in own):
         raise ValueError("only binary measures share a pass")
     prepared = prepare(inter, "jaccard")
-    return finish(pair_dots(prepared, strategy), prepared, norms, own)
+    return finish(pair_dots(prepared, strategy, carry=norms == "carry"), prepared, norms, own)
 
 
-def item_similarity(inter: DataFrame, measure: str | Measure, threshold: float | None = None, top_k: int | None = None, cut: int | None = None, seed: int = 42, strategy: str = "auto", norms: str = "auto") -> DataFrame:
-    """From interactions to neighbours (item, neighbor, similarity, rank); without top_k, to all similarities."""
+def item_similarity(inter: DataFrame, measure: str | Measure, threshold: float | None = None, top_k: int | None = None, cut: int | None = None, seed: int = 42, strategy: str = "auto", norms: str = "auto", max_emissions: int | None = None) -> DataFrame:
+    """From interactions to neighbours (item, neighbor, similarity, rank); without top_k, to all similarities.
+
+    A matrix that is cut, or whose items are strings, is staged once: statistics, number of users and values all read that table.
+    String items become dense numbers in their own order, which the pairs are shipped with, and come back in the result. With
+    max_emissions a matrix that would emit more is refused before the pass."""
     measure = measure_named(measure)
-    found = similarity(interaction_cut(inter, cut, seed), measure, strategy, norms, prune=threshold)
+    matrix, codes = interaction_cut(inter, cut, seed), None
+    if isinstance(matrix.schema["item"].dataType, T.StringType):
+        matrix = staged(matrix, "matrix") if cut is not None else matrix
+        codes = ordered_codes(matrix.select(F.col("item").alias("key")))
+        matrix = staged(with_codes(matrix, codes), "coded-matrix")
+    elif cut is not None:
+        matrix = staged(matrix, "matrix")
+    if max_emissions is not None:
+        matrix = guard(matrix, max_emissions)
+    found = similarity(matrix, measure, strategy, norms, prune=threshold, stage=cut is not None or codes is not None)
     if threshold is not None:
         found = apply_threshold(found, threshold, measure.higher_is_closer)
-    return found if top_k is None else top_k_neighbors(found, top_k, measure)
+    if top_k is not None:
+        found = top_k_neighbors(found, top_k, measure)
+    if codes is None:
+        return found
+    return decode_ids(found, codes, *(("item", "neighbor") if top_k is not None else ("item_i", "item_j")))
 
 
 def user_similarity(inter: DataFrame, measure: str | Measure, **options) -> DataFrame:

@@ -35,6 +35,11 @@ def top_k_neighbors(sim: DataFrame, k: int, measure: str | Measure = "cosine", d
     return rows.withColumn("rank", F.row_number().over(order)).filter(F.col("rank") <= k)
 
 
+def top_pairs(sim: DataFrame, n: int, measure: str | Measure = "cosine", digits: int = 9) -> DataFrame:
+    """The n closest pairs of all, ties by item; each task keeps n, and these meet in one place."""
+    measure = measure_named(measure)
+    value = F.round("similarity", digits)
+    return sim.filter(F.col("similarity").isNotNull()).orderBy(value.desc() if measure.higher_is_closer else value.asc(), "item_i", "item_j").limit(n)
 
 
 def tune_threshold(sim: DataFrame, grid: Sequence[float], score, higher_is_closer: bool = True) -> list[tuple[float, float]]:

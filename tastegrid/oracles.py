@@ -112,10 +112,11 @@ SQL |= {
     "transpose_cust_supp": f'SELECT item AS "user", count(*) AS n, sum(value) AS total FROM ({V["cust_supp"]}) GROUP BY 1',
     "item_stats_cust_supp": f"SELECT item, count(*) AS n_users, {r('sum(value)', 4)} AS total, {r('sum(value * value)', 4)} AS square, {r('avg(value)', 4)} AS mean, {r('var_pop(value) * count(*)', 4)} AS spread FROM ({V['cust_supp']}) GROUP BY 1",
     "user_cooccurrence_user_event": cooc(swap(V["user_event"])),
-    "worked_jaccard": "SELECT 1::BIGINT AS item_i, 2::BIGINT AS item_j, round(2 / 3, 6) AS similarity",
+    "worked_jaccard": sim('SELECT * FROM (VALUES (1, 1::BIGINT, 1.0), (3, 1, 3.0), (1, 2, 2.0), (2, 2, 1.0), (3, 2, 5.0)) AS w("user", item, value)', "jaccard"),
+    "sim_jaccard_carried_norms": sim(V["cust_supp"], "jaccard"), "sim_euclidean_carried_norms": sim(V["cust_supp"], "euclidean"),
     "cooccurrence_order_part": cooc(V["order_part"]), "cooccurrence_brand": cooc(V["cust_brand"]), "cooccurrence_cust_part": cooc(V["cust_part"]),
 }
-SQL |= {f"cooccurrence_{k}": cooc(V["cust_supp"]) for k in ("cust_supp", "selfjoin", "stripes", "blocked", "full", "auto", "rarity", "sequential")}
+SQL |= {f"cooccurrence_{k}": cooc(V["cust_supp"]) for k in ("cust_supp", "selfjoin", "stripes", "blocked", "full", "auto", "rarity", "sequential", "raw", "spread")}
 for _name, _view in (("dots_cust_supp", "cust_supp"), ("udtf_pairs", "user_k")):
     SQL[_name] = f"WITH a AS ({V[_view]}) SELECT x.item AS item_i, y.item AS item_j, count(*) AS cooc, {r('sum(x.value * y.value)')} AS dot FROM a AS x JOIN a AS y ON x.\"user\" = y.\"user\" AND x.item < y.item GROUP BY 1, 2"
 _fused = ["jaccard", "manhattan", "pmi", "log_likelihood"]
@@ -123,14 +124,17 @@ SQL["sim_fused"] = "SELECT item_i, item_j, " + ", ".join(f"{r(f'{m}.s')} AS {m}"
 
 # thinning
 SQL["threshold_jaccard"] = SQL["pruned_jaccard"] = f"SELECT item_i, item_j, {r('s')} AS similarity FROM ({sims(V['cust_part'], 'jaccard')}) WHERE s >= 0.1"
-SQL["pruned_doc_token"] = f"SELECT count(*) AS pairs, {r('sum(s)', 3)} AS total FROM ({sims(cut(V['doc_token'], 50), 'jaccard')}) WHERE s >= 0.5"
-SQL["pruned_doc_token_whole"] = f"SELECT count(*) AS pairs, {r('sum(s)', 3)} AS total FROM ({sims(V['doc_token'], 'jaccard')}) WHERE s >= 0.5"
+SQL["pruned_doc_token"] = f"SELECT count(*) AS pairs, {r('sum(s)', 3)} AS total FROM ({sims(V['doc_token'], 'jaccard')}) WHERE s >= 0.5"
+SQL["topk_jaccard_brand"] = f"SELECT item, neighbor, {r('s')} AS similarity, rank::INTEGER AS rank FROM ({top(V['cust_brand'], 'jaccard', 5)})"
+SQL["topk_pearson_cut"] = f"SELECT item, neighbor, {r('s')} AS similarity, rank::INTEGER AS rank FROM ({top(cut(V['rating'], 20), 'pearson', 50, THRESHOLD)})"
+SQL["top_pairs"] = f"SELECT item_i, item_j, {r('s')} AS similarity FROM ({sims(V['cust_part'], 'jaccard')}) ORDER BY round(s, 9) DESC, item_i, item_j LIMIT 100"
 SQL |= {f"topk_{m}": f"SELECT item, neighbor, {r('s')} AS similarity, rank::INTEGER AS rank FROM ({top(V['cust_supp'], m, 10)})" for m in ("cosine", "euclidean", "jaccard", "salton_idf")}
 
 # cut
 SQL["cut_cust_part_p30"] = cut(V["cust_part"], 30)
 SQL["cut_doc_token_p100"] = cut(V["doc_token"], 100)
 SQL["cut_strongest"] = cut(V["cust_part"], 30, "value DESC")
+SQL["cut_latest"] = f'SELECT "user", item, value FROM (SELECT o_custkey AS "user", l_partkey AS item, sum(l_quantity) AS value, max(l_shipdate) AS d FROM {LINES} GROUP BY 1, 2) QUALIFY row_number() OVER (PARTITION BY "user" ORDER BY d DESC, item) <= 10'
 SQL["cut_items_p100"] = f"SELECT \"user\", item, value FROM ({V['cust_supp']}) QUALIFY row_number() OVER (PARTITION BY item ORDER BY md5(concat_ws('|', '{SEED}', \"user\"::VARCHAR, item::VARCHAR)), \"user\") <= 100"
 SQL["cost_by_cut"] = f'WITH h AS (SELECT count(*) AS h FROM ({V["doc_token"]}) GROUP BY "user") ' + " UNION ALL ".join(
     f"SELECT {p}::INTEGER AS p, sum({x})::DOUBLE AS interactions, sum({x} * ({x} - 1) / 2)::DOUBLE AS emissions, (count(*) * {p} * {p})::DOUBLE AS bound FROM h" for p, x in [*((p, f"least(h, {p})::DOUBLE") for p in CUTS_DOC_TOKEN), (0, "h::DOUBLE")]
@@ -162,10 +166,8 @@ SQL |= {k: ranked(scored(_cp, _near), LIST) for k in ("recommend_broadcast", "re
 SQL["recommend_all_items"] = ranked(scored(_cp, _near, unseen=False), LIST)
 SQL["recommend_sum"] = ranked(scored(_cp, _near, "sum(s * v)"), LIST)
 SQL["recommend_diversified"] = ranked(f'SELECT "user", z.item, score FROM ({scored(_cp, _near)}) AS z JOIN part ON p_partkey = z.item QUALIFY row_number() OVER (PARTITION BY "user", p_brand ORDER BY round(score, 9) DESC, z.item) <= 1', LIST)
-_docs = cut(swap(cut(V["doc_token"], 50)), 30)
-SQL["recommend_filtered_docs"] = ranked(f"SELECT * FROM ({scored('SELECT * FROM docs', top('SELECT * FROM docs', 'jaccard', 10))}) WHERE item IN (SELECT doc_id FROM labels WHERE toxic = 0)", 5)
-SQL["recommend_filtered_docs"] = f"WITH docs AS ({_docs}) " + SQL["recommend_filtered_docs"]
-SQL["recommend_filtered_docs_whole"] = f"WITH docs AS ({swap(V['doc_token'])}) " + ranked(f"SELECT * FROM ({scored('SELECT * FROM docs', top('SELECT * FROM docs', 'jaccard', 10))}) WHERE item IN (SELECT doc_id FROM labels WHERE toxic = 0)", 5)
+SQL["recommend_filtered_docs"] = f"WITH docs AS ({swap(V['doc_token'])}) " + ranked(f"SELECT * FROM ({scored('SELECT * FROM docs', top('SELECT * FROM docs', 'jaccard', 10))}) WHERE item IN (SELECT doc_id FROM labels WHERE toxic = 0)", 5)
+SQL["recommend_own_code"] = f'SELECT "user", item, {r("score", 8)} AS score FROM ({scored(V["cust_supp"], top(V["cust_supp"], "jaccard", NEIGHBORS), "max(s * v)")})'
 _old, _new = f'SELECT * FROM ({_cp}) WHERE "user" % 10 <> 0', f'SELECT * FROM ({_cp}) WHERE "user" % 10 = 0'
 SQL["recommend_new_users"] = ranked(scored(_new, top(_old, "jaccard", NEIGHBORS)), LIST)
 _cb = V["cust_brand"]
@@ -175,6 +177,9 @@ SELECT "user", item, reason, {r('s')} AS similarity, {r('value')} AS value, n::I
 SELECT l."user", l.item, k.neighbor AS reason, k.s, a.value, row_number() OVER (PARTITION BY l."user", l.item ORDER BY round(abs(k.s * a.value), 9) DESC, k.neighbor) AS n
 FROM l JOIN k ON k.item = l.item JOIN a ON a."user" = l."user" AND a.item = k.neighbor) WHERE n <= 2"""
 
+_parts = [f'SELECT "user", item, {w} * coalesce(score / nullif(max(abs(score)) OVER (PARTITION BY "user"), 0), 0) AS score FROM (SELECT *, row_number() OVER (PARTITION BY "user" ORDER BY round(score, 9) DESC, item) AS rank FROM ({scored(_cb, top(_cb, m, 5), unseen=False)}) WHERE score IS NOT NULL) WHERE rank <= 25' for m, w in (("jaccard", 0.7), ("cosine", 0.3))]
+SQL["blend_measures"] = ranked('SELECT "user", item, sum(score) AS score FROM (' + " UNION ALL ".join(_parts) + ") GROUP BY 1, 2", 5)
+
 # prediction
 _rt = V["rating"]
 _draw = f"md5(concat_ws('|', '{SEED}', \"user\"::VARCHAR, item::VARCHAR))"
@@ -182,12 +187,12 @@ _drawn = f"SELECT *, row_number() OVER (PARTITION BY \"user\" ORDER BY {_draw},
 _held = "k <= floor(h * 0.2::DOUBLE)"
 
 
-def train(view: str) -> str:
-    return f'SELECT "user", item, value FROM ({_drawn.format(view)}) WHERE NOT ({_held})'
+def train(view: str, held: str = _held) -> str:
+    return f'SELECT "user", item, value FROM ({_drawn.format(view)}) WHERE NOT ({held})'
 
 
-def test(view: str) -> str:
-    return f'SELECT "user", item, value FROM ({_drawn.format(view)}) WHERE {_held}'
+def test(view: str, held: str = _held) -> str:
+    return f'SELECT "user", item, value FROM ({_drawn.format(view)}) WHERE {held}'
 
 
 def _bucket(*keys: str) -> str:
@@ -239,12 +244,14 @@ SQL["errors_of_methods"] = " UNION ALL ".join(
 )
 
 
-def curve(k: int) -> str:
-    return " UNION ALL ".join(f"SELECT {p or 0}::INTEGER AS p, (SELECT count(*) FROM ({cut(train(_rt), p)})) AS interactions, {ERRORS} FROM ({predicted(cut(train(_rt), p), test(_rt), k)})" for p in [*CUTS_RATING, None])
+def curve(k: int, held: str = _held) -> str:
+    return " UNION ALL ".join(f"SELECT {p or 0}::INTEGER AS p, (SELECT count(*) FROM ({cut(train(_rt, held), p)})) AS interactions, {ERRORS} FROM ({predicted(cut(train(_rt, held), p), test(_rt, held), k)})" for p in [*CUTS_RATING, None])
 
 
 SQL["mae_by_cut"] = f"SELECT p, interactions, mae FROM ({curve(80)})"
 SQL["mae_rmse_by_cut"] = curve(50)
+SQL["mae_by_cut_of_users"] = curve(80, _modes["by_user"])
+SQL["errors_by_user"] = f'SELECT "user", count(*) AS n, {r("max(abs(actual - predicted))", 4)} AS error FROM ({_pred}) GROUP BY 1'
 SQL["recommend_baseline_weighted"] = f"""WITH a AS ({_rt}), {biases("a")}, nb AS ({top('SELECT * FROM a', 'pearson', NEIGHBORS, THRESHOLD)}),
 e AS (SELECT x."user", x.item, x.value - ({BASE}) AS v FROM a AS x {JOINS}),
 z AS (SELECT e."user", nb.item, {WEIGHTED} AS term FROM e JOIN nb ON e.item = nb.neighbor GROUP BY 1, 2),

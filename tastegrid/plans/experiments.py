@@ -21,22 +21,27 @@ def seconds(df: DataFrame) -> float:
 
 
 def runtime_curve(inter: DataFrame, ps: Sequence[int | None], measure: str = "pearson", k: int = 50, threshold: float | None = 0.01, strategy: str = "stripes") -> list[dict]:
-    """Seconds and emissions of the similarity pass for each cut."""
+    """Seconds and emissions of the similarity pass for each cut, the cut itself and the staging of its matrix included."""
     out = []
     for p in ps:
-        run = seconds(item_similarity(inter, measure, threshold, k, cut=p, strategy=strategy))
-        out.append({"p": p, "seconds": run, "emissions": pair_cost(inter, p).first()["emissions"]})
+        began = time.perf_counter()
+        seconds(item_similarity(inter, measure, threshold, k, cut=p, strategy=strategy))  # staging happens as the plan is made, and counts
+        out.append({"p": p, "seconds": time.perf_counter() - began, "emissions": pair_cost(inter, p).first()["emissions"]})
     return out
 
 
 def growth_curve(inter: DataFrame, parts: int = 9, **options) -> list[dict]:
-    """Seconds and emissions for a growing share of the users, chosen by hash: 1 of parts, 2 of parts, and so on."""
+    """Seconds and emissions for a growing share of the users, chosen by hash: 1 of parts, 2 of parts, and so on. With an option
+    cut, emissions are those after it."""
     own = F.pmod(F.xxhash64("user"), F.lit(parts))
+    options = {"measure": "pearson", "threshold": 0.01, "top_k": 50, "strategy": "stripes"} | options
     out = []
     for n in range(1, parts + 1):
         some = inter.filter(own < n)
-        cost = pair_cost(some).first()
-        out.append({"share": n / parts, "users": cost["users"], "emissions": cost["emissions"], "seconds": seconds(item_similarity(some, **({"measure": "pearson", "threshold": 0.01, "top_k": 50, "strategy": "stripes"} | options)))})
+        cost = pair_cost(some, options.get("cut")).first()
+        began = time.perf_counter()
+        seconds(item_similarity(some, **options))  # staging happens as the plan is made, and counts
+        out.append({"share": n / parts, "users": cost["users"], "emissions": cost["emissions"], "seconds": time.perf_counter() - began})
     return out
 
 

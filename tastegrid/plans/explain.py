@@ -24,6 +24,41 @@ def explain_exchanges(df: DataFrame) -> dict[str, int]:
     }
 
 
+def reads(df: DataFrame) -> dict[str, int]:
+    """Numbers of file scans, windows and joins of a plan, before exchanges are reused."""
+    text = plan_text(df)
+    count = lambda p: len(re.findall(p, text))
+    return {"scans": count(r"FileScan|InMemoryTableScan|LocalTableScan"), "windows": count(r"\bWindow \["), "joins": count(r"(SortMergeJoin|HashJoin|NestedLoopJoin)")}
+
+
+def exchange_bytes(df: DataFrame) -> dict[str, int]:
+    """Runs df and sums over its plan: shuffle_bytes and shuffle_records written. What a strategy costs the network, in figures."""
+    spark = df.sparkSession
+    store = spark._jsparkSession.sharedState().statusStore()
+    before = store.executionsCount()
+    df.write.format("noop").mode("overwrite").save()
+    spark.sparkContext._jsc.sc().listenerBus().waitUntilEmpty()
+    found = {"shuffle_bytes": 0, "shuffle_records": 0}
+    executions = store.executionsList()
+    for k in range(int(before), executions.size()):
+        execution = executions.apply(k)
+        values = store.executionMetrics(execution.executionId())
+        metrics = execution.metrics()
+        for m in (metrics.apply(i) for i in range(metrics.size())):
+            name = {"shuffle bytes written": "shuffle_bytes", "shuffle records written": "shuffle_records"}.get(m.name())
+            shown = values.get(m.accumulatorId())
+            if name and shown.isDefined():
+                found[name] += _number(shown.get())
+    return found
+
+
+def _number(shown: str) -> int:
+    """The total of a metric as Spark shows it, with its unit; sums over tasks stand on the second line."""
+    text = shown.split("\n")[-1].split("(")[0].strip().replace(",", "")
+    value, _, unit = text.partition(" ")
+    return round(float(value) * {"": 1, "B": 1, "KiB": 1 << 10, "MiB": 1 << 20, "GiB": 1 << 30, "TiB": 1 << 40}[unit.strip()])
+
+
 def pushed_filters(df: DataFrame) -> list[str]:
     return re.findall(r"PushedFilters: \[([^\]]*)\]", plan_text(df))
 

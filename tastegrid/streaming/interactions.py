@@ -2,7 +2,6 @@
 
 from __future__ import annotations
 
-import os
 from collections.abc import Iterator
 
 import pandas as pd
@@ -10,6 +9,8 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.streaming import StatefulProcessor, StatefulProcessorHandle
 
+from ..plans.staging import scratch  # noqa: F401  a folder for checkpoints and steps
+
 EVENT_SCHEMA = "event_id bigint, ts timestamp_ntz, user_id bigint, event_type string, value double, props string"
 
 
@@ -35,32 +36,68 @@ def distinct_events(events: DataFrame, watermark: str, keys: list[str]) -> DataF
 class IncrementalCooccurrence:
     """Co-occurrence counts kept up to date by batches of new (user, item) rows.
 
-    A batch adds pairs of new with known items of its users, and pairs among new ones; known pairs are never counted anew. Both
-    tables are versions in the folder, and a version is named only when both are written, so a lost batch is done again whole.
-    Rows already known are ignored, so a batch may be delivered twice."""
+    A batch adds pairs of new with known items of its users, and pairs among new ones; known pairs are never counted anew. What a
+    batch adds is a step of the folder, `v%08d` with the new rows and the new counts, and an empty file `done/v%08d` made last names
+    the step, so a lost batch is done again whole. Known rows and counts are those of all named steps, and an object made over the
+    same folder goes on from there. Rows already known are ignored, so a batch may be delivered twice. `compact` puts steps together;
+    it happens by itself every `merge_every` steps, so that a batch costs about its own size."""
+
+    ROWS, COUNTS = "user bigint, item bigint", "item_i bigint, item_j bigint, cooc bigint"
+
+    def __init__(self, spark: SparkSession, folder: str, merge_every: int = 20) -> None:
+        self.spark, self.folder, self.merge_every = spark, folder.rstrip("/"), merge_every
+        self._path = spark.sparkContext._jvm.org.apache.hadoop.fs.Path
+        self._fs = self._path(self.folder).getFileSystem(spark.sparkContext._jsc.hadoopConfiguration())
+
+    def steps(self) -> list[str]:
+        """Named steps that make up the present state: the last that was put together, and those after it."""
+        done = self._path(f"{self.folder}/done")
+        names = sorted(x.getPath().getName() for x in self._fs.listStatus(done)) if self._fs.exists(done) else []
+        whole = [k for k, n in enumerate(names) if n.endswith("-whole")]
+        return names[whole[-1] :] if whole else names
+
+    @property
+    def version(self) -> int:
+        names = self.steps()
+        return int(names[-1][1:9]) if names else 0
+
+    def _read(self, table: str, schema: str) -> DataFrame:
+        paths = [f"{self.folder}/{n}/{table}" for n in self.steps()]
+        return self.spark.read.schema(schema).parquet(*paths) if paths else self.spark.createDataFrame([], schema)
 
-    def __init__(self, spark: SparkSession, folder: str) -> None:
-        self.spark, self.folder, self.version = spark, folder.rstrip("/"), 0
-        self.histories = spark.createDataFrame([], "user bigint, item bigint")
-        self.pairs = spark.createDataFrame([], "item_i bigint, item_j bigint, cooc bigint")
+    @property
+    def histories(self) -> DataFrame:
+        return self._read("histories", self.ROWS)
+
+    @property
+    def pairs(self) -> DataFrame:
+        return self._read("pairs", self.COUNTS).groupBy("item_i", "item_j").agg(F.sum("cooc").alias("cooc"))
+
+    def _name(self, step: str) -> None:
+        self._fs.mkdirs(self._path(f"{self.folder}/done"))
+        self._fs.create(self._path(f"{self.folder}/done/{step}"), True).close()
 
     def process(self, batch: DataFrame, batch_id: int = 0) -> None:
-        known = self.histories
+        known, step = self.histories, f"v{self.version + 1:08d}"
         new = batch.select(F.col("user").cast("bigint").alias("user"), F.col("item").cast("bigint").alias("item")).distinct()
-        new = new.join(known, ["user", "item"], "left_anti").persist()
-        try:
-            a = new.select(F.col("user").alias("u"), F.col("item").alias("a"))
-            inside = a.join(new.select("user", F.col("item").alias("b")), (F.col("u") == F.col("user")) & (F.col("a") < F.col("b"))).select("a", "b")
-            across = a.join(known.select("user", F.col("item").alias("b")), F.col("u") == F.col("user")).select("a", "b")
-            fresh = inside.unionByName(across).select(F.least("a", "b").alias("item_i"), F.greatest("a", "b").alias("item_j"), F.lit(1).cast("bigint").alias("cooc"))
-            pairs = self.pairs.unionByName(fresh).groupBy("item_i", "item_j").agg(F.sum("cooc").alias("cooc"))
-            at = f"{self.folder}/v{self.version + 1:08d}"
-            known.unionByName(new).write.mode("overwrite").parquet(f"{at}/histories")
-            pairs.write.mode("overwrite").parquet(f"{at}/pairs")
-        finally:
-            new.unpersist()
-        self.version += 1
-        self.histories, self.pairs = self.spark.read.parquet(f"{at}/histories"), self.spark.read.parquet(f"{at}/pairs")
+        at = f"{self.folder}/{step}"
+        new.join(known, ["user", "item"], "left_anti").write.mode("overwrite").parquet(f"{at}/histories")
+        new = self.spark.read.schema(self.ROWS).parquet(f"{at}/histories")
+        a = new.select(F.col("user").alias("u"), F.col("item").alias("a"))
+        inside = a.join(new.select("user", F.col("item").alias("b")), (F.col("u") == F.col("user")) & (F.col("a") < F.col("b"))).select("a", "b")
+        across = a.join(known.select("user", F.col("item").alias("b")), F.col("u") == F.col("user")).select("a", "b")
+        fresh = inside.unionByName(across).groupBy(F.least("a", "b").alias("item_i"), F.greatest("a", "b").alias("item_j")).agg(F.count("*").alias("cooc"))
+        fresh.write.mode("overwrite").parquet(f"{at}/pairs")
+        self._name(step)
+        if len(self.steps()) >= self.merge_every:
+            self.compact()
+
+    def compact(self) -> None:
+        """Puts all steps together as one, which the state then begins with."""
+        step = f"v{self.version + 1:08d}-whole"
+        self.histories.write.mode("overwrite").parquet(f"{self.folder}/{step}/histories")
+        self.pairs.write.mode("overwrite").parquet(f"{self.folder}/{step}/pairs")
+        self._name(step)
 
     def run(self, stream: DataFrame, checkpoint: str) -> None:
         """Works through all that a stream of (user, item) rows holds now."""
@@ -113,12 +150,3 @@ def recommend_stream(stream: DataFrame, neighbors: DataFrame, checkpoint: str, s
 def late_rows(query) -> int:
     """Rows that a finished query dropped as too late."""
     return sum(int(op.numRowsDroppedByWatermark) for p in query.recentProgress for op in p.stateOperators)
-
-
-def scratch(spark: SparkSession, name: str) -> str:
-    """A folder for checkpoints and versions: under spark.checkpoint.dir, or a local one where that is unset."""
-    import tempfile
-    import uuid
-
-    shared = spark.sparkContext.getConf().get("spark.checkpoint.dir")
-    return f"{shared.rstrip('/')}/{name}-{uuid.uuid4().hex[:12]}" if shared else os.path.join(tempfile.mkdtemp(prefix="tastegrid-"), name)
