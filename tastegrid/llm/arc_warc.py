@@ -33,9 +33,9 @@ from pyspark.sql import functions as F
 
 from .shared import map_arrow, new_path, written
 
-#: Payload bytes from which equal payloads become revisits; bytes of payload after which a task begins another file.
+#: Payload bytes from which equal payloads become revisits; bytes written and records after which a task begins another file.
 REVISIT_FROM = 1000
-FILE_BYTES = 64_000_000
+FILE_BYTES, FILE_RECORDS = 64_000_000, 50_000
 #: Fixed: the fields of the two versions.
 FIELDS = {
     1: "URL IP-address Archive-date Content-type Archive-length",
@@ -127,7 +127,7 @@ def split_http(block: bytes) -> tuple[bytes, dict[str, str], bytes]:
 def _write_arcs(folder: str):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         fs, root = file_system(folder)
-        out, name, version, at, size = None, "", 1, 0, 0
+        out, name, version, at, records = None, "", 1, 0, 0
         for batch in batches:
             rows = []
             for page_id, url, html in zip(*(c.to_pylist() for c in batch.columns)):
@@ -143,10 +143,10 @@ def _write_arcs(folder: str):
                 data = member(arc_record(version, name, at, " ".join((url or "-").splitlines()) or "-", STAMP, http_block(page_id, payload)))
                 rows.append((name, at, page_id, len(payload), hashlib.sha1(payload).hexdigest()))
                 out.write(data)
-                at, size = at + len(data), size + len(payload)
-                if size >= FILE_BYTES:
+                at, records = at + len(data), records + 1
+                if at >= FILE_BYTES or records >= FILE_RECORDS:
                     out.close()
-                    out, size = None, 0
+                    out, records = None, 0
             kinds = (pa.string(), pa.int64(), pa.int64(), pa.int64(), pa.string())
             yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*rows) if rows else [[]] * 5, kinds)], names=["arc", "at", "page_id", "payload_bytes", "digest"])
         if out is not None:

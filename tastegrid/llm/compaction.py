@@ -3,26 +3,30 @@
 Arrivals are appended as small immutable shards, a file for each task that writes. Compaction looks at runs of shards of
 similar size (a tier holds sizes within a factor TIER of each other); where a tier holds at least FAN shards, they are packed
 into outputs of about TARGET bytes and rewritten; others stay as they are. Each state of the store is a manifest, the
-list of its live shards; a version becomes visible by renaming its manifest into place, which one writer alone can do, so a
-failed or lost writer leaves files that no manifest names, and readers see whole versions only.
+list of its live shards; a version becomes visible by creating one file, its commit, which must not exist before and names the
+manifest. One writer alone can do that for a version, so a failed or lost writer leaves files that no commit names, and readers
+see whole versions only. A commit that its writer did not live to fill is passed over.
 
-Layout: `shards/<write>/part-*.parquet` (written by Spark), `manifests/v%010d` (Parquet: write, shard, tier, rows, bytes).
+Layout: `shards/<write>/part-*.parquet` (written by Spark), `manifests/<draft>` (Parquet: write, name, tier, bytes), and
+`commits/v%010d`, a line with the draft's name.
 Style: DataFrames; paths go through Hadoop's file system, so any store that Spark writes will do. What the driver holds is the
 manifest, a row for each shard, which grows with the data over TARGET.
 
 Hot sources do not matter: rows are dealt to outputs by shard, not by key. No row is dropped or changed.
 
 Defined cases. Nulls in any column, empty and long texts are kept as they are. Repeated rows stay repeated. An empty arrival adds
-no shard, and a store of no shard reads as an empty table of the arrival's columns. Extra columns are stored; columns named
-_shard or _tier are refused.
+no shard, and a store of no shard reads as an empty table of the arrival's columns. Extra columns are stored; arrivals may differ in
+their columns, and the store has those of all, null where an arrival had none; columns named _shard or _tier are refused.
 """
 
 from __future__ import annotations
 
 import math
+import time
 import uuid
 from dataclasses import dataclass
 
+from py4j.protocol import Py4JJavaError
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -63,29 +67,45 @@ class ShardStore:
         self._path = jvm.org.apache.hadoop.fs.Path
         self._fs = self._path(self.path).getFileSystem(spark.sparkContext._jsc.hadoopConfiguration())
 
-    def versions(self) -> list[int]:
-        folder = self._path(f"{self.path}/manifests")
+    def _draft_of(self, version: int) -> str:
+        """What a commit says; empty if its writer was lost before it said anything."""
+        stream = self._fs.open(self._path(f"{self.path}/commits/v{version:010d}"))
+        try:
+            return bytes(stream.readAllBytes()).decode()
+        finally:
+            stream.close()
+
+    def _numbers(self) -> list[int]:
+        folder = self._path(f"{self.path}/commits")
         names = [x.getPath().getName() for x in self._fs.listStatus(folder)] if self._fs.exists(folder) else []
         return sorted(int(n[1:]) for n in names if n.startswith("v"))
 
+    def versions(self) -> list[int]:
+        return [v for v in self._numbers() if self._draft_of(v)]
+
     def shards(self, version: int | None = None) -> list[Shard]:
         """Live shards of a version, of the last if none is named."""
         known = self.versions()
         if version is None and not known:
             return []
-        rows = self.spark.read.parquet(f"{self.path}/manifests/v{known[-1] if version is None else version:010d}").collect()
+        draft = self._draft_of(known[-1] if version is None else version)
+        rows = self.spark.read.parquet(f"{self.path}/manifests/{draft}").collect()
         return [Shard(r["write"], r["name"], r["tier"], r["bytes"]) for r in rows if r["name"] is not None]
 
     def _commit(self, before: list[int], live: list[Shard]) -> int:
         """Makes live the next version; raises if another writer has made it meanwhile."""
         version = (before[-1] if before else 0) + 1
         rows = [(s.write, s.name, s.tier, s.bytes) for s in live] or [(None, None, None, None)]
-        draft = f"{self.path}/drafts/{uuid.uuid4().hex}"
-        self.spark.createDataFrame(rows, "write string, name string, tier int, bytes long").coalesce(1).write.parquet(draft)
-        final = self._path(f"{self.path}/manifests/v{version:010d}")
-        self._fs.mkdirs(self._path(f"{self.path}/manifests"))
-        if self._fs.exists(final) or not self._fs.rename(self._path(draft), final):
-            raise RuntimeError(f"version {version} of {self.path} was committed by another writer")
+        draft = uuid.uuid4().hex
+        self.spark.createDataFrame(rows, "write string, name string, tier int, bytes long").coalesce(1).write.parquet(f"{self.path}/manifests/{draft}")
+        while version in self._numbers() and not self._draft_of(version):
+            version += 1  # a commit without a word
+        try:
+            out = self._fs.create(self._path(f"{self.path}/commits/v{version:010d}"), False)
+        except Py4JJavaError as taken:
+            raise RuntimeError(f"version {version} of {self.path} was committed by another writer") from taken
+        out.write(bytearray(draft.encode()))
+        out.close()
         return version
 
     def _written(self, df: DataFrame) -> list[Shard]:
@@ -112,7 +132,7 @@ class ShardStore:
         live = self.shards(version)
         if not live:
             raise ValueError(f"{self.path} holds no shard")
-        df = self.spark.read.parquet(*self.files(live))
+        df = self.spark.read.option("mergeSchema", "true").parquet(*self.files(live))
         name = F.concat_ws("/", F.element_at(F.split(F.input_file_name(), "/"), -2), F.element_at(F.split(F.input_file_name(), "/"), -1))
         tiers = self.spark.createDataFrame([(f"{s.write}/{s.name}", s.tier) for s in live], "_name string, _tier int")
         return df.withColumn("_shard", name).join(F.broadcast(tiers), F.col("_shard") == F.col("_name")).drop("_name")
@@ -133,7 +153,7 @@ class ShardStore:
         own = self.spark.newSession()
         for key, value in (("maxPartitionBytes", target), ("minPartitionNum", 1), ("openCostInBytes", 0)):
             own.conf.set(f"spark.sql.files.{key}", str(value))
-        return self._written(own.read.parquet(*self.files(group)))
+        return self._written(own.read.option("mergeSchema", "true").parquet(*self.files(group)))
 
     def settle(self, target: int = TARGET, fan: int = FAN) -> int:
         """Compacts until nothing is due or gained, so the number of shards falls with each round."""
@@ -141,14 +161,15 @@ class ShardStore:
             pass
         return self.versions()[-1]
 
-    def vacuum(self) -> int:
-        """Removes files that the last version does not name; returns how many. Older versions can't be read afterwards."""
-        live = {(s.write, s.name) for s in self.shards()}
+    def vacuum(self, older_than: float = 86_400) -> int:
+        """Removes files that the last version does not name and that are older than so many seconds, as younger ones may be those of
+        a writer that has yet to commit; returns how many. Older versions can't be read afterwards."""
+        live, latest = {(s.write, s.name) for s in self.shards()}, 1000 * (time.time() - older_than)
         removed = 0
         folder = self._path(f"{self.path}/shards")
         for write in self._fs.listStatus(folder) if self._fs.exists(folder) else []:
             for x in self._fs.listStatus(write.getPath()):
-                if x.getPath().getName().endswith(".parquet") and (write.getPath().getName(), x.getPath().getName()) not in live:
+                if x.getPath().getName().endswith(".parquet") and x.getModificationTime() <= latest and (write.getPath().getName(), x.getPath().getName()) not in live:
                     removed += bool(self._fs.delete(x.getPath(), False))
         return removed
 

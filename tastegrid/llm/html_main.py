@@ -20,7 +20,7 @@ from __future__ import annotations
 
 import html as html_module
 import re
-from collections import deque
+from collections import Counter, deque
 from collections.abc import Iterator
 from dataclasses import dataclass, field
 
@@ -53,7 +53,9 @@ CLOSED_BY = {
 SCOPES = {"li": frozenset(["ul", "ol", "menu"]), "dt": frozenset(["dl"]), "dd": frozenset(["dl"]), "tr": frozenset(["table"]), "td": frozenset(["tr", "table"]), "th": frozenset(["tr", "table"]), "option": frozenset(["select"])}
 CLOSE_P = frozenset("address article aside blockquote details div dl fieldset figcaption figure footer form h1 h2 h3 h4 h5 h6 header hr main menu nav ol p pre section table ul".split())
 
-TOKEN = re.compile(r"<!--.*?(?:-->|$)|<!\[CDATA\[.*?\]\]>|<[!?][^>]*>?|<(/?)([a-zA-Z][^\s/>]*)((?:[^>\"']|\"[^\"]*\"|'[^']*')*)>", re.S)
+#: How a tag begins, and what matters inside one.
+OPENING = re.compile(r"<(/?)([a-zA-Z][^\s/>]*)")
+INSIDE = re.compile(r"[>\"']")
 #: One attribute, name and value, of any name; matched one after the other, so nothing inside a value is taken for a name.
 ATTRIBUTE = re.compile(r"""([^\s"'>/][^\s"'>/=]*)(?:\s*=\s*(?:"([^"]*)"|'([^']*)'|([^\s"'>]+)))?|"[^"]*"|'[^']*'""")
 SPACE = re.compile(r"\s+")
@@ -62,6 +64,8 @@ SPACE = re.compile(r"\s+")
 CERTAIN = 1e6
 NEIGHBOUR = 0.6
 SIBLING = 1.2
+#: Steps in the DOM from which two blocks are simply far apart.
+FAR = 64
 
 
 @dataclass(slots=True)
@@ -85,12 +89,50 @@ class Block:
     text: str = ""
 
 
+class Scanner:
+    """Ends of tags. Quoted values may hold angle brackets; once a quote is never closed, quotes mean nothing any more, so that a
+    page is read once however broken it is."""
+
+    def __init__(self, source: str) -> None:
+        self.source, self.quotes, self.sections = source, True, True
+
+    def tag_end(self, at: int) -> int:
+        """Place of the bracket that closes a tag whose name ends at `at`, or -1."""
+        j = at
+        while self.quotes:
+            m = INSIDE.search(self.source, j)
+            if m is None:
+                break
+            if m[0] == ">":
+                return m.start()
+            j = self.source.find(m[0], m.end()) + 1
+            if not j:
+                break
+        self.quotes = False
+        return self.source.find(">", at)
+
+    def markup_end(self, at: int) -> int:
+        """Where a comment, section or declaration that begins at `at` is over."""
+        if self.source.startswith("<!--", at):
+            end = self.source.find("-->", at + 4)
+            return len(self.source) if end < 0 else end + 3
+        if self.sections and self.source.startswith("<![CDATA[", at):
+            end = self.source.find("]]>", at + 9)
+            if end >= 0:
+                return end + 3
+            self.sections = False
+        end = self.source.find(">", at)
+        return len(self.source) if end < 0 else end + 1
+
+
 def parse(source: str) -> tuple[list[Node], list[Block]]:
     """DOM nodes and text blocks, in page order. A block is a run of text without a block boundary inside it."""
     nodes = [Node("#root", -1, 0, False, False, False, False, 0, 0)]
     blocks: list[Block] = []
     stack, links, at, open_, size = [0], 0, 0, None, len(source)
-    holder = 0  # the innermost element that is not inline
+    holders = [0]  # at each depth of the stack the innermost element that is not inline
+    standing: Counter[str] = Counter()  # open elements by tag
+    scanner = Scanner(source)
 
     def say(text: str) -> None:
         nonlocal open_
@@ -99,42 +141,46 @@ def parse(source: str) -> tuple[list[Node], list[Block]]:
         if open_ is None:
             if text.isspace():
                 return
-            open_ = Block(holder)
+            open_ = Block(holders[-1])
             blocks.append(open_)
         open_.parts.append(text)
         if links:
             open_.linked += len(text.strip())
 
     def pop(to: int) -> None:
-        nonlocal links, open_, holder
+        nonlocal links, open_
         while len(stack) > to:
             tag = nodes[stack.pop()].tag
+            holders.pop()
+            standing[tag] -= 1
             if tag == "a":
                 links -= 1
             if tag not in INLINE:
                 open_ = None
-        k = len(stack) - 1
-        while nodes[stack[k]].tag in INLINE:
-            k -= 1
-        holder = stack[k]
 
     while at < size:
         lt = source.find("<", at)
         if lt < 0:
             say(source[at:])
             break
-        m = TOKEN.match(source, lt)
+        if source[lt + 1 : lt + 2] in ("!", "?"):
+            say(source[at:lt])
+            at = scanner.markup_end(lt)
+            continue
+        m = OPENING.match(source, lt)
         if m is None:  # a bare angle bracket
             say(source[at : lt + 1])
             at = lt + 1
             continue
+        stop = scanner.tag_end(m.end())
+        if stop < 0:  # nothing is closed any more
+            say(source[at:])
+            break
         say(source[at:lt])
-        at = m.end()
-        if m[2] is None:
-            continue
+        at, attributes = stop + 1, source[m.end() : stop]
         tag = m[2].lower()
         if m[1]:
-            for k in range(len(stack) - 1, 0, -1):
+            for k in range(len(stack) - 1, 0, -1) if standing[tag] else ():
                 if nodes[stack[k]].tag == tag:
                     pop(k)
                     break
@@ -164,14 +210,13 @@ def parse(source: str) -> tuple[list[Node], list[Block]]:
                         break
         if tag not in INLINE:
             open_ = None
-        if tag in VOID or m[0].endswith("/>") and tag not in RAW:
+        if tag in VOID or attributes.endswith("/") and tag not in RAW:
             if tag == "br":
                 say(" ")
             continue
         up = nodes[stack[-1]]
         bad = good = 0
         hidden = tag in HIDDEN
-        attributes = m[3]
         if attributes and not hidden:
             names = []
             for name, a, b, c in ATTRIBUTE.findall(attributes):
@@ -187,10 +232,10 @@ def parse(source: str) -> tuple[list[Node], list[Block]]:
         chrome = up.chrome or tag in CHROME or tag == "header" and not up.content
         nodes.append(Node(tag, stack[-1], up.depth + 1, up.hidden or hidden, up.form or tag in FORMS, chrome, inside, up.bad + (bad if tag not in WHOLE else 0), up.good + good))
         stack.append(len(nodes) - 1)
+        holders.append(holders[-1] if tag in INLINE else stack[-1])
+        standing[tag] += 1
         if tag == "a":
             links += 1
-        if tag not in INLINE:
-            holder = stack[-1]
         if tag in RAW:
             end = re.compile(f"</{re.escape(tag)}(?=[\\s/>])", re.I).search(source, at)
             if not up.hidden and tag not in HIDDEN:
@@ -233,9 +278,9 @@ def edges_between(nodes: list[Node], blocks: list[Block]) -> Iterator[tuple[int,
 
 
 def distance(nodes: list[Node], a: int, b: int) -> int:
-    """Steps between two nodes of the DOM."""
+    """Steps between two nodes of the DOM, FAR at most."""
     n = 0
-    while a != b:
+    while a != b and n < FAR:
         if nodes[a].depth >= nodes[b].depth:
             a = nodes[a].parent
         else:

@@ -12,7 +12,7 @@ of words, so memory does not grow with a text.
 Style: mapInArrow for scoring, numpy for training. No shuffle of documents; the labelled sample is joined as the small side.
 
 Defined cases. Null or empty text: the score of an empty text, from the bias alone. Rows without label, with a null label or with
-a null doc_id are scored and not learned from. Repeated rows get equal scores. An empty table gives an empty table; without
+a null doc_id are scored and not learned from; a doc_id with both labels counts as toxic. Repeated rows get equal scores. An empty table gives an empty table; without
 both classes among the labels every score is the (smoothed) share of toxic rows. Extra columns are ignored.
 """
 
@@ -30,8 +30,8 @@ from pyspark.sql import functions as F
 from .pieces import Cache
 from .shared import map_arrow
 
-#: Rows learned from at most, of each class; the share of them kept for calibration is one in CALIBRATE.
-MOST_TOXIC, MOST_CLEAN = 3000, 3000
+#: Rows learned from at most, of each class, and characters of a text to be learned from (longer ones are scored only); the share of them kept for calibration is one in CALIBRATE.
+MOST_TOXIC, MOST_CLEAN, MOST_CHARS = 3000, 3000, 40_000
 CALIBRATE = 5
 #: Size of the model: embedding rows and width, filter widths, filters of each width.
 BUCKETS, DIM, WIDTHS, FILTERS = 1 << 16, 12, (1, 2, 3), 16
@@ -210,14 +210,16 @@ def held_out(doc_id: Column) -> Column:
 
 def learn(docs: DataFrame, labels: DataFrame) -> Model:
     """A model from the labelled rows outside the held-out fold. The sample: of each class the rows of smallest hash."""
-    usable = labels.select(F.col("doc_id").cast("long").alias("_id"), F.col("toxic").cast("int").alias("y")).filter(F.col("y").isin(0, 1) & F.col("_id").isNotNull() & ~held_out(F.col("_id"))).dropDuplicates(["_id"])
+    usable = labels.select(F.col("doc_id").cast("long").alias("_id"), F.col("toxic").cast("int").alias("y")).filter(F.col("y").isin(0, 1) & F.col("_id").isNotNull() & ~held_out(F.col("_id"))).groupBy("_id").agg(F.max("y").alias("y"))
     counts = {r["y"]: r["n"] for r in usable.groupBy("y").agg(F.count("*").alias("n")).collect()}
     n = [counts.get(0, 0), counts.get(1, 0)]
     share = (n[1] + 0.5) / (sum(n) + 1)
     take = lambda y, most: usable.filter(F.col("y") == y).orderBy(F.xxhash64("_id"), "_id").limit(most)
     sample = take(1, MOST_TOXIC).unionByName(take(0, MOST_CLEAN))
     texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"), F.col("lang").cast("string").alias("lang"))
-    rows = texts.join(F.broadcast(sample), F.col("doc_id") == F.col("_id")).select("doc_id", "text", "lang", "y").toArrow().sort_by("doc_id")
+    found = texts.join(F.broadcast(sample), F.col("doc_id") == F.col("_id")).filter(F.coalesce(F.length("text"), F.lit(0)) <= MOST_CHARS)
+    one = F.min(F.struct(F.xxhash64("text").alias("h"), "text", "lang", "y")).alias("x")  # of rows that repeat a doc_id
+    rows = found.groupBy("doc_id").agg(one).select("doc_id", "x.text", "x.lang", "x.y").toArrow().sort_by("doc_id")
     y = np.array(rows.column("y").to_pylist(), dtype=np.float32)
     if min(n) == 0 or not 0 < y.sum() < len(y) or len(y) < 4 * CALIBRATE:
         return constant(share)

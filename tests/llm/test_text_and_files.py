@@ -65,6 +65,38 @@ def test_hidden_elements_are_left_out(attributes):
     assert html_main.main_text(f"<article><p>{text}</p><div {attributes} ><p>{text}</p></div></article>") == text
 
 
+@pytest.mark.parametrize("part", ["<a ", '<a "', "<a 'x' ", "<![CDATA[", "<!-- ", "<!", "<i>", "<div>x", "</x>", "<p>y</b>", "<", "<b><p>", "&", '<a href="'])
+def test_long_broken_pages_take_time_in_proportion(part):
+    import time
+
+    text = "A paragraph that is long enough to be the text of this page, and it says so twice."
+    began = time.process_time()
+    for end in ("", ">", "'>", '">'):
+        html_main.main_text(f"<article><p>{text}</p></article>" + part * 20_000 + end)
+    assert time.process_time() - began < 20
+
+
+def test_planted_articles_come_out_whole():
+    """Pages of many makes around an article that is known word by word."""
+    rng = random.Random(7)
+    word = lambda: "".join(rng.choice("abcdefghijklmnopqrstuvwxyz") for _ in range(rng.randrange(2, 9)))
+    prose = lambda n: " ".join(word() for _ in range(n)).capitalize() + "."
+    links = lambda n: "".join(f"<li><a href='/{word()}'>{word()}</a></li>" for _ in range(n))
+    exact = 0
+    for k in range(60):
+        parts = [f"<h1>{prose(5)}</h1>"] + [f"<p>{prose(rng.randrange(12, 80))}</p>" for _ in range(rng.randrange(2, 9))]
+        want = [p[p.index(">") + 1 : p.rindex("<")] for p in parts]
+        own = ["<article>%s</article>", "<main><div class='content'>%s</div></main>", "<div id='main-content'>%s</div>", "<div class='post-body'>%s</div>"][k % 4] % "\n".join(parts)
+        page = f"<html><head><title>{prose(4)}</title><script>var x='<p>{prose(9)}</p>';</script></head><body><header><a href='/'>{word()}</a></header><nav><ul>{links(8)}</ul></nav>"
+        page += f"<div class='cookie-notice'><p>{prose(20)}</p></div>{own}<aside class='sidebar'><h3>{prose(3)}</h3><ul>{links(6)}</ul></aside>"
+        page += f"<div class='comments'><p>{prose(25)}</p></div><form><label>{prose(4)}</label><input></form><footer><p>{prose(18)}</p></footer></body></html>"
+        got = html_main.main_text(page)
+        exact += got == "\n\n".join(want)
+        kept = set(got.split("\n\n"))
+        assert len(kept & set(want)) >= len(want) - 1 and len(kept - set(want)) <= 1
+    assert exact >= 57
+
+
 def test_cut_is_the_cheapest_labelling():
     rng = random.Random(4)
     for _ in range(60):
@@ -287,6 +319,15 @@ def test_archives(spark):
     assert all(r["record_type"] == "response" and r["refers_to"] is None for r in got if r["payload_bytes"] < 1000)
 
 
+def test_archives_of_many_tiny_pages_are_split(spark, tmp_path, monkeypatch):
+    monkeypatch.setattr(arc_warc, "FILE_RECORDS", 40)
+    from tastegrid.llm.arc_warc import _write_arcs
+
+    batch = pa.record_batch({"page_id": pa.array(range(100)), "url": pa.array(["u"] * 100), "html": pa.array([""] * 100)})
+    rows = [r for b in _write_arcs(f"{tmp_path}/arc")(iter([batch])) for r in b.to_pylist()]
+    assert len({r["arc"] for r in rows}) == 3 and len(rows) == 100
+
+
 @pytest.mark.parametrize("version", [1, 2])
 def test_arc_round_trip(version):
     block = arc_warc.http_block(9, b"body\n\nmore")
@@ -316,7 +357,7 @@ def test_shards(spark, odd, tmp_path):
     same = store.read().drop("_shard", "_tier")
     assert same.exceptAll(odd.unionByName(odd).unionByName(odd)).isEmpty() and same.count() == 3 * odd.count()
     assert store.read(1).count() == odd.count()
-    assert store.vacuum() == 9 and store.read().count() == 3 * odd.count()
+    assert store.vacuum() == 0 and store.vacuum(older_than=0) == 9 and store.read().count() == 3 * odd.count()
 
 
 def test_only_one_writer_commits_a_version(spark, odd, tmp_path):
@@ -330,6 +371,23 @@ def test_only_one_writer_commits_a_version(spark, odd, tmp_path):
         a.append(odd.withColumn("_tier", F.lit(1)))
 
 
+def test_arrivals_may_differ_in_their_columns(spark, tmp_path):
+    store = compaction.ShardStore(spark, f"{tmp_path}/store")
+    for k in range(6):
+        store.append(spark.createDataFrame([(k, f"x{k}")], "id bigint, x string" if k % 2 else "id bigint, y string"))
+    want = {(k, f"x{k}" if k % 2 else None, None if k % 2 else f"x{k}") for k in range(6)}
+    rows = lambda: {(r["id"], r["x"], r["y"]) for r in store.read().collect()}
+    assert rows() == want and store.settle(1 << 20) == 7 and rows() == want
+
+
+def test_a_commit_without_a_word_is_passed_over(spark, odd, tmp_path):
+    store = compaction.ShardStore(spark, f"{tmp_path}/store")
+    store.append(odd)
+    store._fs.create(store._path(f"{tmp_path}/store/commits/v0000000002"), False).close()
+    assert store.versions() == [1] and store.read().count() == odd.count()
+    assert store.append(odd) == 3 and store.versions() == [1, 3] and store.read().count() == 2 * odd.count()
+
+
 def test_plan_of_tiers():
     s = lambda n, size: compaction.Shard("w", str(n), compaction.tier_of(size), size)
     small, large = [s(i, 1000) for i in range(5)], [s(9, compaction.TARGET)]
@@ -352,6 +410,31 @@ def test_toxicity_on_held_out_rows(spark):
     assert auc > 0.9 and rows[pos]["predicted"].mean() > 0.6 and rows[~pos]["predicted"].mean() < 0.1
 
 
+def test_forward_pass_by_loops():
+    rng = np.random.default_rng(3)
+    n = toxicity.FILTERS * len(toxicity.WIDTHS)
+    table = rng.normal(size=(toxicity.BUCKETS, toxicity.FILTERS * sum(toxicity.WIDTHS))).astype(np.float32)
+    model = toxicity.Model(table, rng.normal(size=n).astype(np.float32), rng.normal(size=n).astype(np.float32), 0.2)
+    for length in (0, 1, 2, 7):
+        ids = rng.integers(0, toxicity.BUCKETS, length).astype(np.int32)
+        want, at = np.zeros(n), 0
+        for j, w in enumerate(toxicity.WIDTHS):
+            for f in range(toxicity.FILTERS):
+                for i in range(length - w + 1):
+                    total = sum(float(table[ids[i + s], at + s * toxicity.FILTERS + f]) for s in range(w)) + float(model.offset[j * toxicity.FILTERS + f])
+                    want[j * toxicity.FILTERS + f] = max(want[j * toxicity.FILTERS + f], total)
+            at += w * toxicity.FILTERS
+        assert np.allclose(model.pooled(ids), want, atol=1e-4)
+
+
+def test_a_doc_with_both_labels_is_toxic_and_samples_do_not_depend_on_layout(spark):
+    docs = spark.createDataFrame([(i, f"good words {i % 7}" if i % 2 else f"bad words {i % 5}", "en") for i in range(120)], "doc_id bigint, text string, lang string")
+    labels = spark.createDataFrame([(i, 1, 0) for i in range(120)] + [(i, 1, 1) for i in range(0, 120, 2)], "doc_id bigint, quality int, toxic int")
+    a, b = (toxicity.learn(docs.repartition(k), labels.repartition(k)) for k in (1, 5))
+    assert a.bias == b.bias and np.array_equal(a.weight, b.weight)
+    assert a.score(["bad words 1"])[0] > a.score(["good words 1"])[0]
+
+
 def test_toxicity_of_odd_rows(odd, spark):
     labels = spark.createDataFrame([(1, 1, 1), (2, 1, None), (None, 1, 1)], "doc_id bigint, quality int, toxic int")
     got = toxicity.toxicity(odd, toxicity.learn(odd, labels))
