@@ -33,9 +33,9 @@ from .shared import map_arrow
 
 #: Bytes of a word from which the heap is used, and words of one recursive query.
 LONG_WORD = 256
-WORDS = 30_000
+WORDS = 15_000
 #: Bytes of texts encoded at a time.
-BATCH_BYTES = 1_200_000
+BATCH_BYTES = 1_000_000
 
 #: The recursion. Rows: a word's tokens. Each step finds the word's best pair (rank above, position below) and contracts it.
 CONTRACT = """
@@ -91,7 +91,7 @@ class Codec:
         shown = [t.decode("latin-1").replace("\x00", ZERO) for t in self.ranks]
         self._table("vocabulary", pa.table({"id": pa.array(list(self.ranks.values()), pa.int64()), "shown": shown}))
         self.tokens, self.rank_of = pa.array(list(self.ranks), pa.binary()), np.array(list(self.ranks.values()), dtype=np.int64)
-        self.known = Known()
+        self.known = Known(100_000)
 
     def _table(self, name: str, rows: pa.Table) -> None:
         self.db.register("_rows", rows)

@@ -56,12 +56,30 @@ def _remove_all() -> None:
             return
 
 
+#: Rows that Spark hands to a Python worker at a time while a table is written. Its own setting is for narrow rows; rows here hold
+#: texts or sets, and both sides keep a batch outside the heap.
+BATCH_ROWS = 1000
+_BATCH = "spark.sql.execution.arrow.maxRecordsPerBatch"
+
+
+@contextlib.contextmanager
+def arrow_batches(spark: SparkSession, rows: int = BATCH_ROWS) -> Iterator[None]:
+    """Batches of so many rows at most inside; the session's own setting comes back afterwards."""
+    before = spark.conf.get(_BATCH)
+    spark.conf.set(_BATCH, str(min(rows, int(before)) if int(before) > 0 else rows))
+    try:
+        yield
+    finally:
+        spark.conf.set(_BATCH, before)
+
+
 def written(df: DataFrame, name: str) -> DataFrame:
     """df as a Parquet table in the shared folder: cuts lineage, survives lost executors and gives later joins a known size.
     `discard` removes it again."""
     spark = df.sparkSession
     path = new_path(spark, name)
-    df.write.parquet(path)
+    with arrow_batches(spark):
+        df.write.parquet(path)
     out = spark.read.schema(df.schema).parquet(path)
     out._tastegrid_path = path
     return out
