@@ -242,6 +242,18 @@ def test_sketches_are_near_the_counts(spark, sf):
         assert sketched[r["item"]] == pytest.approx(r["n"], rel=0.1)
 
 
+def test_frequent_items_are_the_exact_ones_while_the_sketch_holds_all(spark, sf):
+    from tastegrid.catalog import QUERIES
+
+    exact = views.cust_brand(spark, sf).groupBy("item").count().collect()
+    want = sorted(((r["item"], r["count"]) for r in exact), key=lambda x: (-x[1], x[0]))
+    assert [tuple(r) for r in QUERIES["approx_frequent"](spark, sf).collect()] == want[:10]
+    tied = spark.createDataFrame([(u, f"i{i}", 1.0) for i in range(50) for u in range(3 if i < 7 else 2)], "user int, item string, value double")
+    ranked = sorted((f"i{i}" for i in range(50)), key=lambda x: (int(x[1:]) > 6, x))
+    for parts in (1, 5):
+        assert [r["item"] for r in relational.frequent_items(tied.repartition(parts), 9).collect()] == ranked[:9]
+
+
 def test_sensitivity_ranks_over_ranges(spark, sf):
     got = cost.cut_sensitivity(views.cust_part(spark, sf), [CUTS_CUST_PART[0], None]).toPandas()
     one = got[got["p"] == 0].sort_values("rank")
