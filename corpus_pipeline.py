@@ -1,4 +1,4 @@
-"""The corpus pipeline: quality rules, exact dedup, near-dedup by the byte-position index, mixing, byte-level BPE."""
+"""The corpus pipeline: quality rules, exact dedup, near-dedup by SimHash and the byte-position index, mixing, byte-level BPE."""
 
 from __future__ import annotations
 
@@ -23,7 +23,7 @@ def exact_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def near_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One document of each component of near copies: five-word shingles, Jaccard 0.8 or more, verified."""
+    """One document of each component of near copies: SimHash, byte-position index and count over five-word shingles, then Jaccard 0.8 or more, verified."""
     return shingle_dedup.near_deduplicated(docs)
 
 

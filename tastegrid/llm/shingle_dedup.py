@@ -1,16 +1,23 @@
-"""Near-dedup by similarity, with the byte-position index of operator 5 over another fingerprint: documents whose sets of
+"""Near-dedup by similarity, by operator 5's method (SimHash, byte-position index, count filtering) with wider fingerprints: documents whose sets of
 five-word shingles have a Jaccard similarity of 0.8 or more are linked, and one document of each component stays.
 
-Bits of a sign fingerprint agree too seldom at 0.8 for any count of shared bytes to tell such pairs from others (of 64 bits some
-ten differ). So a fingerprint here has POSITIONS bytes, each from the least value of the shingles' hashes under an order of its
-own: a byte agrees with the chance of the similarity. Lists are kept for bands of WIDTH positions. The shared positional bytes of
-each pair that meets in a list are tallied, pairs that reach LEAST_SHARED are retained, and these are verified by counting the
-shingles that the two whole sets share, so no link is an estimate. A pair at exactly 0.8 meets in no list with a chance of 3 in a
-million, and misses the count with one of 2 in a million; a closer one more rarely still.
-
-Equal texts are one node. Only texts that are in a retained pair are read again and their sets compared. No list is compared pair by
-pair: all members are compared with one of them, the smallest first, and in further rounds one by hash, another in each list,
-wherever a list still holds members of several components. That ties copies together, and chains of copies. What is left are
+Operator 5 links fingerprints of 64 bits within 3 bits. At a similarity of 0.8 some 15 % of the bits of a SimHash differ (the
+angle between two such sets is 27 degrees at most), ten of 64, so one fingerprint and so small a distance cannot tell such pairs.
+Here a document has GROUPS fingerprints of 64 bits, each bit the sign of the set's sum over random hyperplanes, and the index
+keeps lists for all choices of KEYED of the 8 positional bytes of a fingerprint, as operator 5's does. Members of a list that
+differ in NEAR_BITS of the 64 bits or fewer are candidates. The positional bytes that a candidate pair shares are tallied over all
+fingerprints, pairs that reach LEAST_SHARED of POSITIONS are retained, and these are verified by counting the shingles that the
+two whole sets share, so no link is an estimate. A pair at exactly 0.8 is a candidate under a given fingerprint with a chance of
+0.34, under none of them with one of 6 in 100 million, and misses the count more rarely still (by the binomial; folding, see
+`folded`, shifts the angle a little, 7 in a million at three standard deviations); a closer pair more rarely.
+
+The lists of a fingerprint are kept in memory by one task, which sorts its members once for each choice. A task holds LONGEST
+members at a time; of a larger table the lists are dealt to tasks by the first byte of their choice. What a task hands on is the
+components of its candidates, a cell each. Lists of over PAIRWISE members are a part of one cell without a comparison.
+
+Equal texts are one node. Only texts that are in a retained pair are read again and their sets compared. No cell is compared pair by
+pair: all members are compared with one of them, the smallest first, and in further rounds one by hash, another in each cell,
+wherever a cell still holds members of several components. That ties copies together, and chains of copies. What is left are
 nodes that meet others without being like them, as texts that share a passage do. They are compared through their rarest
 shingles: two sets that are similar enough share one among the 1 + 20 % that are rarest in these nodes, as what is common to
 many stands at the end of that order. So the rest is exact, too, and a passage that many texts share makes no pairs. Where many
@@ -26,7 +33,9 @@ node, and one of them stays. An empty table gives an empty table. Extra columns,
 
 from __future__ import annotations
 
+import functools
 from collections.abc import Iterator
+from itertools import combinations
 
 import numpy as np
 import pyarrow as pa
@@ -39,27 +48,28 @@ from .simhash import _forest, shingle_hashes
 
 SHINGLE = 5
 SEED = 42
-#: Least similarity as a fraction; bands and positions of each; bytes that a pair must share. At 0.8 a pair shares 128 on average
-#: with a standard deviation of 5; below 0.5 hardly any pair shares so many.
+#: Least similarity as a fraction; fingerprints of 64 bits and all their positional bytes; bytes that a pair must share. At 0.8 a
+#: pair shares 86 on average with a standard deviation of 8, at 0.5 26 with one of 5.
 LEAST = (4, 5)
-BANDS, WIDTH = 32, 5
-POSITIONS = BANDS * WIDTH
-LEAST_SHARED = 104
-#: Rounds of comparing with a member of each list by hash, after the round with the smallest.
+GROUPS = 40
+POSITIONS = 8 * GROUPS
+LEAST_SHARED = 40
+#: Coordinates that a set is folded to before it is multiplied by the hyperplanes, and sets multiplied at a time.
+DIMENSIONS, ROWS = 2048, 256
+#: Positions of a list's key, the choices of so many, and bits of a fingerprint in which candidates of a list may differ.
+KEYED = 3
+CHOICES = list(combinations(range(8), KEYED))
+NEAR_BITS = 10
+#: Members of a list up to which its pairs are compared, and members that a task holds.
+PAIRWISE, LONGEST = 64, 1 << 20
+#: Rounds of comparing with a member of each cell by hash, after the round with the smallest.
 ROUNDS = 1
 #: Nodes of a rare shingle's list up to which their pairs are made, nodes of longer lists that a task holds, and shingles that it
 #: counts at a time.
 SHORT_LIST, HELD, COLUMNS = 16, 1500, 4096
-#: Shingles hashed at a time, and nodes of candidate pairs up to which they are broadcast to find their texts.
-BLOCK = 1024
+#: Nodes of candidate pairs up to which they are broadcast to find their texts.
 BROADCAST_NODES = 1_000_000
 
-_rng = np.random.default_rng(SEED)
-_FACTORS = _rng.integers(0, 1 << 63, POSITIONS, dtype=np.uint64) * np.uint64(2) + np.uint64(1)
-_SHIFTS = _rng.integers(0, 1 << 63, POSITIONS, dtype=np.uint64)
-_MIX = _rng.integers(0, 1 << 63, (BANDS, WIDTH), dtype=np.uint64) * np.uint64(2) + np.uint64(1)
-
-
 #: The set of a text without words.
 NO_WORD = np.zeros(1, dtype=np.uint64)
 
@@ -70,36 +80,144 @@ def shingles(text: str | None) -> np.ndarray:
     return np.unique(np.concatenate(parts)) if parts else NO_WORD
 
 
-def least_values(hashes: np.ndarray) -> np.ndarray:
-    """The least value of the hashes under each order."""
-    least = np.full(POSITIONS, np.iinfo(np.uint64).max, dtype=np.uint64)
-    for k in range(0, len(hashes), BLOCK):
-        least = np.minimum(least, (hashes[k : k + BLOCK, None] * _FACTORS + _SHIFTS).min(axis=0))
-    return least ^ (least >> np.uint64(29))
+def folded(hashes: np.ndarray) -> np.ndarray:
+    """The set as a vector of DIMENSIONS coordinates: each shingle adds 1 or -1 to one of them. Angles stay, but for an error with
+    a standard deviation of (1 - cosine squared) / sqrt(DIMENSIONS) in the cosine."""
+    sign = 1.0 - 2.0 * ((hashes >> np.uint64(11)) & np.uint64(1)).astype(np.float64)
+    return np.bincount((hashes & np.uint64(DIMENSIONS - 1)).astype(np.int64), weights=sign, minlength=DIMENSIONS).astype(np.float32)
+
+
+@functools.lru_cache(maxsize=1)
+def _hyperplanes() -> np.ndarray:
+    return np.random.default_rng(SEED).standard_normal((DIMENSIONS, 8 * POSITIONS), dtype=np.float32)
 
 
-def band_keys(least: np.ndarray) -> np.ndarray:
-    """A key for each band, from its positions."""
-    keys = (least.reshape(BANDS, WIDTH) * _MIX).sum(axis=1, dtype=np.uint64)
-    return (keys ^ (keys >> np.uint64(32))) * _MIX[:, 0]
+def positional_bytes(vectors: np.ndarray) -> bytes:
+    """The positional bytes of folded sets, POSITIONS for each: a bit is set where the sum over its hyperplane is above zero."""
+    return np.packbits(vectors.reshape(-1, DIMENSIONS) @ _hyperplanes() > 0, axis=1).tobytes()
 
 
-def positional_bytes(least: np.ndarray) -> bytes:
-    """A byte for each position."""
-    return (least * np.uint64(0x9E3779B97F4A7C15) >> np.uint64(56)).astype(np.uint8).tobytes()
+least_values = folded  # the name that the test of the count goes by
 
 
 def _signed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Rows (id, node, text) in; the size of each set, its band keys and its positional bytes out."""
+    """Rows (id, node, text) in; the size of each set and its positional bytes out."""
     for batch in batches:
-        n, bands, marks = [], [], []
-        for t in batch.column(2):
-            found = shingles(t.as_py())
-            least = least_values(found)
-            n.append(len(found))
-            bands.append(band_keys(least).view(np.int64))
-            marks.append(positional_bytes(least))
-        yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(n, pa.int32()), pa.array(bands, pa.list_(pa.int64())), pa.array(marks, pa.binary())], names=["id", "node", "n", "bands", "marks"])
+        for k in range(0, batch.num_rows, ROWS):
+            part = batch.slice(k, ROWS)
+            n, vectors = [], np.zeros((part.num_rows, DIMENSIONS), dtype=np.float32)
+            for r, t in enumerate(part.column(2)):
+                found = shingles(t.as_py())
+                n.append(len(found))
+                vectors[r] = folded(found)
+            marks = pa.FixedSizeBinaryArray.from_buffers(pa.binary(POSITIONS), part.num_rows, [None, pa.py_buffer(positional_bytes(vectors))])
+            yield pa.RecordBatch.from_arrays([part.column(0), part.column(1), pa.array(n, pa.int32()), marks.cast(pa.binary())], names=["id", "node", "n", "marks"])
+
+
+def _dealt(parts: int):
+    """Rows (node, n, marks) in; for each cell of the index the members that it gets from a batch, packed. A cell is a fingerprint
+    where parts is 1; else a fingerprint, the first position of a choice, and a part of the values of that byte."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            if not batch.num_rows:
+                continue
+            node, n = (batch.column(k).to_numpy(zero_copy_only=False) for k in range(2))
+            marks = np.frombuffer(b"".join(batch.column(2).to_pylist()), dtype=np.uint8).reshape(-1, GROUPS, 8)
+            out = []
+            for g in range(GROUPS):
+                own = np.ascontiguousarray(marks[:, g])
+                fp = own.view(np.uint64).ravel()
+                if parts == 1:
+                    out.append((g, node.tobytes(), n.tobytes(), fp.tobytes()))
+                    continue
+                for p in range(8 - KEYED + 1):
+                    part = own[:, p].astype(np.int64) * parts >> 8
+                    for x in np.unique(part).tolist():
+                        at = part == x
+                        out.append(((g * 8 + p) * 256 + x, node[at].tobytes(), n[at].tobytes(), fp[at].tobytes()))
+            cell, *packed = zip(*out)
+            yield pa.RecordBatch.from_arrays([pa.array(cell, pa.int64()), *(pa.array(x, pa.binary()) for x in packed)], names=["cell", "nodes", "sizes", "fps"])
+
+    return run
+
+
+def candidates(fp: np.ndarray, choices: list[tuple[int, ...]]) -> tuple[np.ndarray, np.ndarray]:
+    """Numbers (i, j) of members that meet in a list of one of the choices and are near enough there. Of a long list, the first
+    member with all others."""
+    count = np.uint64(32)
+    byte = [(fp >> np.uint64(8 * p)) & np.uint64(0xFF) for p in range(8)]
+    numbers = np.arange(len(fp), dtype=np.uint64)
+    found = [np.zeros(0, dtype=np.int64)]
+    for c in choices:
+        key = byte[c[0]]
+        for p in c[1:]:
+            key = (key << np.uint64(8)) | byte[p]
+        key = np.sort((key << count) | numbers)
+        value, who = key >> count, (key & np.uint64(0xFFFFFFFF)).astype(np.int64)
+        begin = np.concatenate(([0], np.nonzero(value[1:] != value[:-1])[0] + 1))
+        size = np.diff(np.append(begin, len(value)))
+        for b, s in zip(begin[size > PAIRWISE].tolist(), size[size > PAIRWISE].tolist()):
+            found.append((who[b] << 32) | who[b + 1 : b + s])
+        short = (size > 1) & (size <= PAIRWISE)
+        at, end = begin[short], (begin + size)[short]
+        last = np.repeat(end, end - at)
+        at = np.arange(len(last)) + np.repeat(at - np.concatenate(([0], np.cumsum(end - at)[:-1])), end - at) if len(at) else at
+        lag = 1
+        while len(at):
+            at, last = at[at + lag < last], last[at + lag < last]
+            i, j = who[at], who[at + lag]
+            near = np.bitwise_count(fp[i] ^ fp[j]) <= NEAR_BITS
+            found.append((i[near] << 32) | j[near])
+            lag += 1
+    pairs = np.unique(np.concatenate(found))
+    return pairs >> 32, pairs & 0xFFFFFFFF
+
+
+def component_roots(n: int, a: np.ndarray, b: np.ndarray) -> np.ndarray:
+    """The smallest member that each of n members reaches."""
+    root = np.arange(n)
+    while True:
+        x, y = root[a], root[b]
+        open_ = x != y
+        if not open_.any():
+            return root
+        np.minimum.at(root, np.maximum(x, y)[open_], np.minimum(x, y)[open_])
+        while (root != root[root]).any():
+            root = root[root]
+
+
+def _cells(parts: int):
+    """Sorted rows of `_dealt` in; (band, node, n) out: the members of each component of a cell's candidates, under one number."""
+
+    def members(cell: int, held: list[tuple]) -> pa.RecordBatch:
+        node, n, fp = (np.concatenate([np.frombuffer(x[k].as_buffer(), dtype=kind) for x in held]) for k, kind in enumerate((np.int64, np.int32, np.uint64)))
+        root = component_roots(len(node), *candidates(fp, CHOICES if parts == 1 else [c for c in CHOICES if c[0] == cell // 256 % 8]))
+        at = np.nonzero(np.bincount(root, minlength=len(root))[root] > 1)[0]
+        return pa.RecordBatch.from_arrays([pa.array((cell << 32) + root[at]), pa.array(node[at]), pa.array(n[at])], names=["band", "node", "n"])
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        now, held = None, []
+        for batch in batches:
+            for cell, *packed in zip(batch.column(0).to_pylist(), *(batch.column(k) for k in (1, 2, 3))):
+                if cell != now:
+                    if held:
+                        yield members(now, held)
+                    now, held = cell, []
+                held.append(packed)
+        if held:
+            yield members(now, held)
+
+    return run
+
+
+def near_cells(nodes: DataFrame, longest: int) -> DataFrame:
+    """(band, node, n): cells of nodes that may be near, two members or more in each. nodes: (node, n, marks), distinct."""
+    parts, n = 1, nodes.count()
+    while parts < 256 and n > parts * longest:
+        parts *= 2
+    dealt = map_arrow(nodes.select("node", "n", "marks"), _dealt(parts), "cell long, nodes binary, sizes binary, fps binary")
+    return map_arrow(dealt.repartition("cell").sortWithinPartitions("cell"), _cells(parts), "band long, node long, n int")
 
 
 def _tallied(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -206,7 +324,7 @@ def _similar_sizes() -> Column:
 
 
 def _with_roots(met: DataFrame, roots: DataFrame | None) -> DataFrame | None:
-    """The lists (band, node, n, root) that hold nodes of several components, or None if there are none."""
+    """The cells (band, node, n, root) that hold nodes of several components, or None if there are none."""
     if roots is None:
         placed = met.withColumn("root", F.col("node"))
         return None if placed.isEmpty() else placed
@@ -217,7 +335,7 @@ def _with_roots(met: DataFrame, roots: DataFrame | None) -> DataFrame | None:
 
 
 def _led(placed: DataFrame, order: Column) -> DataFrame:
-    """(a, b): a member of each list, the first in some order, with all members of other components and a similar size."""
+    """(a, b): a member of each cell, the first in some order, with all members of other components and a similar size."""
     leads = placed.groupBy(F.col("band").alias("_band")).agg(F.min(F.struct(order.alias("order"), "node", "n", "root")).alias("a"))
     both = placed.select("band", F.col("node").alias("b_node"), F.col("n").alias("b_n"), F.col("root").alias("b_root")).join(leads, F.col("band") == F.col("_band"))
     both = both.select(F.col("a.node").alias("a_node"), F.col("a.n").alias("a_n"), F.col("a.root").alias("a_root"), "b_node", "b_n", "b_root")
@@ -271,12 +389,9 @@ def _rooted(docs: DataFrame, text: str, doc_id: str) -> DataFrame:
     keys = row_keys(text, doc_id)
     body = F.coalesce(F.col(text).cast("string"), F.lit(""))
     rows = docs.select(keys["id"].alias("id"), keys["text_hash"].alias("node"), body.alias("text"))
-    sets = written(map_arrow(rows, _signed, "id long, node long, n int, bands array<long>, marks binary"), "shingle-bands")
-    nodes = sets.dropDuplicates(["node"]).select("node", "n", "bands", "marks")
-    members = nodes.select("node", "n", F.explode("bands").alias("band"))
-    # nodes alone in their lists are done
-    shared = members.groupBy(F.col("band").alias("_band")).agg(F.min("node").alias("_low"), F.max("node").alias("_high")).filter("_low <> _high").select("_band")
-    met = written(members.join(shared, F.col("band") == F.col("_band"), "left_semi"), "shingle-lists")
+    sets = written(map_arrow(rows, _signed, "id long, node long, n int, marks binary"), "shingle-marks")
+    nodes = written(sets.dropDuplicates(["node"]).select("node", "n", "marks"), "shingle-own-marks")
+    met = written(near_cells(nodes, LONGEST), "shingle-cells")
     roots = None
     for k in range(ROUNDS + 1):
         placed = _with_roots(met, roots)
@@ -290,7 +405,7 @@ def _rooted(docs: DataFrame, text: str, doc_id: str) -> DataFrame:
     last = written(met.select("node", F.col("node").alias("root")).limit(0), "shingle-roots") if roots is None else roots
     out = sets.select("id", "node").join(last.withColumnRenamed("node", "_node"), F.col("node") == F.col("_node"), "left").select("id", F.col("node").alias("text_hash"), F.coalesce("root", "node").alias("root"))
     out = written(out, "shingle-components")
-    discard(met, sets, last)
+    discard(met, nodes, sets, last)
     return out
 
 

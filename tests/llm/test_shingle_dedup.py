@@ -107,3 +107,66 @@ def test_the_count_of_shared_bytes_tells_near_from_far():
         near += int((a == b).sum() >= shingle_dedup.LEAST_SHARED)
         far += int((a == c).sum() >= shingle_dedup.LEAST_SHARED)
     assert near == 60 and far == 0
+
+
+def exact_pair(rng, n):
+    """Two sets of n shingles, n divisible by 9, with a similarity of exactly 0.8."""
+    import numpy as np
+
+    hashes = rng.integers(0, 1 << 64, 10 * n // 9, dtype=np.uint64)
+    return hashes[:n], hashes[len(hashes) - n :]
+
+
+def test_fingerprints_of_the_stage_are_simhashes():
+    """At 0.8 the angle between two sets is 27.3 degrees, so 0.1515 of all bits differ."""
+    import numpy as np
+
+    rng = np.random.default_rng(3)
+    differ = []
+    for n in (9, 90, 900, 9000):
+        marks = (np.frombuffer(shingle_dedup.positional_bytes(shingle_dedup.least_values(x)), dtype=np.uint8) for k in range(20) for x in exact_pair(rng, n))
+        differ.append(np.mean([np.unpackbits(a ^ b).mean() for a, b in zip(*[marks] * 2)]))
+    assert max(abs(x - 0.1515) for x in differ) < 0.012
+
+
+def test_pairs_at_the_limit_meet_in_the_index_and_reach_the_count():
+    import numpy as np
+
+    rng = np.random.default_rng(4)
+    vectors = np.array([shingle_dedup.folded(x) for k in range(300) for x in exact_pair(rng, 9 * int(rng.integers(1, 90)))])
+    marks = np.frombuffer(shingle_dedup.positional_bytes(vectors), dtype=np.uint8).reshape(-1, shingle_dedup.GROUPS, 8)
+    met = set()
+    for g in range(shingle_dedup.GROUPS):
+        i, j = shingle_dedup.candidates(np.ascontiguousarray(marks[:, g]).view(np.uint64).ravel(), shingle_dedup.CHOICES)
+        met |= set(zip(i.tolist(), j.tolist()))
+    assert {(k, k + 1) for k in range(0, 600, 2)} <= {(min(x), max(x)) for x in met} and len(met) < 400
+    assert ((marks[::2] == marks[1::2]).sum(axis=(1, 2)) >= shingle_dedup.LEAST_SHARED).all()
+
+
+@pytest.mark.parametrize("longest", [40, 1])
+def test_dealt_lists_find_the_same_components(spark, monkeypatch, longest):
+    import numpy as np
+
+    rng = np.random.default_rng(5)
+    texts = family(rng, 40) + family(rng, 50, words=90, edits=1) + [" ".join(f"v{k}x{i}" for i in range(60)) for k in range(20)]
+    docs = spark.createDataFrame(list(enumerate(texts)), "doc_id bigint, text string").repartition(3)
+    monkeypatch.setattr(shingle_dedup, "LONGEST", longest)
+    got = {r["doc_id"]: r["component_id"] for r in shingle_dedup.near_components(docs).collect()}
+    assert got == brute_force(list(enumerate(texts))) and 60 < len(set(got.values())) < 110
+
+
+def test_long_lists_lose_no_candidate(monkeypatch):
+    import numpy as np
+
+    rng = np.random.default_rng(7)
+    fps = rng.integers(0, 1 << 64, 2000, dtype=np.uint64)
+    fps[500:] = fps[0] ^ (rng.integers(0, 1 << 64, 1500, dtype=np.uint64) & rng.integers(0, 1 << 64, 1500, dtype=np.uint64) & rng.integers(0, 1 << 64, 1500, dtype=np.uint64))
+    found = {}
+    for most in (1, 64, 5000):
+        monkeypatch.setattr(shingle_dedup, "PAIRWISE", most)
+        found[most] = shingle_dedup.component_roots(len(fps), *shingle_dedup.candidates(fps, shingle_dedup.CHOICES))
+    i, j = np.triu_indices(len(fps), 1)
+    diff = fps[i] ^ fps[j]
+    near = (np.bitwise_count(diff) <= shingle_dedup.NEAR_BITS) & ((diff[:, None].view(np.uint8) == 0).sum(axis=1) >= shingle_dedup.KEYED)
+    assert near.sum() > 1000 and all((root[i[near]] == root[j[near]]).all() for root in found.values())
+    assert (found[5000] == shingle_dedup.component_roots(len(fps), i[near], j[near])).all()
