@@ -14,6 +14,7 @@ from tastegrid.catalog import CUTS_CUST_PART
 from tastegrid.operators import baselines, cost, cut, evaluation, pairs, passes, predict, recommend, relational, similarity, sparsify
 from tastegrid.plans import staging
 from tastegrid.plans.explain import exchange_bytes, plan_text, reads
+from tastegrid.schema import rounded_half_up
 from tastegrid.sources import views
 from tastegrid.streaming import interactions as st
 
@@ -184,6 +185,12 @@ def test_predictions_are_the_same_with_and_without_a_broadcast(spark, sf, monkey
     near.unpersist()
 
 
+def test_a_half_goes_up_whatever_the_order_of_a_sum(spark):
+    hair = 2.220446049250313e-16
+    rows = spark.createDataFrame([(x + k * hair,) for x in (1.39375, 0.41875) for k in (-2, 0, 2)], "x double")
+    assert [r["x"] for r in rows.select(rounded_half_up("x", 4).alias("x")).collect()] == [1.3938] * 3 + [0.4188] * 3
+
+
 def test_errors_by_a_measure_of_ones_own(spark):
     rows = spark.createDataFrame([(1, 1, 4.0, 3.0), (1, 2, 2.0, 4.0), (2, 1, 5.0, 5.0)], "user bigint, item bigint, actual double, predicted double")
     got = {r["user"]: (r["n"], r["error"]) for r in evaluation.error_by_user(rows, lambda a, p: (a - p).abs().max()).collect()}
