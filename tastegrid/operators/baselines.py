@@ -64,55 +64,69 @@ def bruteforce_similarity(inter: DataFrame, measure: str | Measure, max_items: i
     return forth.unionByName(ready.select(F.col("item_j").alias("item_i"), F.col("item_i").alias("item_j"), (measure.reversed(pair) + F.lit(0.0)).alias("similarity")))
 
 
+def _ranges(starts: np.ndarray, which: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Places of all entries of some rows, and of each the row's number among them; starts: where the rows' entries begin."""
+    sizes = starts[which + 1] - starts[which]
+    own = np.repeat(np.arange(len(which)), sizes)
+    return np.arange(len(own)) + np.repeat(starts[which] - np.cumsum(sizes) + sizes, sizes), own
+
+
 def local_item_knn(train: DataFrame, test: DataFrame, k: int = 50, threshold: float | None = None, co_raters: bool = False, max_cells: int = 50_000_000):
-    """A single-machine item-based recommender over a dense matrix: (user, item, actual, predicted) as a pandas frame. co_raters:
-    correlation over shared users only. Raises TooLarge where users times items, items squared, or rows to predict exceed
-    max_cells; sizes are counted on the cluster before anything comes to the driver."""
+    """A single-machine item-based recommender that walks from an item over its users to their items, and holds known ratings only:
+    (user, item, actual, predicted) as a pandas frame. co_raters: correlation over shared users only. Raises TooLarge where known
+    ratings or rows to predict exceed max_cells; both are counted on the cluster before anything comes to the driver."""
     import pandas as pd
 
-    n_users, n_items = train.agg(F.countDistinct("user"), F.countDistinct("item")).first()
-    if max(n_users, n_items) * n_items > max_cells:
-        raise TooLarge(f"{n_users} users and {n_items} items; {max_cells} cells allowed")
+    if train.limit(max_cells + 1).count() > max_cells:
+        raise TooLarge(f"over {max_cells} known ratings")
     if test.limit(max_cells + 1).count() > max_cells:
         raise TooLarge(f"over {max_cells} rows to predict")
-    rows = train.select("user", "item", "value").toPandas()
-    users, items = pd.Index(sorted(rows["user"].unique())), pd.Index(sorted(rows["item"].unique()))
-    a = np.zeros((len(users), len(items)))
-    known = np.zeros_like(a, dtype=bool)
-    u, i = users.get_indexer(rows["user"]), items.get_indexer(rows["item"])
-    a[u, i], known[u, i] = rows["value"], True
-    mu = rows["value"].mean()
-    n_i = known.sum(0)
-    b_i = np.where(known, a - mu, 0).sum(0) / np.maximum(n_i, 1)
-    b_u = np.where(known, a - mu - b_i, 0).sum(1) / np.maximum(known.sum(1), 1)
-    base = mu + b_u[:, None] + b_i[None, :]
-    means = np.where(known, a, 0).sum(0) / np.maximum(n_i, 1)
-    c = np.where(known, a - means, 0)
-    if co_raters:
-        top, square = c.T @ c, (c * c).T @ known
-        sim = top / np.sqrt(np.maximum(square * square.T, 1e-300))
-        sim[np.isclose(square * square.T, 0)] = np.nan
-    else:
-        length = np.sqrt((c * c).sum(0))
-        unit = c / np.where(length > 0, length, np.nan)
-        sim = np.nan_to_num(unit).T @ np.nan_to_num(unit)
-        sim[np.isnan(unit).all(0), :] = sim[:, np.isnan(unit).all(0)] = np.nan
-    sim[(known.T.astype(np.float64) @ known) == 0] = np.nan
-    np.fill_diagonal(sim, np.nan)
-    if threshold is not None:
-        sim[sim < threshold] = np.nan
-    order = np.argsort(-np.nan_to_num(np.round(sim, 9), nan=-np.inf), axis=1, kind="stable")[:, :k]
-    rest = np.where(known, a - base, 0)
-    out = []
-    for user, item, actual in test.select("user", "item", "value").toPandas().itertuples(index=False):
-        x, y = users.get_indexer([user])[0], items.get_indexer([item])[0]
-        if x < 0 or y < 0:
-            out.append((user, item, actual, mu + (b_u[x] if x >= 0 else 0) + (b_i[y] if y >= 0 else 0)))
-            continue
-        near = order[y][~np.isnan(sim[y][order[y]]) & known[x][order[y]]]
-        weight = sim[y][near].sum()
-        out.append((user, item, actual, base[x, y] + (float(sim[y][near] @ rest[x][near]) / weight if weight else 0.0)))
-    return pd.DataFrame(out, columns=["user", "item", "actual", "predicted"])
+    rows, asked = (x.select("user", "item", "value").toArrow().to_pandas() for x in (train, test))
+    (u, users), (i, items) = (pd.factorize(rows[c], sort=True) for c in ("user", "item"))
+    order = np.lexsort((i, u))
+    u, i, v = u[order], i[order], rows["value"].to_numpy(dtype=np.float64)[order]
+    n_users, n_items = len(users), len(items)
+    by_user = np.concatenate([[0], np.cumsum(np.bincount(u, minlength=n_users))])
+    by_item = np.concatenate([[0], np.cumsum(np.bincount(i, minlength=n_items))])
+    of_item = np.argsort(i, kind="stable")  # entries in the order of items
+    n_i, n_u = np.maximum(np.diff(by_item), 1), np.maximum(np.diff(by_user), 1)
+    mu = v.mean() if len(v) else 0.0
+    b_i = np.bincount(i, v - mu, n_items) / n_i
+    b_u = np.bincount(u, v - mu - b_i[i], n_users) / n_u
+    rest = v - (mu + b_u[u] + b_i[i])
+    c = v - (np.bincount(i, v, n_items) / n_i)[i]
+    length = np.sqrt(np.bincount(i, c * c, n_items))
+    flat = np.maximum.reduceat(v[of_item], by_item[:-1]) == np.minimum.reduceat(v[of_item], by_item[:-1]) if n_items else np.zeros(0, dtype=bool)
+    side = c if co_raters else c / np.where(flat, 1.0, length)[i]
+    x, y = users.get_indexer(asked["user"]), items.get_indexer(asked["item"])
+    known = (x >= 0) & (y >= 0)
+    predicted = mu + np.where(x >= 0, b_u[x], 0.0) + np.where(y >= 0, b_i[y], 0.0) if len(v) else np.full(len(asked), mu)
+    places = np.nonzero(known)[0]
+    places = places[np.argsort(y[places], kind="stable")]
+    weights = np.zeros(n_items)
+    for here in np.split(places, np.nonzero(np.diff(y[places]))[0] + 1) if len(places) else []:
+        item = y[here[0]]
+        entries = of_item[by_item[item] : by_item[item + 1]]
+        at, own = _ranges(by_user, u[entries])
+        others, mine = i[at], side[entries][own]
+        sim = np.bincount(others, side[at] * mine, n_items)
+        if co_raters:
+            square = np.bincount(others, mine * mine, n_items) * np.bincount(others, side[at] ** 2, n_items)
+            sim = np.where(np.isclose(square, 0), np.nan, sim / np.sqrt(np.maximum(square, 1e-300)))
+        else:
+            sim[flat] = np.nan
+            sim[:] = np.nan if flat[item] else sim
+        sim[np.bincount(others, minlength=n_items) == 0] = np.nan
+        sim[item] = np.nan
+        near = np.nonzero(~np.isnan(sim) if threshold is None else sim >= threshold)[0]
+        near = near[np.argsort(-np.round(sim[near], 9), kind="stable")[:k]]
+        weights[near] = sim[near]
+        at, own = _ranges(by_user, x[here])
+        s = weights[i[at]]
+        weight, term = np.bincount(own, s, len(here)), np.bincount(own, s * rest[at], len(here))
+        predicted[here] += np.divide(term, weight, out=np.zeros(len(here)), where=weight != 0)
+        weights[near] = 0.0
+    return pd.DataFrame({"user": asked["user"], "item": asked["item"], "actual": asked["value"], "predicted": predicted})
 
 
 def als_reference(train: DataFrame, test: DataFrame, rank: int = 10, seed: int = 42) -> DataFrame:
