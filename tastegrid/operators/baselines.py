@@ -84,7 +84,8 @@ def local_item_knn(train: DataFrame, test: DataFrame, k: int = 50, threshold: fl
     rows, asked = (x.select("user", "item", "value").toArrow().to_pandas() for x in (train, test))
     (u, users), (i, items) = (pd.factorize(rows[c], sort=True) for c in ("user", "item"))
     order = np.lexsort((i, u))
-    u, i, v = u[order], i[order], rows["value"].to_numpy(dtype=np.float64)[order]
+    u, i, v = u[order].astype(np.int32), i[order].astype(np.int32), rows["value"].to_numpy(dtype=np.float64)[order]
+    del rows, order
     n_users, n_items = len(users), len(items)
     by_user = np.concatenate([[0], np.cumsum(np.bincount(u, minlength=n_users))])
     by_item = np.concatenate([[0], np.cumsum(np.bincount(i, minlength=n_items))])
@@ -98,9 +99,10 @@ def local_item_knn(train: DataFrame, test: DataFrame, k: int = 50, threshold: fl
     length = np.sqrt(np.bincount(i, c * c, n_items))
     flat = np.maximum.reduceat(v[of_item], by_item[:-1]) == np.minimum.reduceat(v[of_item], by_item[:-1]) if n_items else np.zeros(0, dtype=bool)
     side = c if co_raters else c / np.where(flat, 1.0, length)[i]
+    del c, v
     x, y = users.get_indexer(asked["user"]), items.get_indexer(asked["item"])
     known = (x >= 0) & (y >= 0)
-    predicted = mu + np.where(x >= 0, b_u[x], 0.0) + np.where(y >= 0, b_i[y], 0.0) if len(v) else np.full(len(asked), mu)
+    predicted = mu + np.where(x >= 0, b_u[x], 0.0) + np.where(y >= 0, b_i[y], 0.0) if n_users else np.full(len(asked), mu)
     places = np.nonzero(known)[0]
     places = places[np.argsort(y[places], kind="stable")]
     weights = np.zeros(n_items)
