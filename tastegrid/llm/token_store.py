@@ -38,6 +38,7 @@ from pyspark.sql import functions as F
 
 from .pieces import Known, cut, lines_of, put_together, slices
 from .shared import map_arrow, new_path, written
+from .short_words import ShortWords, shown_bytes
 
 #: Id that ends a document; ids of the rolling window; a boundary falls on one position in AVERAGE (a power of two), at least LEAST
 #: ids and at most MOST apart.
@@ -68,13 +69,28 @@ class Encoder:
         self.begins, self.known = np.zeros(size, dtype=bool), Known()
         if self.cuts:
             space = self.tool.pre_tokenizer.pre_tokenize_str(" ")[0][0]  # how the library shows a space
-            self.begins[[i for token, i in self.tool.get_vocab(with_added_tokens=False).items() if token.startswith(space)]] = True
+            vocab = self.tool.get_vocab(with_added_tokens=False)
+            self.begins[[i for token, i in vocab.items() if token.startswith(space)]] = True
+        model = own["model"]
+        plain = self.cuts and model["type"] == "BPE" and not any(model.get(k) for k in ("dropout", "continuing_subword_prefix", "end_of_word_suffix", "ignore_merges"))
+        pairs = [tuple(m.split(" ")) if isinstance(m, str) else tuple(m) for m in model["merges"]] if plain else []
+        self.words = ShortWords(vocab, pairs) if pairs and all(c in vocab for c in shown_bytes()) else None
 
     def _whole(self, texts: list[str]) -> list[np.ndarray]:
         return [np.array(e.ids, dtype=self.kind) for e in self.tool.encode_batch_fast(texts, add_special_tokens=False)]
 
     def _bodies(self, bodies: pa.StringArray) -> pa.ListArray:
-        """Ids of each body behind a space."""
+        """Ids of each body behind a space; short words by numpy, which takes a third of the library's time."""
+        simple = self.words.simple(bodies) if self.words is not None else np.zeros(len(bodies), dtype=bool)
+        if not simple.any():
+            return self._others(bodies)
+        back = np.empty(len(bodies), dtype=np.int64)
+        back[np.concatenate((np.nonzero(simple)[0], np.nonzero(~simple)[0]))] = np.arange(len(bodies))
+        own = self.words.ids_of(bodies.filter(pa.array(simple)), self.kind)
+        return pa.concat_arrays([own, self._others(bodies.filter(pa.array(~simple)))]).take(pa.array(back))
+
+    def _others(self, bodies: pa.StringArray) -> pa.ListArray:
+        """The same by the library."""
         ids = np.concatenate([np.zeros(0, dtype=self.kind), *(self._whole(lines_of(bodies)) if len(bodies) else [])])
         begins = np.nonzero(self.begins[ids])[0]
         if len(begins) == len(bodies):
