@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 
 from tastegrid.llm import byte_bpe, exact_dedup, line_quality, mixing, shingle_dedup
-from tastegrid.llm.shared import discard, discard_since, made_so_far, read_table, written
+from tastegrid.llm.shared import discard, discard_since, give_back_heaps, made_so_far, read_table, written
 
 ORACLE_SQL = None
 
@@ -24,16 +24,19 @@ def exact_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 def near_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """One document of each component of near copies: SimHash, byte-position index and count over five-word shingles, then Jaccard 0.8 or more, verified."""
+    give_back_heaps(spark)
     return shingle_dedup.near_deduplicated(docs)
 
 
 def mixing_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Each document as often as the mix takes it."""
+    give_back_heaps(spark)
     return mixing.mixed(docs)
 
 
 def bpe_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Number and digest of each document's token ids, and the digest of what they decode to."""
+    give_back_heaps(spark)
     return written(byte_bpe.digests(docs, *byte_bpe.public_files()), "bpe-digests")
 
 
