@@ -88,6 +88,26 @@ def slices(batch: pa.RecordBatch, column: int, most: int = BATCH_BYTES) -> Itera
         at = end
 
 
+def gathered(batches: Iterable[pa.RecordBatch], column: int, most: int = BATCH_BYTES) -> Iterator[pa.RecordBatch]:
+    """The rows of some batches in order, put together and cut so that texts have at most so many bytes, or a single text. What
+    arrives is small, so that little stands outside the heap on either side; what is encoded at a time is large."""
+    held, size = [], 0
+
+    def joined() -> pa.RecordBatch:
+        return held[0] if len(held) == 1 else pa.Table.from_batches(held).combine_chunks().to_batches()[0]
+
+    for batch in batches:
+        for part in slices(batch, column, most):
+            own = pc.sum(pc.binary_length(part.column(column))).as_py() or 0
+            if held and size + own > most:
+                yield joined()
+                held, size = [], 0
+            held.append(part)
+            size += own
+    if held:
+        yield joined()
+
+
 class Known:
     """Ids of the keys met last, as Arrow arrays: at most so many keys, of at most `longest` bytes each."""
 

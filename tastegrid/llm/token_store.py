@@ -36,8 +36,8 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .pieces import Known, cut, lines_of, put_together, slices
-from .shared import map_arrow, new_path, written
+from .pieces import Known, cut, gathered, lines_of, put_together
+from .shared import arrow_batches, give_back_heaps, map_arrow, new_path, written
 from .short_words import ShortWords, shown_bytes
 
 #: Id that ends a document; ids of the rolling window; a boundary falls on one position in AVERAGE (a power of two), at least LEAST
@@ -170,31 +170,31 @@ _OBJECT_DDL = "row long, doc_id long, seq int, n int, name binary, payload binar
 def _chunked(path: str):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         tool, seen, older = encoder(path), set(), set()
-        for whole in batches:
-            for batch in slices(whole, 2):
-                cols: list[list] = [[] for _ in _OBJECT]
-                for row, doc_id, ids in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), tool.encode(batch.column(2))):
-                    at, names, own = 0, [], []
-                    for end in boundaries(ids):
-                        payload = ids[at:end].tobytes()
-                        names.append(name_of(payload))
-                        new = names[-1] not in seen and names[-1] not in older
-                        seen.add(names[-1])
-                        own.append((end - at, payload if new else None))
-                        at = end
-                    root = root_of(names)
-                    for seq, (name, (n, payload)) in enumerate(zip(names, own)):
-                        for c, x in zip(cols, (row, doc_id, seq, n, name, payload, root if seq == 0 else None)):
-                            c.append(x)
-                    if len(seen) > SEEN:
-                        seen, older = set(), seen
-                yield pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip(cols, _OBJECT)], schema=_OBJECT)
+        for batch in gathered(batches, 2):
+            cols: list[list] = [[] for _ in _OBJECT]
+            for row, doc_id, ids in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), tool.encode(batch.column(2))):
+                at, names, own = 0, [], []
+                for end in boundaries(ids):
+                    payload = ids[at:end].tobytes()
+                    names.append(name_of(payload))
+                    new = names[-1] not in seen and names[-1] not in older
+                    seen.add(names[-1])
+                    own.append((end - at, payload if new else None))
+                    at = end
+                root = root_of(names)
+                for seq, (name, (n, payload)) in enumerate(zip(names, own)):
+                    for c, x in zip(cols, (row, doc_id, seq, n, name, payload, root if seq == 0 else None)):
+                        c.append(x)
+                if len(seen) > SEEN:
+                    seen, older = set(), seen
+            yield pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip(cols, _OBJECT)], schema=_OBJECT)
 
     return run
 
 
 def _stored_once(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     """Of the payloads of a name, which all meet in one task, the first stays. Holds the names of one task's payloads."""
+    _encoders.clear()  # a worker that has encoded before gives its memory back
     seen: set[bytes] = set()
     for batch in batches:
         names, has = batch.column(4).to_pylist(), batch.column(5).is_valid().to_pylist()
@@ -208,13 +208,17 @@ def _stored_once(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
 
 def write_store(docs: DataFrame, path: str, tokenizer: str, text: str = "text", doc_id: str = "doc_id") -> None:
-    """Encodes docs and writes a store at path; the manifest comes last."""
+    """Encodes docs and writes a store at path; the manifest comes last. Executors collect their garbage before the texts and
+    before the objects are read, as the heap that a job leaves behind would stand beside the workers of the next."""
     spark = docs.sparkSession
+    give_back_heaps(spark)
     rows = docs.select(F.monotonically_increasing_id().alias("row"), F.col(doc_id).cast("long").alias("doc_id"), F.col(text).cast("string").alias("text"))
     made = map_arrow(rows, _chunked(tokenizer), _OBJECT_DDL)
     key = F.when(F.col("payload").isNotNull(), F.xxhash64("name")).otherwise(F.xxhash64("row", "seq"))
     dealt = made.repartition(key)
-    map_arrow(dealt, _stored_once, _OBJECT_DDL).write.parquet(f"{path}/objects")
+    with arrow_batches(spark):
+        map_arrow(dealt, _stored_once, _OBJECT_DDL).write.parquet(f"{path}/objects")
+    give_back_heaps(spark)
     _index(spark, path, encoder(tokenizer).width)
 
 
