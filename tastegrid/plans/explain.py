@@ -4,7 +4,7 @@ from __future__ import annotations
 
 import re
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, SparkSession
 
 
 def plan_text(df: DataFrame, executed: bool = False) -> str:
@@ -34,24 +34,29 @@ def reads(df: DataFrame) -> dict[str, int]:
 def exchange_bytes(df: DataFrame) -> dict[str, int]:
     """Runs df and sums over its plan: shuffle_bytes and shuffle_records written. What a strategy costs the network, in figures."""
     spark = df.sparkSession
-    store = spark._jsparkSession.sharedState().statusStore()
-    before = store.executionsCount()
+    before = max(_executions(spark), default=-1)
     df.write.format("noop").mode("overwrite").save()
-    spark.sparkContext._jsc.sc().listenerBus().waitUntilEmpty()
     found = {"shuffle_bytes": 0, "shuffle_records": 0}
-    executions = store.executionsList()
-    for k in range(int(before), executions.size()):
-        execution = executions.apply(k)
+    store = spark._jsparkSession.sharedState().statusStore()
+    for execution in (x for k, x in _executions(spark).items() if k > before):
         values = store.executionMetrics(execution.executionId())
         metrics = execution.metrics()
-        for m in (metrics.apply(i) for i in range(metrics.size())):
-            name = {"shuffle bytes written": "shuffle_bytes", "shuffle records written": "shuffle_records"}.get(m.name())
-            shown = values.get(m.accumulatorId())
+        named = {m.accumulatorId(): m.name() for m in (metrics.apply(i) for i in range(metrics.size()))}  # adaptive plans repeat them
+        for k, own in named.items():
+            name = {"shuffle bytes written": "shuffle_bytes", "shuffle records written": "shuffle_records"}.get(own)
+            shown = values.get(k)
             if name and shown.isDefined():
                 found[name] += _number(shown.get())
     return found
 
 
+def _executions(spark: SparkSession) -> dict[int, object]:
+    """Spark's records of what has run, by number. It forgets the oldest (spark.sql.ui.retainedExecutions), so places and counts shift."""
+    spark.sparkContext._jsc.sc().listenerBus().waitUntilEmpty()
+    known = spark._jsparkSession.sharedState().statusStore().executionsList()
+    return {x.executionId(): x for x in (known.apply(k) for k in range(known.size()))}
+
+
 def _number(shown: str) -> int:
     """The total of a metric as Spark shows it, with its unit; sums over tasks stand on the second line."""
     text = shown.split("\n")[-1].split("(")[0].strip().replace(",", "")
